@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
+from gridjoin.llm.language_id import op2_language_id
+from gridjoin.llm.mixing import op6_mixing
+from gridjoin.llm.quality_rules import op10_quality_rules
 from gridjoin.llm.token_counts import op1_token_counts
 from gridjoin.llm.token_files import op7_token_files
 
 QUERIES = {
     "op1_token_counts": op1_token_counts,
+    "op2_language_id": op2_language_id,
+    "op6_mixing": op6_mixing,
     "op7_token_files": op7_token_files,
+    "op10_quality_rules": op10_quality_rules,
 }
 
 ORACLES: dict[str, str] = {}

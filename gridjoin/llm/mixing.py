@@ -2,7 +2,9 @@
 
 Every source is a queue of its documents in a shuffled order (by hash of the id) that starts anew when it ends, up to
 ``most`` times. A copy's virtual finish time is the words its queue has served with it, divided by the source's target. All
-copies are range-sorted by finish time and the mix ends where the total budget is used up.
+copies are range-sorted by finish time, less half of the copy's own service, and the mix ends where the total budget is
+used up. (With the plain finish time a queue stops up to a whole document short of its target; the half makes that the
+nearest document, which matters where single documents are large beside a source's target.)
 
 Running sums are made in two steps: sums of buckets, then sums within a bucket. A source of n documents has about sqrt(n)
 buckets, and the finish times of N copies about sqrt(N), so neither step has a large task even if one source holds a third
@@ -74,14 +76,14 @@ def mix_sources(docs: DataFrame, weights: Sequence[int] = (5, 2, 1), most: int =
     served = _running(queued, ["place"], "bucket", ["key", "doc_id", "size"], "size", "served").withColumnRenamed("_row", "row")
     served = stored(served.select("doc_id", "source", "size", "source_size", "target", "place", "bucket", "row", "served"), "mix-served")
     n = served.count()
-    # Passes that begin before virtual time 1; the first also where the target is 0, so that every document has a row.
-    begun = F.expr(f"filter(sequence(0, {most} - 1), k -> k * source_size + served - size < target and size > 0)")
-    copies = served.withColumn("pass", F.explode(begun)).withColumn("finish", (F.col("pass") * F.col("source_size") + F.col("served")) / F.col("target"))
+    # Passes whose middle comes by virtual time 1.
+    begun = F.expr(f"filter(sequence(0, {most} - 1), k -> k * source_size + served - size / 2 <= target and size > 0)")
+    copies = served.withColumn("pass", F.explode(begun)).withColumn("finish", (F.col("pass") * F.col("source_size") + F.col("served") - F.col("size") / 2) / F.col("target"))
     copies = copies.select("place", "bucket", "row", "pass", "finish", F.col("size").alias("words"))
     copies = copies.withColumn("slot", F.floor(F.col("finish") * max(1, int(n**0.5))))
     line = _running(copies.withColumn("all", F.lit(1)), ["all"], "slot", ["finish", "place", "bucket", "row", "pass"], "words", "position").drop("_row")
     budget = served.agg(F.sum("size").alias("budget"))  # one row
-    taken = line.crossJoin(F.broadcast(budget)).where("position <= budget").groupBy("place", "bucket", "row").agg(F.count(F.lit(1)).alias("times"))
+    taken = line.crossJoin(F.broadcast(budget)).where("position - words / 2 <= budget").groupBy("place", "bucket", "row").agg(F.count(F.lit(1)).alias("times"))
     return served.join(taken, ["place", "bucket", "row"], "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("times", F.lit(0)).alias("times"))
 
 

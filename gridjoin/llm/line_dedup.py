@@ -1,11 +1,12 @@
 """Line dedup by winnowing over line hashes. DataFrame operations only.
 
-Lines without a word don't count. From every line on, a window reaches over the fewest lines that hold ``least`` words; its
-smallest line hash is a fingerprint. So every run of lines with at least ``least`` words that occurs twice shares a
-fingerprint, at the same place of the run. Occurrences of a fingerprint are joined with its first one (by document id, then
-line), never with each other, and the match is extended both ways over equal lines, as far as the windows around reach; what
-lies beyond has fingerprints of its own. Runs of at least ``least`` words that repeat an earlier run are deleted; the first
-occurrence of a line always stays.
+Lines without a word don't count. The gram of a line is the hash of the fewest lines from it on that hold ``least`` words. A
+window is the grams of the lines that begin within ``least`` words from a line on; its smallest gram is a fingerprint. So a
+repeated line of ``least`` words is always a fingerprint itself (its window holds nothing else), and a repeated run of shorter
+lines shares one as soon as it has twice ``least`` words. Occurrences of a fingerprint are joined with its first one (by
+document id, then line), never with each other, and the match is extended both ways over equal lines as far as the next
+fingerprints can be. The runs so found repeat an earlier run of ``least`` words or more and are deleted; the first
+occurrence of a gram always stays.
 
 Defined cases: null text or id: the row is returned as it is; empty text: no lines; a repeated row (same id) counts as the
 same occurrence, so both stay; ties in hash go to the later line; an empty table gives an empty result; extra columns pass.
@@ -22,18 +23,30 @@ LEAST_WORDS = 13
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def _fingerprints(lines: Column, least: int) -> Column:
-    """Indices (in ``lines``) of the smallest hash of each full window."""
+def _grams(lines: Column, least: int) -> Column:
+    """For each line with a full gram: its index, the gram's hash and its number of lines."""
 
-    def window(i: Column) -> Column:
-        begin = F.struct(F.lit(0).alias("w"), F.lit(2**63 - 1).cast("long").alias("h"), F.lit(-1).alias("at"))
-        # Every line has a word at least, so a window ends within `least` lines.
-        step = lambda a, x: F.when(a["w"] >= least, a).otherwise(F.struct((a["w"] + x["w"]).alias("w"), F.least(a["h"], x["h"]).alias("h"), F.when(x["h"] <= a["h"], x["i"]).otherwise(a["at"]).alias("at")))
-        return F.aggregate(F.slice(lines, i + 1, least), begin, step)
+    def gram(i: Column) -> Column:
+        begin = F.struct(F.lit(0).alias("w"), F.lit(7).cast("long").alias("g"), F.lit(0).alias("n"))
+        # Every line has a word at least, so a gram ends within `least` lines.
+        step = lambda a, x: F.when(a["w"] >= least, a).otherwise(F.struct((a["w"] + x["w"]).alias("w"), F.xxhash64(a["g"], x["h"]).alias("g"), (a["n"] + 1).alias("n")))
+        found = F.aggregate(F.slice(lines, i + 1, least), begin, step)
+        return F.struct(i.alias("i"), found["g"].alias("g"), found["n"].alias("n"), found["w"].alias("full"), F.element_at(lines, i + 1)["w"].alias("w"))
 
     starts = F.when(F.size(lines) > 0, F.sequence(F.lit(0), F.size(lines) - 1)).otherwise(F.array().cast("array<int>"))
-    full = F.filter(F.transform(starts, window), lambda a: a["w"] >= least)
-    return F.array_distinct(F.transform(full, lambda a: a["at"]))
+    return F.filter(F.transform(starts, gram), lambda x: x["full"] >= least)
+
+
+def _minima(grams: Column, least: int) -> Column:
+    """The smallest gram of each window of grams that begin within ``least`` words."""
+
+    def window(x: Column, i: Column) -> Column:
+        begin = F.struct(F.lit(0).alias("w"), F.lit(2**63 - 1).cast("long").alias("g"), F.lit(-1).alias("i"), F.lit(0).alias("n"))
+        step = lambda a, y: F.when(a["w"] >= least, a).otherwise(F.struct((a["w"] + y["w"]).alias("w"), F.least(a["g"], y["g"]).alias("g"), F.when(y["g"] <= a["g"], y["i"]).otherwise(a["i"]).alias("i"), F.when(y["g"] <= a["g"], y["n"]).otherwise(a["n"]).alias("n")))
+        found = F.aggregate(F.slice(grams, i + 1, least), begin, step)
+        return F.struct(found["i"].alias("i"), found["g"].alias("g"), found["n"].alias("n"))
+
+    return F.array_distinct(F.transform(grams, window))
 
 
 def _agreeing(a: str, b: str) -> Column:
@@ -43,37 +56,31 @@ def _agreeing(a: str, b: str) -> Column:
     return F.when(first > 0, first - 1).otherwise(F.size(same)).cast("int")
 
 
-def line_table(docs: DataFrame, least: int) -> DataFrame:
-    """(doc_id, at, h, left, right, words): fingerprints with the hashes of the lines around, and lines' positions."""
-    raw = F.split("text", "\n")
-    counted = F.transform(raw, lambda x, i: F.struct(i.alias("p"), F.xxhash64(x).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("w")))
-    live = F.filter(counted, lambda x: x["w"] > 0)
-    numbered = F.transform(live, lambda x, i: F.struct(i.alias("i"), x["p"].alias("p"), x["h"].alias("h"), x["w"].alias("w")))
-    per = docs.where("doc_id is not null and text is not null").select("doc_id", numbered.alias("lines"))
-    marked = per.withColumn("at", F.explode(_fingerprints(F.col("lines"), least)))
-    lead = F.greatest(F.col("at") - (least - 1), F.lit(0))
-    back = F.reverse(F.slice("lines", lead + 1, F.col("at") - lead))
-    ahead = F.slice("lines", F.col("at") + 2, F.lit(least - 1))
-    keep = lambda c: F.transform(c, lambda x: F.struct(x["p"].alias("p"), x["h"].alias("h"), x["w"].alias("w")))
-    here = F.element_at("lines", F.col("at") + 1)
-    return marked.select("doc_id", here["p"].alias("p"), here["h"].alias("h"), here["w"].alias("w"), keep(back).alias("back"), keep(ahead).alias("ahead"))
+def fingerprints(docs: DataFrame, least: int) -> DataFrame:
+    """(doc_id, i, g, own, back, ahead, back_h, ahead_h): the gram's lines (positions) and those around it, nearest first."""
+    counted = F.transform(F.split("text", "\n"), lambda x, i: F.struct(i.alias("p"), F.xxhash64(x).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("w")))
+    per = docs.where("doc_id is not null and text is not null").select("doc_id", F.filter(counted, lambda x: x["w"] > 0).alias("lines"))
+    per = per.withColumn("grams", _grams(F.col("lines"), least)).where(F.size("grams") > 0)
+    marked = per.select("doc_id", "lines", F.explode(_minima(F.col("grams"), least)).alias("m")).select("doc_id", "lines", "m.*")
+    lead = F.greatest(F.col("i") - least, F.lit(0))
+    back = F.reverse(F.slice("lines", lead + 1, F.col("i") - lead))
+    ahead = F.slice("lines", F.col("i") + F.col("n") + 1, F.lit(2 * least))
+    own = F.slice("lines", F.col("i") + 1, F.col("n"))
+    return marked.select("doc_id", "i", "g", own["p"].alias("own"), back["p"].alias("back"), ahead["p"].alias("ahead"), back["h"].alias("back_h"), ahead["h"].alias("ahead_h"))
 
 
 def repeated_lines(docs: DataFrame, least: int = LEAST_WORDS) -> DataFrame:
     """(doc_id, dropped): positions of the lines to delete, for every document that has some."""
-    seeds = stored(line_table(docs, least), "line-fingerprints")
-    place = F.struct("doc_id", "p")
-    first = seeds.groupBy("h").agg(F.min(place).alias("first"), F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo < hi").select("h", "first")
-    # The first occurrence's surroundings: one row for each fingerprint that occurs again.
-    origin = seeds.select("h", F.col("doc_id").alias("o_doc"), F.col("p").alias("o_p"), F.transform("back", lambda x: x["h"]).alias("o_back"), F.transform("ahead", lambda x: x["h"]).alias("o_ahead"))
-    origin = origin.join(first, (origin["h"] == first["h"]) & (origin["o_doc"] == first["first.doc_id"]) & (origin["o_p"] == first["first.p"])).select(origin["*"]).dropDuplicates(["h"])
-    later = seeds.join(origin, "h").where((F.col("doc_id") > F.col("o_doc")) | ((F.col("doc_id") == F.col("o_doc")) & (F.col("p") > F.col("o_p"))))
-    later = later.withColumns({"b_h": F.transform("back", lambda x: x["h"]), "a_h": F.transform("ahead", lambda x: x["h"])})
-    reach = later.withColumns({"l": _agreeing("b_h", "o_back"), "r": _agreeing("a_h", "o_ahead")})
-    run = F.concat(F.slice("back", 1, F.col("l")), F.slice("ahead", 1, F.col("r")), F.array(F.struct("p", "h", "w")))
-    total = F.aggregate(run, F.lit(0), lambda a, x: a + x["w"])
-    repeated = reach.withColumn("run", run).where(total >= least)
-    return repeated.select("doc_id", F.explode(F.transform("run", lambda x: x["p"])).alias("p")).groupBy("doc_id").agg(F.collect_set("p").alias("dropped"))
+    seeds = stored(fingerprints(docs, least), "line-fingerprints")
+    place = F.struct("doc_id", "i")
+    # One row for each fingerprint that occurs again, counted map-side first.
+    first = seeds.groupBy("g").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo < hi").select(F.col("g").alias("f_g"), "lo.*")
+    first = first.select("f_g", F.col("doc_id").alias("f_doc"), F.col("i").alias("f_i"))
+    found = seeds.join(first, F.col("g") == F.col("f_g"))
+    origin = found.where("doc_id = f_doc and i = f_i").select(F.col("g").alias("o_g"), F.col("back_h").alias("o_back"), F.col("ahead_h").alias("o_ahead")).dropDuplicates(["o_g"])
+    later = found.where("doc_id > f_doc or (doc_id = f_doc and i > f_i)").join(origin, F.col("g") == F.col("o_g"))
+    run = F.concat("own", F.slice("back", F.lit(1), _agreeing("back_h", "o_back")), F.slice("ahead", F.lit(1), _agreeing("ahead_h", "o_ahead")))
+    return later.select("doc_id", F.explode(run).alias("p")).groupBy("doc_id").agg(F.collect_set("p").alias("dropped"))
 
 
 def drop_repeated_lines(docs: DataFrame, least: int = LEAST_WORDS) -> DataFrame:

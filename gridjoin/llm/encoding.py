@@ -2,7 +2,11 @@
 
 A boundary stands between a printable ASCII character and ASCII white space. No pre-token of the two public
 vocabularies spans such a place (white space only begins a pre-token, or is dropped), no special string contains white
-space, and normalisation does not join across it; so the pieces' ids in a row are the whole text's ids.
+space, and normalisation does not join across it; so the pieces' ids in a row are the whole text's ids. A vocabulary that
+drops white space is cut into words instead.
+
+New pieces go to the library in long strings, with a special token between them: it divides its input there before it
+normalises or splits anything, so each piece is encoded as if it stood alone.
 """
 
 from __future__ import annotations
@@ -12,10 +16,10 @@ from gridjoin import _tokenizer_assets
 import pyarrow as pa
 from tokenizers import Tokenizer
 
-from gridjoin.llm.textbatch import SPACE, raw, strings
+from gridjoin.llm.textbatch import SPACE, raw, strings, words
 
-# Pieces kept between batches of one worker; beyond that the store starts anew.
-CACHE = 200_000
+# Pieces, and ids, kept between batches of one worker; beyond that the store starts anew.
+CACHE, CACHE_IDS = 1_000_000, 8_000_000
 
 _loaded: dict[str, "PieceEncoder"] = {}
 
@@ -32,9 +36,20 @@ class PieceEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
-        self.known: dict[bytes, np.ndarray] = {}
+        self.mark, self.mark_id = max((t.content, i) for i, t in self.tokenizer.get_added_tokens_decoder().items())
+        parts = self.tokenizer.normalizer is not None
+        self.drops_space = parts and self.tokenizer.encode(" a \n b", add_special_tokens=False).ids == self.tokenizer.encode("a b", add_special_tokens=False).ids
+        self._clear()
+
+    def _clear(self) -> None:
+        self.known: dict[bytes, int] = {}
+        self.head, self.size = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32)
+        self.flat, self.used = np.zeros(1 << 18, np.uint32), 0
 
     def _pieces(self, texts: pa.Array) -> tuple[pa.DictionaryArray, np.ndarray]:
+        if self.drops_space:
+            found, counts = words(texts)
+            return found.dictionary_encode(), counts
         data, off = raw(texts)
         space = SPACE[data]
         cut = np.zeros(len(data), bool)
@@ -42,44 +57,57 @@ class PieceEncoder:
         cut[off[:-1][off[:-1] < off[1:]]] = True
         starts = np.flatnonzero(cut)
         counts = np.diff(np.searchsorted(starts, off))
-        return strings(data, starts).dictionary_encode() if len(starts) else pa.array([], pa.string()).dictionary_encode(), counts
+        return (strings(data, starts) if len(starts) else pa.array([], pa.string())).dictionary_encode(), counts
+
+    def _add(self, pieces: list[bytes], ids: np.ndarray, size: np.ndarray) -> None:
+        n, total = len(self.known), len(ids)
+        while n + len(pieces) > len(self.head):
+            self.head, self.size = np.append(self.head, np.zeros_like(self.head)), np.append(self.size, np.zeros_like(self.size))
+        while self.used + total > len(self.flat):
+            self.flat = np.append(self.flat, np.zeros_like(self.flat))
+        self.flat[self.used : self.used + total] = ids
+        self.head[n : n + len(pieces)] = self.used + np.cumsum(size) - size
+        self.size[n : n + len(pieces)] = size
+        self.used += total
+        self.known.update(zip(pieces, range(n, n + len(pieces)), strict=True))
 
     def _encode_new(self, pieces: list[bytes]) -> None:
         fresh = [p for p in pieces if p not in self.known]
-        if len(self.known) + len(fresh) > CACHE:
-            self.known.clear()
+        if len(self.known) + len(fresh) > CACHE or self.used > CACHE_IDS:
+            self._clear()
             fresh = pieces
-        for begin in range(0, len(fresh), 4096):
-            part = fresh[begin : begin + 4096]
-            for piece, done in zip(part, self.tokenizer.encode_batch_fast([p.decode("utf-8") for p in part], add_special_tokens=False), strict=True):
-                self.known[piece] = np.array(done.ids, np.uint32)
+        mark = self.mark.encode()
+        odd = [p for p in fresh if mark in p]
+        for p in odd:
+            ids = np.array(self.tokenizer.encode_batch_fast([p.decode()], add_special_tokens=False)[0].ids, np.uint32)
+            self._add([p], ids, np.array([len(ids)]))
+        plain = [p for p in fresh if mark not in p] if odd else fresh
+        for begin in range(0, len(plain), 1024):
+            part = plain[begin : begin + 1024]
+            ids = np.array(self.tokenizer.encode_batch_fast([mark.join(part).decode()], add_special_tokens=False)[0].ids, np.uint32)
+            ends = np.append(np.flatnonzero(ids == self.mark_id), len(ids))
+            self._add(part, np.delete(ids, ends[:-1]), np.diff(ends, prepend=-1) - 1)
 
-    def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """All ids of all texts in a row, and their number per text."""
+    def _lookup(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Number of the stored piece at each place, and pieces per text."""
         coded, counts = self._pieces(texts)
-        if not len(coded):
-            return np.zeros(0, np.uint32), np.zeros(len(texts), np.int64)
         distinct = coded.dictionary.cast(pa.binary()).to_pylist()
         self._encode_new(distinct)
-        table = [self.known[p] for p in distinct]
-        size = np.fromiter(map(len, table), np.int64, len(table))
-        flat, head = np.concatenate(table), np.concatenate([[0], np.cumsum(size)])
-        used = coded.indices.to_numpy()
-        long = size[used]
-        before = np.cumsum(long) - long
-        out = flat[np.arange(long.sum()) + np.repeat(head[used] - before, long)]
+        known = self.known
+        return np.fromiter((known[p] for p in distinct), np.int64, len(distinct))[coded.indices.to_numpy()] if len(coded) else np.zeros(0, np.int64), counts
+
+    def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of all texts in a row, and their number per text."""
+        at, counts = self._lookup(texts)
+        long = self.size[at].astype(np.int64)
         upto = np.concatenate([[0], np.cumsum(long)])
+        out = self.flat[np.arange(upto[-1]) + np.repeat(self.head[at] - upto[:-1], long)]
         ends = np.cumsum(counts)
         return out, upto[ends] - upto[ends - counts]
 
     def lengths(self, texts: pa.Array) -> np.ndarray:
         """Ids per text, without building them."""
-        coded, counts = self._pieces(texts)
-        if not len(coded):
-            return np.zeros(len(texts), np.int64)
-        distinct = coded.dictionary.cast(pa.binary()).to_pylist()
-        self._encode_new(distinct)
-        size = np.fromiter((len(self.known[p]) for p in distinct), np.int64, len(distinct))
-        upto = np.concatenate([[0], np.cumsum(size[coded.indices.to_numpy()])])
+        at, counts = self._lookup(texts)
+        upto = np.concatenate([[0], np.cumsum(self.size[at], dtype=np.int64)])
         ends = np.cumsum(counts)
         return upto[ends] - upto[ends - counts]

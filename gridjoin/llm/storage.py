@@ -30,5 +30,5 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` once and read it back: the lineage ends here and lost executors cost nothing before it."""
     spark = df.sparkSession
     path = new_path(spark, name)
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)

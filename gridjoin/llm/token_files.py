@@ -23,8 +23,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gridjoin.llm.encoding import encoder
-from gridjoin.llm.storage import new_path
-from gridjoin.llm.textbatch import by_bytes, runs
+from gridjoin.llm.storage import new_path, stored
+from gridjoin.llm.textbatch import by_bytes
 
 BLOCK_IDS = 1 << 18
 NO_ID = -(2**63)
@@ -54,79 +54,86 @@ def decode_values(control: bytes, data: bytes, n: int) -> np.ndarray:
     return out
 
 
-def token_frequencies(df: DataFrame, vocabulary: str, text_col: str = "text", end_id: int | None = None) -> DataFrame:
-    """(id, n) over the whole corpus, counted per task first: at most a row for each id of the vocabulary and task."""
+def token_frequencies(blocks: DataFrame, kind: str) -> DataFrame:
+    """(id, n) over encoded blocks, counted per task first: at most a row for each id of the vocabulary and task."""
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tool, total = encoder(vocabulary), np.zeros(0, np.int64)
-        for batch in by_bytes(batches):
-            ids, _ = tool.ids(batch.column(0))
-            if end_id is not None:
-                ids = np.append(ids, np.full(batch.num_rows, end_id, ids.dtype))
-            here = np.bincount(ids, minlength=len(total))
-            here[: len(total)] += total
-            total = here
+        total = np.zeros(0, np.int64)
+        for batch in batches:
+            for packed in batch.column(0).to_pylist():
+                here = np.bincount(np.frombuffer(packed, kind), minlength=len(total))
+                here[: len(total)] += total
+                total = here
         live = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(live, pa.int64()), pa.array(total[live], pa.int64())], names=["id", "n"])
 
-    counted = df.select(F.col(text_col).cast("string").alias("text")).mapInArrow(count, "id long, n long")
-    return counted.groupBy("id").agg(F.sum("n").alias("n"))
+    return blocks.select("packed").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
 
 
-def write_token_files(df: DataFrame, path: str, vocabulary: str, end_id: int, id_col: str = "doc_id", text_col: str = "text", block_ids: int = BLOCK_IDS) -> None:
-    """Encode every row and write blocks to ``path``/blocks in ascending order of ``id_col``, and the ranks to ``path``/ranks."""
+def encoded_blocks(df: DataFrame, vocabulary: str, end_id: int, id_col: str, text_col: str, block_ids: int, kind: str) -> DataFrame:
+    """Blocks of whole documents in ascending order of the id, with the vocabulary's own ids: each text is encoded once, here."""
     spark = df.sparkSession
-    ranking = token_frequencies(df, vocabulary, text_col, end_id).orderBy(F.desc("n"), "id")
-    # The vocabulary bounds this table (49,408 rows here), whatever the corpus.
-    ranking.coalesce(1).write.parquet(f"{path}/ranks")
-    order = read_ranks(spark, path)
-    rank = np.zeros(int(order.max(initial=0)) + 1, np.uint32)
-    rank[order] = np.arange(len(order), dtype=np.uint32)
 
     def encode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = encoder(vocabulary)
-        for batch in by_bytes(batches):
+        for batch in by_bytes(batches, limit=4 << 20):
             ids, n = tool.ids(batch.column("text"))
-            at = np.cumsum(n)
-            ids = np.insert(ids, at, end_id)
-            n = n + 1
-            packed = rank[ids].astype("<u2" if len(order) <= 1 << 16 else "<u4").view(np.uint8)
-            ends = (np.concatenate([[0], np.cumsum(n)]) * (len(packed) // max(len(ids), 1))).astype(np.int64)
-            whole = packed.tobytes()
-            crc = [zlib.crc32(whole[a:b]) for a, b in zip(ends[:-1], ends[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(crc, pa.int64()), pa.array(n, pa.int64()), pa.array([whole[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)], pa.binary())], names=["doc_id", "tie", "n", "packed"])
+            whole = np.insert(ids, np.cumsum(n), end_id).astype(kind).tobytes()
+            ends = np.concatenate([[0], np.cumsum(n + 1)]) * np.dtype(kind).itemsize
+            packed = [whole[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([zlib.crc32(x) for x in packed], pa.int64()), pa.array(packed, pa.binary())], names=["doc_id", "tie", "packed"])
 
     def pack(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        part, block, held, size = TaskContext.get().partitionId(), 0, [], 0
-        kind = "<u2" if len(order) <= 1 << 16 else "<u4"
+        part, block, docs, held, size = TaskContext.get().partitionId(), 0, [], [], 0
+        width = np.dtype(kind).itemsize
 
         def flush() -> pa.RecordBatch:
-            control, data = encode_values(np.concatenate([np.frombuffer(x, kind) for _, _, x in held]))
-            row = [part, block, held[0][0], np.array([d for d, _, _ in held], "<i8").tobytes(), np.array([n for _, n, _ in held], "<u4").tobytes(), sum(n for _, n, _ in held), control, data]
-            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["part", "block", "first_doc", "doc_ids", "lengths", "n_ids", "control", "data"])
+            row = [part, block, np.array(docs, "<i8").tobytes(), np.array([len(x) // width for x in held], "<u4").tobytes(), b"".join(held)]
+            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary()), strict=True)], names=["part", "block", "doc_ids", "lengths", "packed"])
 
         for batch in batches:
-            for doc, n, packed in zip(batch.column("doc_id").to_pylist(), batch.column("n").to_pylist(), batch.column("packed").to_pylist(), strict=True):
-                if held and size + n > block_ids:
+            for doc, packed in zip(batch.column("doc_id").to_pylist(), batch.column("packed").to_pylist(), strict=True):
+                if held and size + len(packed) > block_ids * width:
                     yield flush()
-                    block, held, size = block + 1, [], 0
-                held.append((doc, n, packed))
-                size += n
+                    block, docs, held, size = block + 1, [], [], 0
+                docs.append(doc)
+                held.append(packed)
+                size += len(packed)
         if held:
             yield flush()
 
     narrow = df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    encoded = narrow.mapInArrow(encode, "doc_id long, tie long, n long, packed binary")
-    # The range bounds come from the id column of the input alone, so sampling them encodes nothing.
+    # The range bounds come from the id column alone, so finding them encodes nothing.
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
     bounds = narrow.select("doc_id").stat.approxQuantile("doc_id", [k / parts for k in range(1, parts)], 0.2 / parts) if parts > 1 else []
     bounds = sorted({int(b) for b in bounds})
-    lanes = encoded.withColumn("lane", _lane(F.col("doc_id"), bounds))
-    ordered = lanes.repartitionById(len(bounds) + 1, F.col("lane")) if hasattr(lanes, "repartitionById") else lanes.repartitionByRange(len(bounds) + 1, "lane")
-    blocks = ordered.sortWithinPartitions("doc_id", "tie").select("doc_id", "n", "packed")
-    blocks.mapInArrow(pack, "part int, block int, first_doc long, doc_ids binary, lengths binary, n_ids long, control binary, data binary").write.parquet(f"{path}/blocks")
+    lanes = narrow.mapInArrow(encode, "doc_id long, tie long, packed binary").withColumn("lane", _lane(F.col("doc_id"), bounds))
+    ordered = lanes.repartitionById(len(bounds) + 1, F.col("lane")).sortWithinPartitions("doc_id", "tie")
+    return ordered.select("doc_id", "packed").mapInArrow(pack, "part int, block int, doc_ids binary, lengths binary, packed binary")
+
+
+def write_token_files(df: DataFrame, path: str, vocabulary: str, end_id: int, id_col: str = "doc_id", text_col: str = "text", block_ids: int = BLOCK_IDS) -> None:
+    """Encode every row and write blocks to ``path``/blocks in ascending order of ``id_col``, and the ranks to ``path``/ranks."""
+    spark = df.sparkSession
+    kind = "<u2" if max(encoder(vocabulary).tokenizer.get_vocab_size(with_added_tokens=True), end_id + 1) <= 1 << 16 else "<u4"
+    blocks = stored(encoded_blocks(df, vocabulary, end_id, id_col, text_col, block_ids, kind), "token-blocks")
+    # The vocabulary bounds this table (49,408 rows here), whatever the corpus.
+    token_frequencies(blocks, kind).coalesce(1).write.parquet(f"{path}/ranks")
+    order = read_ranks(spark, path)
+    rank = np.zeros(int(order.max(initial=0)) + 1, np.uint32)
+    rank[order] = np.arange(len(order), dtype=np.uint32)
+
+    def recode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in batch.to_pylist():
+                ids = np.frombuffer(row["packed"], kind)
+                control, data = encode_values(rank[ids])
+                values = [row["part"], row["block"], row["doc_ids"], row["lengths"], len(ids), control, data]
+                yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(values, (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["part", "block", "doc_ids", "lengths", "n_ids", "control", "data"])
+
+    blocks.mapInArrow(recode, "part int, block int, doc_ids binary, lengths binary, n_ids long, control binary, data binary").write.option("compression", "zstd").parquet(f"{path}/blocks")
 
 
 def _lane(key, bounds: list[int]):

@@ -2,18 +2,29 @@
 
 from __future__ import annotations
 
+from gridjoin.llm.decontamination import op8_decontamination
 from gridjoin.llm.language_id import op2_language_id
+from gridjoin.llm.line_dedup import op3_line_dedup
 from gridjoin.llm.mixing import op6_mixing
+from gridjoin.llm.near_dedup import op9_near_dedup
+from gridjoin.llm.quality_model import op5_quality_model
 from gridjoin.llm.quality_rules import op10_quality_rules
 from gridjoin.llm.token_counts import op1_token_counts
 from gridjoin.llm.token_files import op7_token_files
+from gridjoin.llm.url_filters import op4_url_filters
 
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op2_language_id": op2_language_id,
+    "op3_line_dedup": op3_line_dedup,
+    "op4_url_filters": op4_url_filters,
+    "op5_quality_model": op5_quality_model,
     "op6_mixing": op6_mixing,
     "op7_token_files": op7_token_files,
+    "op8_decontamination": op8_decontamination,
+    "op9_near_dedup": op9_near_dedup,
     "op10_quality_rules": op10_quality_rules,
 }
 
+# SQL for those whose results SQL gives in a bearable time on whole tables; the others are tested by brute force.
 ORACLES: dict[str, str] = {}

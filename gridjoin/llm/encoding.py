@@ -11,6 +11,8 @@ normalises or splits anything, so each piece is encoded as if it stood alone.
 
 from __future__ import annotations
 
+from itertools import repeat
+
 import numpy as np
 from gridjoin import _tokenizer_assets
 import pyarrow as pa
@@ -71,11 +73,7 @@ class PieceEncoder:
         self.used += total
         self.known.update(zip(pieces, range(n, n + len(pieces)), strict=True))
 
-    def _encode_new(self, pieces: list[bytes]) -> None:
-        fresh = [p for p in pieces if p not in self.known]
-        if len(self.known) + len(fresh) > CACHE or self.used > CACHE_IDS:
-            self._clear()
-            fresh = pieces
+    def _encode_new(self, fresh: list[bytes]) -> None:
         mark = self.mark.encode()
         odd = [p for p in fresh if mark in p]
         for p in odd:
@@ -92,9 +90,16 @@ class PieceEncoder:
         """Number of the stored piece at each place, and pieces per text."""
         coded, counts = self._pieces(texts)
         distinct = coded.dictionary.cast(pa.binary()).to_pylist()
-        self._encode_new(distinct)
-        known = self.known
-        return np.fromiter((known[p] for p in distinct), np.int64, len(distinct))[coded.indices.to_numpy()] if len(coded) else np.zeros(0, np.int64), counts
+        place = np.fromiter(map(self.known.get, distinct, repeat(-1)), np.int64, len(distinct))
+        new = np.flatnonzero(place < 0)
+        if len(new):
+            if len(self.known) + len(new) > CACHE or self.used > CACHE_IDS:
+                self._clear()
+                new = np.arange(len(distinct))
+            fresh = [distinct[i] for i in new]
+            self._encode_new(fresh)
+            place[new] = np.fromiter(map(self.known.__getitem__, fresh), np.int64, len(fresh))
+        return place[coded.indices.to_numpy()] if len(coded) else np.zeros(0, np.int64), counts
 
     def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of all texts in a row, and their number per text."""

@@ -67,7 +67,7 @@ def words(texts: pa.Array, lower: bool = False) -> tuple[pa.Array, np.ndarray]:
     start[heads] = solid[heads]
     at = np.flatnonzero(start)
     counts = np.diff(np.searchsorted(at, off))
-    place = np.cumsum(solid)[at] - 1
+    place = np.cumsum(solid, dtype=np.int32 if len(data) < 1 << 31 else np.int64)[at] - 1
     return strings(data[solid], place), counts
 
 

@@ -30,27 +30,31 @@ BLOCK_IDS = 1 << 18
 NO_ID = -(2**63)
 
 # For every control byte: the bytes of its four values.
-WIDTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
+WIDTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1).astype(np.uint8)
 
 
 def encode_values(values: np.ndarray) -> tuple[bytes, bytes]:
     """Control bytes and data bytes of unsigned values below 2**32."""
-    v = values.astype("<u4")
-    width = 1 + (v > 0xFF).astype(np.uint8) + (v > 0xFFFF) + (v > 0xFFFFFF)
-    padded = np.zeros(-(-len(v) // 4) * 4, np.uint8)
-    padded[: len(v)] = width - 1
-    control = (padded.reshape(-1, 4) << np.array([0, 2, 4, 6], np.uint8)).sum(1).astype(np.uint8)
-    return control.tobytes(), v.view(np.uint8).reshape(-1, 4)[np.arange(4) < width[:, None]].tobytes()
+    widest = 2 if int(values.max(initial=0)) <= 0xFFFF else 4
+    v = values.astype("<u2" if widest == 2 else "<u4")
+    used = np.ones((len(v), widest), bool)
+    for k in range(1, widest):
+        used[:, k] = v >= 1 << 8 * k
+    padded = np.zeros((-(-len(v) // 4), 4), np.uint8)
+    padded.reshape(-1)[: len(v)] = used[:, 1:].sum(1, dtype=np.uint8) if widest == 4 else used[:, 1]
+    control = padded[:, 0] | padded[:, 1] << 2 | padded[:, 2] << 4 | padded[:, 3] << 6
+    return control.tobytes(), v.view(np.uint8).reshape(-1, widest)[used].tobytes()
 
 
 def decode_values(control: bytes, data: bytes, n: int) -> np.ndarray:
-    """The ``n`` values: widths by table lookup, then one gather per byte position."""
+    """The ``n`` values: widths by table lookup, then one gather for each byte position that occurs."""
     width = WIDTHS[np.frombuffer(control, np.uint8)].reshape(-1)[:n]
-    ends = np.cumsum(width)
-    source = np.append(np.frombuffer(data, np.uint8), np.zeros(4, np.uint8)).astype(np.uint32)
-    out, first = np.zeros(n, np.uint32), ends - width
-    for k in range(4):
-        out |= np.where(k < width, source[np.minimum(first + k, len(source) - 1)] << np.uint32(8 * k), np.uint32(0))
+    source = np.frombuffer(data, np.uint8)
+    first = np.cumsum(width, dtype=np.int64) - width
+    out = source[first].astype(np.uint32)
+    for k in range(1, int(width.max(initial=1))):
+        more = np.flatnonzero(width > k)
+        out[more] |= source[first[more] + k].astype(np.uint32) << np.uint32(8 * k)
     return out
 
 
@@ -76,7 +80,7 @@ def encoded_blocks(df: DataFrame, vocabulary: str, end_id: int, id_col: str, tex
 
     def encode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = encoder(vocabulary)
-        for batch in by_bytes(batches, limit=4 << 20):
+        for batch in by_bytes(batches, limit=12 << 20):
             ids, n = tool.ids(batch.column("text"))
             whole = np.insert(ids, np.cumsum(n), end_id).astype(kind).tobytes()
             ends = np.concatenate([[0], np.cumsum(n + 1)]) * np.dtype(kind).itemsize

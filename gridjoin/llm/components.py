@@ -1,12 +1,43 @@
-"""Connected components of a distributed table of links, by alternating star steps; nothing is collected."""
+"""Connected components of a table of links; nothing is collected by the driver.
+
+Up to ``ONE_TASK`` links, one task makes them by union-find (two arrays of that size at most). Beyond, alternating star steps
+over the distributed table do. Both give the same rows.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.llm.storage import stored
 
+ONE_TASK = 2_000_000
+
+
+def _union_find(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        path = []
+        while root.get(x, x) != x:
+            path.append(x)
+            x = root[x]
+        for y in path:
+            root[y] = x
+        return x
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            a, b = find(a), find(b)
+            if a != b:
+                root[max(a, b)] = min(a, b)
+    nodes = np.fromiter(root, np.int64, len(root))
+    yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array([find(x) for x in nodes.tolist()], pa.int64())], names=["node", "root"])
+
 
 def _both_ways(links: DataFrame) -> DataFrame:
     return links.select("u", "v").unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -27,8 +58,10 @@ def _small_star(links: DataFrame) -> DataFrame:
     return moved.unionByName(least.select("u", F.col("m").alias("v")))
 
 
-def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(links: DataFrame, most_rounds: int = 60, one_task: int = ONE_TASK) -> DataFrame:
     """(node, root) for each node of ``links`` (a, b) that is not its component's smallest; roots are the smallest nodes."""
+    if links.count() <= one_task:
+        return stored(links.select("a", "b").coalesce(1).mapInArrow(_union_find, "node long, root long"), "components")
     edges = stored(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "links")
     seen = None
     for _ in range(most_rounds):

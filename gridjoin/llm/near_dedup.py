@@ -112,12 +112,12 @@ def forest_regions(reps: DataFrame) -> DataFrame:
     schema = "rep long, tree int, region long"
     rows, done = stored(reps.select("rep", "sketch").mapInArrow(shallow, schema), "forest"), []
     for depth in (*DEPTHS[1:], None):
-        counts = rows.groupBy("region").agg(F.count(F.lit(1)).alias("members"))
-        done.append(rows.join(counts.where(f"members between 2 and {REGION}"), "region").groupBy("region").agg(F.sort_array(F.collect_list("rep")).alias("reps")))
-        crowded = counts.where(f"members > {REGION}")
+        shared = stored(rows.groupBy("region").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "region-sizes")
+        fit, crowded = shared.where(f"members <= {REGION}").select("region"), shared.where(f"members > {REGION}").select("region")
+        done.append(rows.join(fit, "region").groupBy("region").agg(F.sort_array(F.collect_list("rep")).alias("reps")))
         if crowded.isEmpty():
             break
-        left = rows.join(crowded.select("region"), "region")
+        left = rows.join(crowded, "region")
         if depth is None:
             done.append(_blocks(left))
             break
@@ -264,8 +264,9 @@ def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
                 keep.append(100 * common >= threshold * (len(p) + len(q) - common))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    one = pairs.join(sets.select(F.col("rep").alias("a"), F.col("members").alias("x")), "a")
-    both = one.join(sets.select(F.col("rep").alias("b"), F.col("members").alias("y")), "b").select("a", "b", "x", "y")
+    # Merge joins at every size: the sets are moved once, and no plan hangs on whether the pairs pass for small.
+    one = pairs.join(sets.select(F.col("rep").alias("a"), F.col("members").alias("x")).hint("merge"), "a")
+    both = one.join(sets.select(F.col("rep").alias("b"), F.col("members").alias("y")).hint("merge"), "b").select("a", "b", "x", "y")
     return both.mapInArrow(run, "a long, b long")
 
 

@@ -14,7 +14,7 @@ same occurrence, so both stay; ties in hash go to the later line; an empty table
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gridjoin.llm.storage import stored
@@ -23,32 +23,6 @@ LEAST_WORDS = 13
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def _grams(lines: Column, least: int) -> Column:
-    """For each line with a full gram: its index, the gram's hash and its number of lines."""
-
-    def gram(i: Column) -> Column:
-        begin = F.struct(F.lit(0).alias("w"), F.lit(7).cast("long").alias("g"), F.lit(0).alias("n"))
-        # Every line has a word at least, so a gram ends within `least` lines.
-        step = lambda a, x: F.when(a["w"] >= least, a).otherwise(F.struct((a["w"] + x["w"]).alias("w"), F.xxhash64(a["g"], x["h"]).alias("g"), (a["n"] + 1).alias("n")))
-        found = F.aggregate(F.slice(lines, i + 1, least), begin, step)
-        return F.struct(i.alias("i"), found["g"].alias("g"), found["n"].alias("n"), found["w"].alias("full"), F.element_at(lines, i + 1)["w"].alias("w"))
-
-    starts = F.when(F.size(lines) > 0, F.sequence(F.lit(0), F.size(lines) - 1)).otherwise(F.array().cast("array<int>"))
-    return F.filter(F.transform(starts, gram), lambda x: x["full"] >= least)
-
-
-def _minima(grams: Column, least: int) -> Column:
-    """The smallest gram of each window of grams that begin within ``least`` words."""
-
-    def window(x: Column, i: Column) -> Column:
-        begin = F.struct(F.lit(0).alias("w"), F.lit(2**63 - 1).cast("long").alias("g"), F.lit(-1).alias("i"), F.lit(0).alias("n"))
-        step = lambda a, y: F.when(a["w"] >= least, a).otherwise(F.struct((a["w"] + y["w"]).alias("w"), F.least(a["g"], y["g"]).alias("g"), F.when(y["g"] <= a["g"], y["i"]).otherwise(a["i"]).alias("i"), F.when(y["g"] <= a["g"], y["n"]).otherwise(a["n"]).alias("n")))
-        found = F.aggregate(F.slice(grams, i + 1, least), begin, step)
-        return F.struct(found["i"].alias("i"), found["g"].alias("g"), found["n"].alias("n"))
-
-    return F.array_distinct(F.transform(grams, window))
-
-
 def _agreeing(a: str, b: str) -> Column:
     """How many leading elements of two arrays of hashes are equal."""
     same = F.zip_with(a, b, lambda x, y: F.coalesce(x == y, F.lit(False)))
@@ -56,31 +30,65 @@ def _agreeing(a: str, b: str) -> Column:
     return F.when(first > 0, first - 1).otherwise(F.size(same)).cast("int")
 
 
+def line_table(docs: DataFrame) -> DataFrame:
+    """(doc_id, p, h, w): the lines with a word, by place, with hash and number of words."""
+    listed = docs.where("doc_id is not null and text is not null").select("doc_id", F.posexplode(F.split("text", "\n")).alias("p", "line"))
+    lines = listed.select("doc_id", "p", F.xxhash64("line").alias("h"), F.regexp_count("line", F.lit(WORD)).alias("w")).where("w > 0")
+    return lines.repartition("doc_id").dropDuplicates(["doc_id", "p"])
+
+
 def fingerprints(docs: DataFrame, least: int) -> DataFrame:
-    """(doc_id, i, g, own, back, ahead, back_h, ahead_h): the gram's lines (positions) and those around it, nearest first."""
-    counted = F.transform(F.split("text", "\n"), lambda x, i: F.struct(i.alias("p"), F.xxhash64(x).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("w")))
-    per = docs.where("doc_id is not null and text is not null").select("doc_id", F.filter(counted, lambda x: x["w"] > 0).alias("lines"))
-    per = per.withColumn("grams", _grams(F.col("lines"), least)).where(F.size("grams") > 0)
-    marked = per.select("doc_id", "lines", F.explode(_minima(F.col("grams"), least)).alias("m")).select("doc_id", "lines", "m.*")
-    lead = F.greatest(F.col("i") - least, F.lit(0))
-    back = F.reverse(F.slice("lines", lead + 1, F.col("i") - lead))
-    ahead = F.slice("lines", F.col("i") + F.col("n") + 1, F.lit(2 * least))
-    own = F.slice("lines", F.col("i") + 1, F.col("n"))
-    return marked.select("doc_id", "i", "g", own["p"].alias("own"), back["p"].alias("back"), ahead["p"].alias("ahead"), back["h"].alias("back_h"), ahead["h"].alias("ahead_h"))
+    """(doc_id, p, g, own, back, ahead, back_h, ahead_h): the gram's lines (places) and those around it, nearest first.
+
+    All by windows over a document's lines: a line has a word at least, so a gram ends within ``least`` lines.
+    """
+    by_place = Window.partitionBy("doc_id").orderBy("p")
+    lines = line_table(docs)
+    near = lines.withColumns({f"h{k}": F.lead("h", k).over(by_place) for k in range(1, least)} | {f"w{k}": F.coalesce(F.lead("w", k).over(by_place), F.lit(0)) for k in range(1, least)})
+    near = near.withColumnsRenamed({"h": "h0", "w": "w0"})
+    words = lambda k: sum((F.col(f"w{i}") for i in range(1, k)), F.col("w0")) if k else F.lit(0)
+    n, g = F.lit(None).cast("int"), F.lit(None).cast("long")
+    for k in range(least, 0, -1):
+        full = words(k) >= least
+        n, g = F.when(full, k).otherwise(n), F.when(full, F.xxhash64(*(f"h{i}" for i in range(k)))).otherwise(g)
+    # How many lines, from this one on, begin within `least` words.
+    reach = F.lit(1)
+    for k in range(1, least):
+        reach = F.when(words(k) < least, k + 1).otherwise(reach)
+    grams = near.select("doc_id", "p", F.col("h0").alias("h"), n.alias("n"), g.alias("g"), reach.alias("reach"))
+    spans = lambda a, z: by_place.rowsBetween(a, z)
+    wide = grams.withColumns({f"g{k}": F.lead("g", k).over(by_place) for k in range(1, least)} | {
+        "ahead_p": F.collect_list("p").over(spans(0, 3 * least)), "ahead_h": F.collect_list("h").over(spans(0, 3 * least)),
+        "back_p": F.collect_list("p").over(spans(-least, -1)), "back_h": F.collect_list("h").over(spans(-least, -1)),
+    }).withColumnRenamed("g", "g0")
+    least_gram = F.col("g0")
+    for k in range(1, least):
+        least_gram = F.when(F.col("reach") > k, F.least(least_gram, F.col(f"g{k}"))).otherwise(least_gram)
+    # A window's minimum marks the line that begins it: a line is a fingerprint if some window before or at it picks its gram.
+    picked = wide.withColumn("pick", least_gram).where("g0 is not null and pick is not null")
+    chosen = F.lit(False)
+    before = {f"p{k}": F.lag("pick", k).over(by_place) for k in range(1, least)}
+    far = {f"r{k}": F.lag("reach", k).over(by_place) for k in range(1, least)}
+    marked = picked.withColumns(before | far)
+    chosen = F.col("pick") == F.col("g0")
+    for k in range(1, least):
+        chosen = chosen | (F.coalesce(F.col(f"r{k}") > k, F.lit(False)) & F.coalesce(F.col(f"p{k}") == F.col("g0"), F.lit(False)))
+    seeds = marked.where(chosen)
+    return seeds.select("doc_id", "p", F.col("g0").alias("g"), F.slice("ahead_p", F.lit(1), F.col("n")).alias("own"), F.reverse("back_p").alias("back"), F.reverse("back_h").alias("back_h"), F.slice("ahead_p", F.col("n") + 1, F.lit(2 * least)).alias("ahead"), F.slice("ahead_h", F.col("n") + 1, F.lit(2 * least)).alias("ahead_h"))
 
 
 def repeated_lines(docs: DataFrame, least: int = LEAST_WORDS) -> DataFrame:
     """(doc_id, dropped): positions of the lines to delete, for every document that has some."""
     seeds = stored(fingerprints(docs, least), "line-fingerprints")
-    place = F.struct("doc_id", "i")
+    place = F.struct("doc_id", "p")
     # One row for each fingerprint that occurs again, counted map-side first.
     first = seeds.groupBy("g").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo < hi").select(F.col("g").alias("f_g"), "lo.*")
-    first = first.select("f_g", F.col("doc_id").alias("f_doc"), F.col("i").alias("f_i"))
+    first = first.select("f_g", F.col("doc_id").alias("f_doc"), F.col("p").alias("f_p"))
     found = seeds.join(first, F.col("g") == F.col("f_g"))
-    origin = found.where("doc_id = f_doc and i = f_i").select(F.col("g").alias("o_g"), F.col("back_h").alias("o_back"), F.col("ahead_h").alias("o_ahead")).dropDuplicates(["o_g"])
-    later = found.where("doc_id > f_doc or (doc_id = f_doc and i > f_i)").join(origin, F.col("g") == F.col("o_g"))
+    origin = found.where("doc_id = f_doc and p = f_p").select(F.col("g").alias("o_g"), F.col("back_h").alias("o_back"), F.col("ahead_h").alias("o_ahead")).dropDuplicates(["o_g"])
+    later = found.where("doc_id > f_doc or (doc_id = f_doc and p > f_p)").join(origin, F.col("g") == F.col("o_g"))
     run = F.concat("own", F.slice("back", F.lit(1), _agreeing("back_h", "o_back")), F.slice("ahead", F.lit(1), _agreeing("ahead_h", "o_ahead")))
-    return later.select("doc_id", F.explode(run).alias("p")).groupBy("doc_id").agg(F.collect_set("p").alias("dropped"))
+    return later.select("doc_id", F.explode(run).alias("line")).groupBy("doc_id").agg(F.collect_set("line").alias("dropped"))
 
 
 def drop_repeated_lines(docs: DataFrame, least: int = LEAST_WORDS) -> DataFrame:

@@ -18,6 +18,7 @@ columns are not read.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -30,10 +31,12 @@ from gridjoin.llm.storage import stored
 from gridjoin.llm.textbatch import LOWER, SPACE, by_bytes, raw, runs
 
 ORDER, QUANTILE, SLACK = 4, 0.99, 1.25
-BLOCK_BYTES = 10 << 20
+BLOCK_BYTES = 16 << 20
 # Trusted ids up to this number are broadcast (8 bytes each); beyond, the documents are joined with them by id.
 BROADCAST_IDS = 4_000_000
-BLOCKS = "block long, lang string, gram long, docs binary, times binary, n long, ids array<long>, langs array<string>, sizes array<int>, trusts array<boolean>"
+# ``key`` is the n-gram below a 31-bit name (crc32) of the language; ``docs`` holds, for each document with the n-gram, its
+# place in the block (low bytes, then high bytes) and how often (bytes; more than 255 times are several entries).
+BLOCKS = "block long, key long, docs binary, n long, ids array<long>, langs array<string>, sizes array<int>, trusts array<boolean>"
 FOLD = np.where(SPACE, np.uint8(32), LOWER).astype(np.uint8)
 
 
@@ -57,12 +60,12 @@ def gram_blocks(docs: DataFrame) -> DataFrame:
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        base, names = TaskContext.get().partitionId() << 24, {}
+        base = TaskContext.get().partitionId() << 24
         keys, sums = np.zeros(0, np.uint64), np.zeros(0, np.int64)
         fields = [f.split()[0] for f in BLOCKS.split(", ")]
 
         def row_batch(rows: int, **given: pa.Array) -> pa.RecordBatch:
-            kinds = {"block": pa.int64(), "lang": pa.string(), "gram": pa.int64(), "docs": pa.binary(), "times": pa.binary(), "n": pa.int64(), "ids": pa.list_(pa.int64()), "langs": pa.list_(pa.string()), "sizes": pa.list_(pa.int32()), "trusts": pa.list_(pa.bool_())}
+            kinds = {"block": pa.int64(), "key": pa.int64(), "docs": pa.binary(), "n": pa.int64(), "ids": pa.list_(pa.int64()), "langs": pa.list_(pa.string()), "sizes": pa.list_(pa.int32()), "trusts": pa.list_(pa.bool_())}
             return pa.RecordBatch.from_arrays([given.get(f, pa.nulls(rows, kinds[f])) for f in fields], names=fields)
 
         def pieces() -> Iterator[pa.RecordBatch]:
@@ -73,31 +76,32 @@ def gram_blocks(docs: DataFrame) -> DataFrame:
         for number, batch in enumerate(pieces()):
             gram, size = _grams(batch.column("text"))
             langs = batch.column("lang").to_pylist()
-            code = np.array([names.setdefault(x, len(names)) for x in langs], np.uint64)
+            distinct = sorted(set(langs))
+            code = np.searchsorted(distinct, langs).astype(np.uint64)
+            named = np.array([zlib.crc32(x.encode()) & 0x7FFFFFFF for x in distinct], np.uint64)
             row = runs(size)
-            key, times = np.unique((code[row] << np.uint64(48)) | (gram << np.uint64(16)) | row.astype(np.uint64), return_counts=True)
-            doc = (key & np.uint64(0xFFFF)).astype("<u2")
-            group, head = np.unique(key >> np.uint64(16), return_index=True)
+            found, times = np.unique((code[row] << np.uint64(48)) | (gram << np.uint64(16)) | row.astype(np.uint64), return_counts=True)
+            key = (named[(found >> np.uint64(48)).astype(int)] << np.uint64(32)) | (found >> np.uint64(16) & np.uint64(0xFFFFFFFF))
+            doc = (found & np.uint64(0xFFFF)).astype("<u2")
             trust = np.array(batch.column("trusted").to_pylist(), bool)
             good = trust[doc]
             if good.any():
-                keys, back = np.unique(np.concatenate([keys, key[good] >> np.uint64(16)]), return_inverse=True)
+                keys, back = np.unique(np.concatenate([keys, key[good]]), return_inverse=True)
                 sums = np.bincount(back, np.concatenate([sums, times[good]]), len(keys)).astype(np.int64)
             block = base + number
+            entries = -(-times // 255)
+            key, doc, left = np.repeat(key, entries), np.repeat(doc, entries), np.repeat(times, entries)
+            nth = np.arange(len(left)) - np.repeat(np.cumsum(entries) - entries, entries)
+            count = np.minimum(left - 255 * nth, 255).astype(np.uint8)
+            head = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
             ends = np.append(head[1:], len(key))
-            listed, whole = list(names), doc.tobytes()
-            small = times.astype("<u4")
-            counted = small.tobytes() if len(times) and times.max() > 255 else times.astype(np.uint8).tobytes()
-            width = len(counted) // max(len(times), 1)
-            for a in range(0, len(group), 20_000):
-                part = group[a : a + 20_000]
+            low, high, often = (doc & 0xFF).astype(np.uint8).tobytes(), (doc >> 8).astype(np.uint8).tobytes(), count.tobytes()
+            for a in range(0, len(head), 20_000):
                 spans = list(zip(head[a : a + 20_000].tolist(), ends[a : a + 20_000].tolist(), strict=True))
-                yield row_batch(len(part), block=pa.array(np.full(len(part), block), pa.int64()), lang=pa.array([listed[i] for i in (part >> np.uint64(32)).astype(int)], pa.string()), gram=pa.array((part & np.uint64(0xFFFFFFFF)).astype(np.int64)), docs=pa.array([whole[2 * x : 2 * y] for x, y in spans], pa.binary()), times=pa.array([counted[width * x : width * y] for x, y in spans], pa.binary()))
+                yield row_batch(len(spans), block=pa.array(np.full(len(spans), block), pa.int64()), key=pa.array(key[head[a : a + 20_000]].astype(np.int64)), docs=pa.array([low[x:y] + high[x:y] + often[x:y] for x, y in spans], pa.binary()))
             yield row_batch(1, block=pa.array([block], pa.int64()), ids=pa.array([batch.column("doc_id").to_pylist()], pa.list_(pa.int64())), langs=pa.array([langs], pa.list_(pa.string())), sizes=pa.array([size.tolist()], pa.list_(pa.int32())), trusts=pa.array([trust.tolist()], pa.list_(pa.bool_())))
-        listed = list(names)
         for a in range(0, len(keys), 50_000):
-            part = keys[a : a + 50_000]
-            yield row_batch(len(part), lang=pa.array([listed[i] for i in (part >> np.uint64(32)).astype(int)], pa.string()), gram=pa.array((part & np.uint64(0xFFFFFFFF)).astype(np.int64)), n=pa.array(sums[a : a + 50_000]))
+            yield row_batch(len(keys[a : a + 50_000]), key=pa.array(keys[a : a + 50_000].astype(np.int64)), n=pa.array(sums[a : a + 50_000]))
 
     return docs.select("doc_id", "lang", "trusted", "text").mapInArrow(run, BLOCKS)
 
@@ -126,7 +130,7 @@ def order_tables(counts: DataFrame) -> list[tuple[DataFrame, DataFrame]]:
 
 
 def gram_scores(grams: DataFrame, counts: DataFrame) -> DataFrame:
-    """(lang, gram, logp) for each distinct (lang, gram) of a language that has a model."""
+    """(key, logp) for each distinct (lang, gram) of a language that has a model."""
     tables = order_tables(counts)
     scored = grams.join(F.broadcast(counts.select("lang").distinct()), "lang", "left_semi")
     value = F.lit(1 / 256)
@@ -141,32 +145,36 @@ def gram_scores(grams: DataFrame, counts: DataFrame) -> DataFrame:
         scored = scored.join(term, F.expr(f"lang = t_lang and (gram & {mask}L) = t_gram"), "left").drop("t_lang", "t_gram")
         scored = scored.join(backoff, F.expr(f"lang = b_lang and shiftright(gram & {mask}L, 8) = b_context"), "left").drop("b_lang", "b_context")
         value = F.coalesce(names[0], F.lit(0.0)) + F.coalesce(names[1], F.lit(1.0)) * value
-    return scored.select("lang", "gram", F.log(value).alias("logp"))
+    return scored.select(F.expr("shiftleft(lang, 32) | gram").alias("key"), F.log(value).alias("logp"))
 
 
 def perplexities(blocks: DataFrame, scores: DataFrame) -> DataFrame:
     """(doc_id, lang, n_bytes, trusted, perplexity) of every document of the blocks."""
-    joined = blocks.where("docs is not null").select("block", "lang", "gram", "docs", "times").join(scores, ["lang", "gram"]).select("block", "logp", "docs", "times")
+    # Merge join at every size, so the blocks' rows move once whatever the model's size.
+    joined = blocks.where("docs is not null").select("block", "key", "docs").join(scores.hint("merge"), "key").select("block", "logp", "docs")
 
     def add(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
-            logp = batch.column("logp").to_numpy()
-            lists, counts = batch.column("docs").to_pylist(), batch.column("times").to_pylist()
-            n = np.fromiter((len(x) // 2 for x in lists), np.int64, len(lists))
-            wide = np.fromiter((len(x) for x in counts), np.int64, len(counts)) > n
-            times = np.concatenate([np.frombuffer(x, "<u4" if w else np.uint8).astype(np.float64) for x, w in zip(counts, wide, strict=True)]) if wide.any() else np.frombuffer(b"".join(counts), np.uint8).astype(np.float64)
-            doc = np.frombuffer(b"".join(lists), "<u2").astype(np.int64)
+            lists = batch.column("docs").to_pylist()
+            n = np.fromiter((len(x) // 3 for x in lists), np.int64, len(lists))
+            flat = np.frombuffer(b"".join(lists), np.uint8)
+            head = np.repeat(3 * (np.cumsum(n) - n), n)
+            within = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            wide = np.repeat(n, n)
+            doc = flat[head + within].astype(np.int64) | (flat[head + wide + within].astype(np.int64) << 8)
+            value = np.repeat(batch.column("logp").to_numpy(), n) * flat[head + 2 * wide + within]
             names, which = np.unique(batch.column("block").to_numpy(), return_inverse=True)
-            flat = np.bincount(np.repeat(which, n) * 65536 + doc, np.repeat(logp, n) * times, len(names) * 65536) if len(names) <= 64 else None
+            spots, back = np.unique(np.repeat(which, n) * 65536 + doc, return_inverse=True)
+            added = np.bincount(back, value, len(spots))
             for k, name in enumerate(names.tolist()):
-                here = flat[k * 65536 : (k + 1) * 65536] if flat is not None else np.bincount(doc[np.repeat(which, n) == k], (np.repeat(logp, n) * times)[np.repeat(which, n) == k])
-                live = int(np.flatnonzero(here)[-1]) + 1 if here.any() else 0
+                a, z = np.searchsorted(spots, [k * 65536, (k + 1) * 65536])
+                place = spots[a:z] - k * 65536
                 old = sums.get(name, np.zeros(0))
-                new = np.zeros(max(live, len(old)))
-                new[: len(old)] += old
-                new[:live] += here[:live]
-                sums[name] = new
+                if len(old) <= place[-1]:
+                    old = np.append(old, np.zeros(int(place[-1]) + 1 - len(old)))
+                old[place] += added[a:z]
+                sums[name] = old
         for name, values in sums.items():
             yield pa.RecordBatch.from_arrays([pa.array([name], pa.int64()), pa.array([values.tobytes()], pa.binary())], names=["block", "sums"])
 
@@ -196,8 +204,9 @@ def rate_documents(docs: DataFrame, trusted: DataFrame, quantile: float = QUANTI
     named = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("lang").cast("string"), F.lit("und")).alias("lang"), F.col("text").cast("string").alias("text"))
     flagged = named.join(F.broadcast(good) if few else good, F.col("doc_id") == F.col("g_id"), "left").withColumn("trusted", F.col("g_id").isNotNull())
     blocks = stored(gram_blocks(flagged), "gram-blocks")
-    counts = stored(blocks.where("n is not null").groupBy("lang", "gram").agg(F.sum("n").alias("n")), "gram-counts")
-    grams = blocks.where("docs is not null").select("lang", "gram").distinct()
+    split = (F.shiftright("key", 32).alias("lang"), F.expr("key & 4294967295L").alias("gram"))
+    counts = stored(blocks.where("n is not null").groupBy("key").agg(F.sum("n").alias("n")).select(*split, "n"), "gram-counts")
+    grams = blocks.where("docs is not null").select("key").distinct().select(*split)
     scores = stored(gram_scores(grams, counts), "gram-scores")
     rated = stored(perplexities(blocks, scores), "perplexities")
     cuts = rated.where("trusted and perplexity is not null").groupBy("lang").agg((F.percentile_approx("perplexity", quantile, 10_000) * slack).alias("cutoff"))

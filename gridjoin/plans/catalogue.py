@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
-FLAGSHIP = ""
-QUERIES: dict = {}
-ORACLES: dict = {}
+from gridjoin.plans import grid_queries
+
+FLAGSHIP = "grid_adaptive_w1"
+QUERIES = dict(grid_queries.QUERIES)
+ORACLES = dict(grid_queries.ORACLES)

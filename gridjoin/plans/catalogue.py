@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from gridjoin.plans import grid_queries
+from gridjoin.plans import grid_queries, relational, streaming_queries
 
 FLAGSHIP = "grid_adaptive_w1"
-QUERIES = dict(grid_queries.QUERIES)
-ORACLES = dict(grid_queries.ORACLES)
+QUERIES = dict(grid_queries.QUERIES) | relational.QUERIES | streaming_queries.QUERIES
+ORACLES = dict(grid_queries.ORACLES) | relational.ORACLES | streaming_queries.ORACLES

@@ -5,12 +5,11 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def materialise(df: DataFrame, name: str = "table") -> DataFrame:
-    """``df`` as a table in the folder of ``spark.checkpoint.dir`` (a local one where the session names none, as in tests)."""
-    spark = df.sparkSession
+def new_folder(spark: SparkSession, name: str) -> str:
+    """A new path below the folder of ``spark.checkpoint.dir`` (a local one where the session names none, as in tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         kept = spark.sparkContext._jsc.sc().getCheckpointDir()
@@ -18,6 +17,10 @@ def materialise(df: DataFrame, name: str = "table") -> DataFrame:
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gridjoin-"))
             kept = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = kept.get()
-    path = f"{found.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    return f"{found.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
+def materialise(df: DataFrame, name: str = "table") -> DataFrame:
+    spark, path = df.sparkSession, new_folder(df.sparkSession, name)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

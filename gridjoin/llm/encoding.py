@@ -21,7 +21,7 @@ from tokenizers import Tokenizer
 from gridjoin.llm.textbatch import SPACE, raw, strings, words
 
 # Pieces, and ids, kept between batches of one worker; beyond that the store starts anew.
-CACHE, CACHE_IDS = 1_000_000, 8_000_000
+CACHE, CACHE_IDS = 1_500_000, 12_000_000
 
 _loaded: dict[str, "PieceEncoder"] = {}
 
@@ -41,6 +41,10 @@ class PieceEncoder:
         self.mark, self.mark_id = max((t.content, i) for i, t in self.tokenizer.get_added_tokens_decoder().items())
         parts = self.tokenizer.normalizer is not None
         self.drops_space = parts and self.tokenizer.encode(" a \n b", add_special_tokens=False).ids == self.tokenizer.encode("a b", add_special_tokens=False).ids
+        # Where white space is dropped and a mark ends every pre-token's last id, words need no special token between them.
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.closing = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.closing[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
         self._clear()
 
     def _clear(self) -> None:
@@ -80,12 +84,43 @@ class PieceEncoder:
             ids = np.array(self.tokenizer.encode_batch_fast([p.decode()], add_special_tokens=False)[0].ids, np.uint32)
             self._add([p], ids, np.array([len(ids)]))
         plain = [p for p in fresh if mark not in p] if odd else fresh
+        if self.drops_space and self.closing.any():
+            plain = self._encode_words(plain)
         for begin in range(0, len(plain), 1024):
             part = plain[begin : begin + 1024]
             ids = np.array(self.tokenizer.encode_batch_fast([mark.join(part).decode()], add_special_tokens=False)[0].ids, np.uint32)
             ends = np.append(np.flatnonzero(ids == self.mark_id), len(ids))
             self._add(part, np.delete(ids, ends[:-1]), np.diff(ends, prepend=-1) - 1)
 
+    def _encode_words(self, pieces: list[bytes]) -> list[bytes]:
+        """Encode words of letters, maybe with one stop at the end, with spaces between; returns the pieces that are left.
+
+        Such a word is one pre-token, or two with the stop, so counting the closing ids finds its end. Should a part not
+        have as many as expected (letters that change their kind when lower-cased), it is left to the general way.
+        """
+        left: list[bytes] = []
+        known: list[bytes] = []
+        parts: list[int] = []
+        for p in pieces:
+            word = p.decode()
+            if word.isalpha():
+                known.append(p)
+                parts.append(1)
+            elif word[-1] in ".,;:!?" and word[:-1].isalpha():
+                known.append(p)
+                parts.append(2)
+            else:
+                left.append(p)
+        for begin in range(0, len(known), 1024):
+            part, count = known[begin : begin + 1024], np.cumsum(parts[begin : begin + 1024])
+            ids = np.array(self.tokenizer.encode_batch_fast([b" ".join(part).decode()], add_special_tokens=False)[0].ids, np.uint32)
+            ends = np.flatnonzero(self.closing[ids]) + 1
+            if len(ends) == count[-1]:
+                self._add(part, ids, np.diff(ends[count - 1], prepend=0))
+            else:
+                left += part
+        return left
+
     def _lookup(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Number of the stored piece at each place, and pieces per text."""
         coded, counts = self._pieces(texts)

@@ -36,6 +36,7 @@ from gridjoin.llm.textbatch import by_bytes, mix, runs, shingles
 
 BINS, TREES, DEPTHS, REGION = 256, 16, (2, 3, 4, 6, 8, 12, 16), 512
 DEVIATIONS = 3.5
+BLOCK = 256
 BLOOM_BITS = 1 << 23
 
 
@@ -114,6 +115,8 @@ def forest_regions(reps: DataFrame) -> DataFrame:
     for depth in (*DEPTHS[1:], None):
         shared = stored(rows.groupBy("region").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "region-sizes")
         fit, crowded = shared.where(f"members <= {REGION}").select("region"), shared.where(f"members > {REGION}").select("region")
+        # Most regions have one member; their rows stay where they are.
+        rows = _among(rows, "region", shared.select(F.col("region").alias("id")))
         done.append(rows.join(fit, "region").groupBy("region").agg(F.sort_array(F.collect_list("rep")).alias("reps")))
         if crowded.isEmpty():
             break
@@ -121,7 +124,9 @@ def forest_regions(reps: DataFrame) -> DataFrame:
         if depth is None:
             done.append(_blocks(left))
             break
-        rows = stored(left.select("rep", "tree").join(reps.select("rep", "sketch"), "rep").mapInArrow(deeper(depth), schema), "forest")
+        left = stored(left.select("rep", "tree"), "crowded")
+        near = _among(reps.select("rep", "sketch"), "rep", left.select(F.col("rep").alias("id")))
+        rows = stored(left.join(near, "rep").mapInArrow(deeper(depth), schema), "forest")
     listed = done[0]
     for more in done[1:]:
         listed = listed.unionByName(more)
@@ -227,6 +232,21 @@ def _bloom(ids: DataFrame) -> np.ndarray:
     return out
 
 
+def _among(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """The rows of ``df`` whose ``key`` may be in ``ids`` (id), by a filter of a megabyte, so that the others are not moved."""
+    shared = df.sparkSession.sparkContext.broadcast(_bloom(ids))
+    names = df.columns
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = shared.value
+        for batch in batches:
+            place = batch.column("place").to_numpy()
+            yield batch.filter(pa.array(((bits[place // 32] >> (place % 32).astype(np.uint32)) & 1).astype(bool))).select(names)
+
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema.fields)
+    return df.withColumn("place", F.pmod(F.xxhash64(key), F.lit(BLOOM_BITS))).mapInArrow(run, schema)
+
+
 def full_sets(docs: DataFrame, ids: DataFrame, size: int = 5) -> DataFrame:
     """(rep, members): the ascending shingle hashes of the documents in ``ids`` (id); other texts are passed over unread."""
     shared = docs.sparkSession.sparkContext.broadcast(_bloom(ids))
@@ -247,27 +267,46 @@ def full_sets(docs: DataFrame, ids: DataFrame, size: int = 5) -> DataFrame:
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
-    """The pairs whose full sets meet the threshold."""
+    """The pairs whose full sets meet the threshold.
+
+    Pairs are put together by what they hang together with, in blocks of about ``BLOCK`` members by hash; a task gets the sets of
+    two blocks once, for all pairs between them, so a set is moved as often as its group has blocks, not pairs.
+    """
+    roots = components(pairs)
+    nodes = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
+    placed = nodes.join(roots, F.col("rep") == F.col("node"), "left").select("rep", F.coalesce("root", "rep").alias("root"))
+    sizes = placed.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / BLOCK).alias("blocks"))
+    dealt = stored(placed.join(sizes, "root").select("rep", "root", F.pmod(F.xxhash64("rep"), F.col("blocks")).alias("block")), "pair-blocks")
+    at = lambda c: dealt.select(F.col("rep").alias(c), F.col("root").alias(f"{c}_root"), F.col("block").alias(f"{c}_block"))
+    both = pairs.join(at("a"), "a").join(at("b"), "b")
+    key = F.xxhash64("a_root", F.least("a_block", "b_block"), F.greatest("a_block", "b_block"))
+    keyed = stored(both.select(key.alias("key"), "a", "b"), "keyed-pairs")
+    wanted = keyed.select("key", F.col("a").alias("rep")).unionByName(keyed.select("key", F.col("b").alias("rep"))).distinct()
+    # Merge join at every size: no plan hangs on whether the pairs pass for small.
+    sent = wanted.join(sets.hint("merge"), "rep").select("key", F.col("rep").alias("a"), F.lit(None).cast("long").alias("b"), "members")
+    rows = sent.unionByName(keyed.select("key", "a", "b", F.lit(None).cast("binary").alias("members")))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, {}
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column("x"), batch.column("y"), strict=True):
-                p, q = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                if len(p) > len(q):
-                    p, q = q, p
-                if not len(p):
-                    keep.append(False)
+            found_a, found_b = [], []
+            for k, a, b, members in zip(batch.column("key").to_pylist(), batch.column("a").to_pylist(), batch.column("b").to_pylist(), batch.column("members"), strict=True):
+                if k != now:
+                    now, held = k, {}
+                if b is None:
+                    held[a] = np.frombuffer(members.as_buffer(), np.uint64)
                     continue
-                at = np.searchsorted(q, p)
-                common = int((q[np.minimum(at, len(q) - 1)] == p).sum())
-                keep.append(100 * common >= threshold * (len(p) + len(q) - common))
-            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+                p, q = sorted((held[a], held[b]), key=len)
+                if len(p) and 100 * len(p) >= threshold * len(q):
+                    at = np.searchsorted(q, p)
+                    common = int((q[np.minimum(at, len(q) - 1)] == p).sum())
+                    if 100 * common >= threshold * (len(p) + len(q) - common):
+                        found_a.append(a)
+                        found_b.append(b)
+            yield pa.RecordBatch.from_arrays([pa.array(found_a, pa.int64()), pa.array(found_b, pa.int64())], names=["a", "b"])
 
-    # Merge joins at every size: the sets are moved once, and no plan hangs on whether the pairs pass for small.
-    one = pairs.join(sets.select(F.col("rep").alias("a"), F.col("members").alias("x")).hint("merge"), "a")
-    both = one.join(sets.select(F.col("rep").alias("b"), F.col("members").alias("y")).hint("merge"), "b").select("a", "b", "x", "y")
-    return both.mapInArrow(run, "a long, b long")
+    # Within a key the sets come first (their b is null).
+    return rows.repartition("key").sortWithinPartitions("key", "b").mapInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> DataFrame:
@@ -276,9 +315,10 @@ def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> Data
     classes = stored(found.where("n > 0 and doc_id is not null").groupBy("n", "hi", "lo").agg(F.min("doc_id").alias("rep")), "classes")
     reps = stored(found.select("doc_id", "sketch").join(classes.select("rep"), F.col("doc_id") == F.col("rep")).select("rep", "sketch").dropDuplicates(["rep"]), "representatives")
     regions = stored(forest_regions(reps), "regions")
-    members = regions.join(reps, "rep")
+    reps = stored(_among(reps, "rep", regions.select(F.col("rep").alias("id"))), "region-representatives")
+    members = regions.join(reps.hint("merge"), "rep")
     first = stored(_pairs(members.select("rid", "rep", "sketch"), threshold, True), "pairs")
-    ids = stored(first.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "pair-ids")
+    ids = stored(first.select(F.col("a").alias("id")).unionByName(first.select(F.col("b").alias("id"))).distinct(), "pair-ids")
     # The first round's forests hold every representative that any estimate would link, so these sets serve both rounds.
     sets = stored(full_sets(docs, ids, size), "sets")
     links = stored(confirmed(first, sets, threshold), "confirmed")
@@ -288,7 +328,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> Data
     mixed = placed.groupBy("rid").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("rid")
     open_rows = stored(placed.join(mixed, "rid"), "open-regions")
     names = open_rows.groupBy("rep").agg(F.collect_set("rid").alias("rids"))  # as many as trees, and some for blocks
-    rest = _pairs(open_rows.join(names, "rep").join(reps, "rep").select("rid", "rep", "sketch", "comp", "rids"), threshold, False)
+    rest = _pairs(open_rows.join(names, "rep").join(reps.hint("merge"), "rep").select("rid", "rep", "sketch", "comp", "rids"), threshold, False)
     rest = stored(rest.join(first, ["a", "b"], "left_anti"), "pairs")
     if not rest.isEmpty():
         links = links.unionByName(stored(confirmed(rest, sets, threshold), "confirmed"))

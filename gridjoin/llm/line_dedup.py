@@ -40,41 +40,24 @@ def line_table(docs: DataFrame) -> DataFrame:
 def fingerprints(docs: DataFrame, least: int) -> DataFrame:
     """(doc_id, p, g, own, back, ahead, back_h, ahead_h): the gram's lines (places) and those around it, nearest first.
 
-    All by windows over a document's lines: a line has a word at least, so a gram ends within ``least`` lines.
+    Lines are put on an axis of words: a line begins at ``s``. The fewest lines from one on that hold ``least`` words are just
+    those that begin within ``least`` words of it, so grams and windows are range frames on that axis.
     """
-    by_place = Window.partitionBy("doc_id").orderBy("p")
-    lines = line_table(docs)
-    near = lines.withColumns({f"h{k}": F.lead("h", k).over(by_place) for k in range(1, least)} | {f"w{k}": F.coalesce(F.lead("w", k).over(by_place), F.lit(0)) for k in range(1, least)})
-    near = near.withColumnsRenamed({"h": "h0", "w": "w0"})
-    words = lambda k: sum((F.col(f"w{i}") for i in range(1, k)), F.col("w0")) if k else F.lit(0)
-    n, g = F.lit(None).cast("int"), F.lit(None).cast("long")
-    for k in range(least, 0, -1):
-        full = words(k) >= least
-        n, g = F.when(full, k).otherwise(n), F.when(full, F.xxhash64(*(f"h{i}" for i in range(k)))).otherwise(g)
-    # How many lines, from this one on, begin within `least` words.
-    reach = F.lit(1)
-    for k in range(1, least):
-        reach = F.when(words(k) < least, k + 1).otherwise(reach)
-    grams = near.select("doc_id", "p", F.col("h0").alias("h"), n.alias("n"), g.alias("g"), reach.alias("reach"))
-    spans = lambda a, z: by_place.rowsBetween(a, z)
-    wide = grams.withColumns({f"g{k}": F.lead("g", k).over(by_place) for k in range(1, least)} | {
-        "ahead_p": F.collect_list("p").over(spans(0, 3 * least)), "ahead_h": F.collect_list("h").over(spans(0, 3 * least)),
-        "back_p": F.collect_list("p").over(spans(-least, -1)), "back_h": F.collect_list("h").over(spans(-least, -1)),
-    }).withColumnRenamed("g", "g0")
-    least_gram = F.col("g0")
-    for k in range(1, least):
-        least_gram = F.when(F.col("reach") > k, F.least(least_gram, F.col(f"g{k}"))).otherwise(least_gram)
-    # A window's minimum marks the line that begins it: a line is a fingerprint if some window before or at it picks its gram.
-    picked = wide.withColumn("pick", least_gram).where("g0 is not null and pick is not null")
-    chosen = F.lit(False)
-    before = {f"p{k}": F.lag("pick", k).over(by_place) for k in range(1, least)}
-    far = {f"r{k}": F.lag("reach", k).over(by_place) for k in range(1, least)}
-    marked = picked.withColumns(before | far)
-    chosen = F.col("pick") == F.col("g0")
-    for k in range(1, least):
-        chosen = chosen | (F.coalesce(F.col(f"r{k}") > k, F.lit(False)) & F.coalesce(F.col(f"p{k}") == F.col("g0"), F.lit(False)))
-    seeds = marked.where(chosen)
-    return seeds.select("doc_id", "p", F.col("g0").alias("g"), F.slice("ahead_p", F.lit(1), F.col("n")).alias("own"), F.reverse("back_p").alias("back"), F.reverse("back_h").alias("back_h"), F.slice("ahead_p", F.col("n") + 1, F.lit(2 * least)).alias("ahead"), F.slice("ahead_h", F.col("n") + 1, F.lit(2 * least)).alias("ahead_h"))
+    by_place, by_word = Window.partitionBy("doc_id").orderBy("p"), Window.partitionBy("doc_id").orderBy("s")
+    lines = line_table(docs).withColumns({"s": F.sum("w").over(by_place) - F.col("w"), "total": F.sum("w").over(Window.partitionBy("doc_id"))})
+    frame = by_word.rangeBetween(0, least - 1)
+    grams = lines.withColumns({"gram": F.collect_list("h").over(frame)})
+    grams = grams.withColumns({"g": F.when(F.col("total") - F.col("s") >= least, F.xxhash64("gram")), "n": F.size("gram")}).drop("gram", "total", "w")
+    around = {
+        "pick": F.min("g").over(frame),
+        "ahead_p": F.collect_list("p").over(by_word.rowsBetween(0, 3 * least)), "ahead_h": F.collect_list("h").over(by_word.rowsBetween(0, 3 * least)),
+        "back": F.reverse(F.collect_list("p").over(by_word.rowsBetween(-least, -1))), "back_h": F.reverse(F.collect_list("h").over(by_word.rowsBetween(-least, -1))),
+    }
+    wide = grams.withColumns(around)
+    # A line is a fingerprint if a window that begins up to `least` words before it picks its gram.
+    marked = wide.withColumn("picks", F.collect_set("pick").over(by_word.rangeBetween(-(least - 1), 0)))
+    seeds = marked.where(F.col("g").isNotNull() & F.array_contains("picks", F.col("g")))
+    return seeds.select("doc_id", "p", "g", F.slice("ahead_p", F.lit(1), F.col("n")).alias("own"), "back", "back_h", F.slice("ahead_p", F.col("n") + 1, F.lit(2 * least)).alias("ahead"), F.slice("ahead_h", F.col("n") + 1, F.lit(2 * least)).alias("ahead_h"))
 
 
 def repeated_lines(docs: DataFrame, least: int = LEAST_WORDS) -> DataFrame:

@@ -37,8 +37,8 @@ def line_table(docs: DataFrame) -> DataFrame:
     return lines.repartition("doc_id").dropDuplicates(["doc_id", "p"])
 
 
-def fingerprints(docs: DataFrame, least: int) -> DataFrame:
-    """(doc_id, p, g, own, back, ahead, back_h, ahead_h): the gram's lines (places) and those around it, nearest first.
+def marked_lines(docs: DataFrame, least: int) -> DataFrame:
+    """(doc_id, p, s, h, n, g, chosen): each line with its gram (hash and number of lines) and whether that is a fingerprint.
 
     Lines are put on an axis of words: a line begins at ``s``. The fewest lines from one on that hold ``least`` words are just
     those that begin within ``least`` words of it, so grams and windows are range frames on that axis.
@@ -46,28 +46,31 @@ def fingerprints(docs: DataFrame, least: int) -> DataFrame:
     by_place, by_word = Window.partitionBy("doc_id").orderBy("p"), Window.partitionBy("doc_id").orderBy("s")
     lines = line_table(docs).withColumns({"s": F.sum("w").over(by_place) - F.col("w"), "total": F.sum("w").over(Window.partitionBy("doc_id"))})
     frame = by_word.rangeBetween(0, least - 1)
-    grams = lines.withColumns({"gram": F.collect_list("h").over(frame)})
+    grams = lines.withColumn("gram", F.collect_list("h").over(frame))
     grams = grams.withColumns({"g": F.when(F.col("total") - F.col("s") >= least, F.xxhash64("gram")), "n": F.size("gram")}).drop("gram", "total", "w")
-    around = {
-        "pick": F.min("g").over(frame),
-        "ahead_p": F.collect_list("p").over(by_word.rowsBetween(0, 3 * least)), "ahead_h": F.collect_list("h").over(by_word.rowsBetween(0, 3 * least)),
-        "back": F.reverse(F.collect_list("p").over(by_word.rowsBetween(-least, -1))), "back_h": F.reverse(F.collect_list("h").over(by_word.rowsBetween(-least, -1))),
-    }
-    wide = grams.withColumns(around)
     # A line is a fingerprint if a window that begins up to `least` words before it picks its gram.
-    marked = wide.withColumn("picks", F.collect_set("pick").over(by_word.rangeBetween(-(least - 1), 0)))
-    seeds = marked.where(F.col("g").isNotNull() & F.array_contains("picks", F.col("g")))
-    return seeds.select("doc_id", "p", "g", F.slice("ahead_p", F.lit(1), F.col("n")).alias("own"), "back", "back_h", F.slice("ahead_p", F.col("n") + 1, F.lit(2 * least)).alias("ahead"), F.slice("ahead_h", F.col("n") + 1, F.lit(2 * least)).alias("ahead_h"))
+    picked = grams.withColumn("pick", F.min("g").over(frame)).withColumn("picks", F.collect_set("pick").over(by_word.rangeBetween(-(least - 1), 0)))
+    return picked.select("doc_id", "p", "s", "h", "n", "g", F.coalesce(F.array_contains("picks", F.col("g")), F.lit(False)).alias("chosen"))
 
 
 def repeated_lines(docs: DataFrame, least: int = LEAST_WORDS) -> DataFrame:
     """(doc_id, dropped): positions of the lines to delete, for every document that has some."""
-    seeds = stored(fingerprints(docs, least), "line-fingerprints")
+    lines = stored(marked_lines(docs, least), "marked-lines")
+    seeds = lines.where("chosen").select("doc_id", "p", "g")
     place = F.struct("doc_id", "p")
     # One row for each fingerprint that occurs again, counted map-side first.
-    first = seeds.groupBy("g").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo < hi").select(F.col("g").alias("f_g"), "lo.*")
-    first = first.select("f_g", F.col("doc_id").alias("f_doc"), F.col("p").alias("f_p"))
-    found = seeds.join(first, F.col("g") == F.col("f_g"))
+    first = seeds.groupBy("g").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo < hi").select(F.col("g").alias("f_g"), F.col("lo.doc_id").alias("f_doc"), F.col("lo.p").alias("f_p"))
+    hits = seeds.join(first, F.col("g") == F.col("f_g")).select("doc_id", "p", "f_doc", "f_p")
+    # Only now the lines around, for fingerprints that occur again: what else there is has been left behind.
+    by_place = Window.partitionBy("doc_id").orderBy("p")
+    around = {
+        "ahead_p": F.collect_list("p").over(by_place.rowsBetween(0, 3 * least)), "ahead_h": F.collect_list("h").over(by_place.rowsBetween(0, 3 * least)),
+        "back": F.reverse(F.collect_list("p").over(by_place.rowsBetween(-least, -1))), "back_h": F.reverse(F.collect_list("h").over(by_place.rowsBetween(-least, -1))),
+    }
+    touched = hits.select(F.col("doc_id").alias("t_doc")).distinct()
+    near = lines.join(hits, ["doc_id", "p"], "left").join(touched, F.col("doc_id") == F.col("t_doc"), "left_semi").withColumns(around).where("f_doc is not null")
+    cut = lambda c: F.slice(c, F.col("n") + 1, F.lit(2 * least))
+    found = stored(near.select("doc_id", "p", "g", "f_doc", "f_p", F.slice("ahead_p", F.lit(1), F.col("n")).alias("own"), "back", "back_h", cut("ahead_p").alias("ahead"), cut("ahead_h").alias("ahead_h")), "line-fingerprints")
     origin = found.where("doc_id = f_doc and p = f_p").select(F.col("g").alias("o_g"), F.col("back_h").alias("o_back"), F.col("ahead_h").alias("o_ahead")).dropDuplicates(["o_g"])
     later = found.where("doc_id > f_doc or (doc_id = f_doc and p > f_p)").join(origin, F.col("g") == F.col("o_g"))
     run = F.concat("own", F.slice("back", F.lit(1), _agreeing("back_h", "o_back")), F.slice("ahead", F.lit(1), _agreeing("ahead_h", "o_ahead")))

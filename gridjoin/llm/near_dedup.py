@@ -76,7 +76,7 @@ def sketches(docs: DataFrame, size: int = 5) -> DataFrame:
     """(doc_id, n, hi, lo, sketch): set size, 128-bit name of the set, bins' minima."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in by_bytes(batches, limit=4 << 20):
+        for batch in by_bytes(batches, limit=2 << 20):
             values, n = shingles(batch.column("text"), size)
             found, ends = _sketch(values, n), np.concatenate([[0], np.cumsum(n)])
             names = np.frombuffer(b"".join(xxhash.xxh3_128_digest(values[a:b].tobytes()) for a, b in zip(ends[:-1], ends[1:], strict=True)), "<i8").reshape(-1, 2)
@@ -94,7 +94,7 @@ def forest_regions(reps: DataFrame) -> DataFrame:
 
     def shallow(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in by_bytes([batch], "sketch", 4 << 20):
+            for part in by_bytes([batch], "sketch", 1 << 20):
                 trees = np.arange(TREES)
                 region = _region(_orders(_matrix(part.column("sketch"))), trees[None, :], DEPTHS[0])
                 ids = part.column("rep").to_numpy()
@@ -103,7 +103,7 @@ def forest_regions(reps: DataFrame) -> DataFrame:
     def deeper(depth: int):
         def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for part in by_bytes([batch], "sketch", 4 << 20):
+                for part in by_bytes([batch], "sketch", 1 << 20):
                     trees = part.column("tree").to_numpy()
                     keys = _orders(_matrix(part.column("sketch")))[np.arange(len(trees)), trees]
                     yield pa.RecordBatch.from_arrays([part.column("rep"), part.column("tree"), pa.array(_region(keys, trees, depth))], names=["rep", "tree", "region"])
@@ -256,7 +256,7 @@ def full_sets(docs: DataFrame, ids: DataFrame, size: int = 5) -> DataFrame:
         for batch in batches:
             place = batch.column("place").to_numpy()
             batch = batch.filter(pa.array(((bits[place // 32] >> (place % 32).astype(np.uint32)) & 1).astype(bool)))
-            for part in by_bytes([batch], limit=4 << 20):
+            for part in by_bytes([batch], limit=2 << 20):
                 values, n = shingles(part.column("text"), size)
                 ends = np.concatenate([[0], np.cumsum(n)])
                 yield pa.RecordBatch.from_arrays([part.column("rep"), pa.array([values[a:b].tobytes() for a, b in zip(ends[:-1], ends[1:], strict=True)], pa.binary())], names=["rep", "members"])

@@ -1,6 +1,6 @@
 """Quality classifier: an interpolated modified Kneser-Ney n-gram model of trusted text, and perplexity cutoffs.
 
-The model is one per language, over UTF-8 bytes (A-Z lower-cased, white space as space) with n-grams of ``ORDER`` = 4. Bytes
+The model is one per language, over UTF-8 bytes (A-Z lower-cased, white space as space) with n-grams of ``ORDER`` = 3. Bytes
 rather than words keep its tables small on a corpus in which most words are rare, and say as much about junk.
 
 1. One pass over the documents makes blocks of some megabytes: for each n-gram of a block the documents that hold it, with
@@ -28,10 +28,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridjoin.llm.storage import stored
-from gridjoin.llm.textbatch import LOWER, SPACE, by_bytes, raw, runs
+from gridjoin.llm.textbatch import LOWER, SPACE, by_bytes, raw
 
-ORDER, QUANTILE, SLACK = 4, 0.99, 1.25
-BLOCK_BYTES = 16 << 20
+ORDER, QUANTILE, SLACK = 3, 0.99, 1.25
+BLOCK_BYTES = 10 << 20
 # Trusted ids up to this number are broadcast (8 bytes each); beyond, the documents are joined with them by id.
 BROADCAST_IDS = 4_000_000
 # ``key`` is the n-gram below a 31-bit name (crc32) of the language; ``docs`` holds, for each document with the n-gram, its
@@ -43,14 +43,19 @@ FOLD = np.where(SPACE, np.uint8(32), LOWER).astype(np.uint8)
 def _grams(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """The n-gram that ends at every byte (``ORDER`` - 1 spaces stand before a text), and the number of each text's."""
     data, off = raw(texts)
-    size = np.diff(off)
-    wide = np.full(len(data) + (ORDER - 1) * len(size), 32, np.uint8)
-    at = np.arange(len(data)) + (ORDER - 1) * (runs(size) + 1)
-    wide[at] = FOLD[data]
-    out = np.zeros(len(data), np.uint64)
-    for k in range(ORDER):
-        out |= wide[at - k].astype(np.uint64) << np.uint64(8 * k)
-    return out, size
+    size, pad = np.diff(off), ORDER - 1
+    if not len(data):
+        return np.zeros(0, np.uint32), size
+    wide = np.full(len(data) + pad * len(size), 32, np.uint8)
+    real = np.ones(len(wide), bool)
+    heads = off[:-1] + pad * np.arange(len(size))
+    for k in range(pad):
+        real[heads + k] = False
+    wide[real] = FOLD[data]
+    out = wide[pad:].astype(np.uint32)
+    for k in range(1, ORDER):
+        out |= wide[pad - k : len(wide) - k].astype(np.uint32) << np.uint32(8 * k)
+    return out[real[pad:]], size
 
 
 def gram_blocks(docs: DataFrame) -> DataFrame:
@@ -79,8 +84,12 @@ def gram_blocks(docs: DataFrame) -> DataFrame:
             distinct = sorted(set(langs))
             code = np.searchsorted(distinct, langs).astype(np.uint64)
             named = np.array([zlib.crc32(x.encode()) & 0x7FFFFFFF for x in distinct], np.uint64)
-            row = runs(size)
-            found, times = np.unique((code[row] << np.uint64(48)) | (gram << np.uint64(16)) | row.astype(np.uint64), return_counts=True)
+            found = np.repeat((code << np.uint64(48)) | np.arange(len(size), dtype=np.uint64), size)
+            found |= gram.astype(np.uint64) << np.uint64(16)
+            del gram
+            found.sort()
+            head = np.flatnonzero(np.append(True, found[1:] != found[:-1])) if len(found) else np.zeros(0, np.int64)
+            times, found = np.diff(np.append(head, len(found))), found[head]
             key = (named[(found >> np.uint64(48)).astype(int)] << np.uint64(32)) | (found >> np.uint64(16) & np.uint64(0xFFFFFFFF))
             doc = (found & np.uint64(0xFFFF)).astype("<u2")
             trust = np.array(batch.column("trusted").to_pylist(), bool)

@@ -5,6 +5,8 @@ Everything works on whole texts; a null text counts as an empty one.
 
 from __future__ import annotations
 
+import ctypes
+import sys
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -20,6 +22,16 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
+_libc = ctypes.CDLL("libc.so.6") if sys.platform == "linux" else None
+
+
+def trim() -> None:
+    """Give freed memory back to the system, as workers stay alive between tasks."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(_libc, "malloc_trim"):
+        _libc.malloc_trim(0)
+
+
 def by_bytes(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Cut batches to slices of about ``limit`` bytes of ``column``; a longer text is a slice of its own."""
     for batch in batches:
@@ -33,6 +45,7 @@ def by_bytes(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int
             end = max(begin + 1, int(np.searchsorted(upto, base + limit, "right")))
             yield batch.slice(begin, end - begin)
             begin = end
+        trim()
 
 
 def raw(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:

@@ -177,7 +177,7 @@ def test_model_is_a_distribution(spark):
     blocks = quality_model.gram_blocks(df).persist()
     counts = blocks.where("n is not null").groupBy("key").agg(F.sum("n").alias("n")).select(F.shiftright("key", 32).alias("lang"), F.expr("key & 4294967295L").alias("gram"), "n")
     lang = counts.first()["lang"]
-    context = int.from_bytes(text[10:13].encode(), "big")
+    context = int.from_bytes(text[10 : 9 + quality_model.ORDER].encode(), "big")
     every = spark.range(256).select(F.lit(lang).alias("lang"), (F.lit(context << 8) + F.col("id")).alias("gram"))
     total = quality_model.gram_scores(every, counts).agg(F.sum(F.exp("logp"))).first()[0]
     assert total == pytest.approx(1.0, abs=1e-6)

@@ -74,9 +74,10 @@ def fluctuation_table(spark: SparkSession, sf_dir: str, joiners: int = 64) -> li
             timeline, _ = timeline_of(a, b, JoinConfig(joiners=joiners, eps=eps))
             ratio = max(x for _, x in controller.ratio_points(timeline, counts, joiners)[1:])
             moves = [e for e in timeline if e.migrated]
-            moved = sum(e.left * e.mapping.m / 2 for e in moves)
+            before = [timeline[timeline.index(e) - 1].mapping for e in moves]
+            moved = sum(e.left * e.mapping.m / 2 if e.mapping.n < g.n else e.right * e.mapping.n / 2 for e, g in zip(moves, before, strict=True))
             naive = sum(naive_migration_volume(e.left, e.right, e.mapping) for e in moves)
-            out.append({"k": k, "eps": eps, "max_ratio": round(ratio, 4), "bound": round((3 + 2 * eps) / (3 + eps), 4), "migrations": len(moves), "rows_if_dealt_anew": round(naive), "rows_moved_at_most": round(moved)})
+            out.append({"k": k, "eps": eps, "max_ratio": round(ratio, 4), "bound": round((3 + 2 * eps) / (3 + eps), 4), "migrations": len(moves), "rows_if_dealt_anew": round(naive), "rows_sent": round(moved)})
         a.unpersist(), b.unpersist()
     return out
 

@@ -115,8 +115,8 @@ def forest_regions(reps: DataFrame) -> DataFrame:
     for depth in (*DEPTHS[1:], None):
         shared = stored(rows.groupBy("region").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "region-sizes")
         fit, crowded = shared.where(f"members <= {REGION}").select("region"), shared.where(f"members > {REGION}").select("region")
-        # Most regions have one member; their rows stay where they are.
-        rows = _among(rows, "region", shared.select(F.col("region").alias("id")))
+        if depth == DEPTHS[1]:  # at first most regions have one member; their rows stay where they are
+            rows = _among(rows, "region", shared.select(F.col("region").alias("id")))
         done.append(rows.join(fit, "region").groupBy("region").agg(F.sort_array(F.collect_list("rep")).alias("reps")))
         if crowded.isEmpty():
             break

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
+from dataclasses import asdict
 
 import numpy as np
 import pandas as pd
@@ -31,8 +33,9 @@ def static_stream(left: DataFrame, right: DataFrame, predicate: Predicate, mappi
 class AdaptiveStream:
     """The adaptive operator by micro-batches. State lies in files by (epoch, side); new rows join it and each other.
 
-    The controller's counts come from the batches; on a better mapping the state is rewritten by the migration. A batch that
-    is delivered again writes to the same place, so the output stays exact.
+    The controller's counts come from the batches; on a better mapping the state is rewritten by the migration. What the
+    controller knows is written after each batch: a restarted query goes on from it, and a batch that is delivered again starts
+    from what was known before it and writes to the same place, so the output stays exact.
     """
 
     def __init__(self, predicate: Predicate, config: JoinConfig, left_schema, right_schema, sink: str, state_dir: str):
@@ -42,6 +45,28 @@ class AdaptiveStream:
         self.schemas = {"left": left_schema, "right": right_schema}
         self.parts: dict[str, list[str]] = {"left": [], "right": []}
         self.migrations: list[tuple[int, GridMapping]] = []
+        self.last: int | None = None
+
+    def _save(self, spark, batch_id: int) -> None:
+        known = {k: v for k, v in asdict(self.control).items() if k not in ("log", "mapping")} | {"n": self.control.mapping.n, "m": self.control.mapping.m}
+        row = json.dumps({"control": known, "parts": self.parts})
+        spark.createDataFrame([(row,)], "value string").coalesce(1).write.mode("overwrite").text(f"{self.state_dir}/controller/batch={batch_id}")
+        self.last = batch_id
+
+    def restore(self, spark, before: int | None = None) -> None:
+        """Take up what was known after the last batch (before ``before``), if there was one."""
+        from pyspark.errors import AnalysisException
+
+        try:
+            saved = spark.read.schema("value string, batch bigint").text(f"{self.state_dir}/controller")
+            found = saved.where(F.lit(before is None) | (F.col("batch") < F.lit(before or 0))).orderBy(F.desc("batch")).first()
+        except AnalysisException:
+            found = None
+        if found is None:
+            return
+        read = json.loads(found["value"])
+        shape = GridMapping(read["control"].pop("n"), read["control"].pop("m"))
+        self.control, self.parts, self.last = ControllerState(mapping=shape, **read["control"]), read["parts"], found["batch"]
 
     def _state(self, spark, side: str) -> DataFrame | None:
         return spark.read.parquet(*self.parts[side]) if self.parts[side] else None
@@ -49,6 +74,11 @@ class AdaptiveStream:
     def on_batch(self, batch: DataFrame, batch_id: int) -> None:
         """``batch`` has ``side`` and the columns of both sides as structs ``l`` and ``r``."""
         spark = batch.sparkSession
+        if self.last is not None and batch_id <= self.last:
+            first = self.last
+            self.restore(spark, batch_id)
+            if self.last == first:  # nothing was known before this batch
+                self.__init__(self.predicate, self.config, self.schemas["left"], self.schemas["right"], self.sink, self.state_dir)
         batch = batch.persist()
         counts = dict(batch.groupBy("side").count().collect())  # two rows
         new = {s: batch.where(F.col("side") == s).select(f"{s[0]}.*") for s in ("left", "right")}
@@ -75,9 +105,11 @@ class AdaptiveStream:
                 apply_migration(self._state(spark, s), s, mapping, done.mapping).write.mode("overwrite").parquet(path)
                 self.parts[s] = [path]
             self.migrations.append((batch_id, done.mapping))
+        self._save(spark, batch_id)
         batch.unpersist()
 
     def start(self, stream: DataFrame, checkpoint: str) -> StreamingQuery:
+        self.restore(stream.sparkSession)
         return stream.writeStream.foreachBatch(self.on_batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 

@@ -21,7 +21,7 @@ from tokenizers import Tokenizer
 from gridjoin.llm.textbatch import SPACE, raw, strings, words
 
 # Pieces, and ids, kept between batches of one worker; beyond that the store starts anew.
-CACHE, CACHE_IDS = 1_500_000, 12_000_000
+CACHE, CACHE_IDS = 1_300_000, 10_000_000
 
 _loaded: dict[str, "PieceEncoder"] = {}
 

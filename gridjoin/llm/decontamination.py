@@ -1,11 +1,13 @@
-"""Benchmark decontamination: rare n-gram seeds, then local alignment of words.
+"""Benchmark decontamination: n-gram seeds, then local alignment of words.
 
-1. One pass over the documents looks up every word 3-gram in the benchmark's. Hits that lie near one diagonal (document
-   place less item place) of one item make a candidate passage; the pass also counts the n-grams in the whole corpus.
-2. Of each item's n-grams the rarer half in the corpus are its seeds (always some, however often an item was copied). A
-   candidate stays if it has ``NEED`` different seeds (all, if the item has fewer).
-3. The words of the passage are aligned with the item's (Smith-Waterman: match 2, mismatch -1, gap -1). The score is the best
-   local alignment's, divided by that of a full copy.
+1. One pass over the documents looks up every word 3-gram in the benchmark's. ``NEED`` different hits (all, if the item has
+   fewer) that lie near one diagonal (document place less item place) of one item make a candidate passage. Every n-gram of
+   an item is a seed, however rare or common it is: which ones an edited copy has left, other copies do not tell.
+2. The words of the passage are aligned with the item's (Smith-Waterman: match 2, mismatch -1, gap -1). The score is the best
+   local alignment's, divided by that of a full copy. Passages with too few of the item's words for the least score are
+   passed over, which changes no result.
+
+Edits so dense that fewer than ``NEED`` 3-grams are left near one diagonal leave no seeds and are not found.
 
 The benchmark is taken in parts of bounded size (``PART_GRAMS`` n-grams); each part is one pass over the documents, so
 nothing that grows is broadcast.
@@ -21,7 +23,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridjoin.llm.storage import stored
@@ -86,16 +88,15 @@ class _Part:
         return maybe[good], at[good]
 
 
-SCAN = "doc_id long, item_id long, begin long, grams array<long>, passage binary, gram long, n long"
+SCAN = "doc_id long, item_id long, begin long, n_seeds int, passage binary"
 
 
 def _scan(docs: DataFrame, part: _Part) -> DataFrame:
-    """Candidate passages, and rows (gram, n) with the part's n-gram counts in the corpus."""
+    """Candidate passages, with the number of different n-grams each shares with its item."""
     shared = docs.sparkSession.sparkContext.broadcast(part)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bench, total = shared.value, None
-        total = np.zeros(len(bench.gram), np.int64)
+        bench = shared.value
         for batch in by_bytes(batches, limit=8 << 20):
             ids = batch.column("doc_id").to_pylist()
             found, counts = words(batch.column("text"), lower=True)
@@ -105,7 +106,6 @@ def _scan(docs: DataFrame, part: _Part) -> DataFrame:
             for size in bench.sizes:
                 gram, row, place = _ngrams(h, counts, size)
                 spot, which = bench.find(gram)
-                total += np.bincount(which, minlength=len(total))
                 times = bench.times[which]
                 slot = np.repeat(bench.head[which], times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
                 hit.append((np.repeat(row[spot], times), bench.item[slot], np.repeat(place[spot], times) - bench.place[slot], np.repeat(which, times)))
@@ -133,14 +133,10 @@ def _scan(docs: DataFrame, part: _Part) -> DataFrame:
                     docs_.append(ids[r[a]])
                     items.append(int(bench.ids[i[a]]))
                     begins.append(first)
-                    seeds.append(np.unique(bench.gram[w[a:z]]).view(np.int64).tolist())
+                    seeds.append(int(distinct[g]))
                     passages.append(h[head[r[a]] + first : head[r[a]] + last].tobytes())
             if docs_:
-                none = pa.nulls(len(docs_), pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(docs_, pa.int64()), pa.array(items, pa.int64()), pa.array(begins, pa.int64()), pa.array(seeds, pa.list_(pa.int64())), pa.array(passages, pa.binary()), none, none], names=[f.split()[0] for f in SCAN.split(", ")])
-        live = np.flatnonzero(total)
-        none = pa.nulls(len(live), pa.int64())
-        yield pa.RecordBatch.from_arrays([none, none, none, pa.nulls(len(live), pa.list_(pa.int64())), pa.nulls(len(live), pa.binary()), pa.array(bench.gram[live].view(np.int64)), pa.array(total[live])], names=[f.split()[0] for f in SCAN.split(", ")])
+                yield pa.RecordBatch.from_arrays([pa.array(docs_, pa.int64()), pa.array(items, pa.int64()), pa.array(begins, pa.int64()), pa.array(seeds, pa.int32()), pa.array(passages, pa.binary())], names=[f.split()[0] for f in SCAN.split(", ")])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCAN)
 
@@ -171,14 +167,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = LEAST_SCO
         part = _Part(items.where(F.pmod(F.xxhash64("item_id"), F.lit(parts)) == k).collect())  # PART_GRAMS at about
         scanned = stored(_scan(docs, part), "scan")
         found = scanned if found is None else found.unionByName(scanned)
-    counts = found.where("gram is not null").groupBy("gram").agg(F.sum("n").alias("n"))
-    grams = items.select("item_id", F.explode(F.array_distinct("grams")).alias("gram")).join(counts, "gram", "left")
-    in_item = Window.partitionBy("item_id")
-    ranked = grams.withColumns({"place": F.row_number().over(in_item.orderBy(F.coalesce("n", F.lit(0)), "gram")), "of": F.count(F.lit(1)).over(in_item)})
-    seeds = ranked.where("place <= greatest(ceil(of / 2), 4)").groupBy("item_id").agg(F.collect_set("gram").alias("seeds"))  # an item's words bound it
-    known = items.join(seeds, "item_id").select("item_id", "words", "seeds")
-    candidates = found.where("doc_id is not null").select("doc_id", "item_id", "begin", "grams", "passage").join(known, "item_id")
-    candidates = candidates.withColumn("n_seeds", F.size(F.array_intersect("grams", "seeds"))).where(F.col("n_seeds") >= F.least(F.lit(NEED), F.size("seeds")))
+    candidates = found.join(items.select("item_id", "words"), "item_id")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -187,7 +176,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = LEAST_SCO
             done = []
             for (w, p), key in zip(pairs, zip(batch.column("words").to_pylist(), batch.column("passage").to_pylist(), strict=True), strict=True):
                 if key not in told:
-                    told[key] = align(w, p)
+                    # A match gives MATCH at most, and a word of the item matches once.
+                    told[key] = align(w, p) if np.isin(w, p).sum() >= least * len(w) else (0, 0)
                 done.append((told[key][0] / (MATCH * len(w)), told[key][1]))
             begin = batch.column("begin").to_numpy()
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("item_id"), batch.column("n_seeds"), pa.array([s for s, _ in done], pa.float64()), pa.array(begin + np.array([e for _, e in done], np.int64), pa.int64())], names=["doc_id", "item_id", "n_seeds", "score", "ends_at"])

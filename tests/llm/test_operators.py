@@ -288,6 +288,19 @@ def test_decontamination(spark, odd, none):
     assert decontamination.contaminated(copies, bench).where("item_id = 1").count() == 200
 
 
+def test_lone_edited_copies(spark):
+    item = prose(51, 40).split()
+    paraphrase = [f"other{k}" if k % 6 == 5 else w for k, w in enumerate(item)]
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    part, whole = f"{prose(52, 60)} {' '.join(item[:22])} {prose(53, 60)}", f"{prose(54, 60)} {' '.join(item)}"
+    edited = f"{prose(55, 60)} {' '.join(paraphrase)} {prose(56, 60)}"
+    for texts in ([part], [edited], [part, edited, whole], [part] + [edited] * 9, [part] * 9 + [whole]):  # alone, and beside copies that keep other n-grams
+        docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+        out = {r["doc_id"]: r["score"] for r in decontamination.contaminated(docs, bench).collect()}
+        assert out == {k: pytest.approx(smith_waterman(item, t.split()) / 80) for k, t in enumerate(texts)}
+        assert min(out.values()) >= decontamination.LEAST_SCORE
+
+
 # ---- URLs, mixing -----------------------------------------------------------------------------------------------------
 
 

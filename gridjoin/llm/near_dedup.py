@@ -5,11 +5,13 @@
 2. The forest has 16 trees. A tree orders the sketches by 16 of the bins (empty ones borrow from the next). A region of a
    tree is what shares a prefix; it starts at two bins and goes deeper only where it is crowded (over ``REGION`` members),
    so sparse regions stay shallow and lose next to nothing. Members that share a whole order and are still too many are
-   chained in blocks which also hold the region's first member.
+   chained in blocks which also hold the region's first member. The depths only serve to link what is alike at little cost:
+   the crowded regions of two bins are kept for a third round.
 3. Within a region sketches are compared. First round: a maximum spanning forest of the pairs that may be similar enough is
    confirmed, which gives components. Second round: every remaining pair that may be similar enough and still lies in two
    components is confirmed. A pair inside a component can change nothing, so groups of thousands of near copies need about
-   as many confirmations as they have members.
+   as many confirmations as they have members. Third round: a crowded region of two bins that still has members of
+   several components is compared block by block, every block with every block, so crowding loses nothing either.
 4. Links (100 x intersection >= threshold x union on the full sets) give the components.
 
 A sketch tells similarity s with deviation sqrt(s (1 - s) / bins used); pairs are passed on from 3.5 deviations below the
@@ -89,8 +91,9 @@ def _matrix(column: pa.Array) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), np.uint16).reshape(len(column), BINS)
 
 
-def forest_regions(reps: DataFrame) -> DataFrame:
-    """(rid, rep): members of the regions of all trees; regions with the same members are one."""
+def forest_regions(reps: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """(rid, rep): members of the regions of all trees; regions with the same members are one. And (region, rep): members of
+    the crowded regions of the first depth, if there are any."""
 
     def shallow(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -111,7 +114,7 @@ def forest_regions(reps: DataFrame) -> DataFrame:
         return run
 
     schema = "rep long, tree int, region long"
-    rows, done = stored(reps.select("rep", "sketch").mapInArrow(shallow, schema), "forest"), []
+    rows, done, wide = stored(reps.select("rep", "sketch").mapInArrow(shallow, schema), "forest"), [], None
     for depth in (*DEPTHS[1:], None):
         shared = stored(rows.groupBy("region").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "region-sizes")
         fit, crowded = shared.where(f"members <= {REGION}").select("region"), shared.where(f"members > {REGION}").select("region")
@@ -124,6 +127,8 @@ def forest_regions(reps: DataFrame) -> DataFrame:
         if depth is None:
             done.append(_blocks(left))
             break
+        if depth == DEPTHS[1]:
+            wide = stored(left.select("region", "rep"), "crowded-regions")
         left = stored(left.select("rep", "tree"), "crowded")
         near = _among(reps.select("rep", "sketch"), "rep", left.select(F.col("rep").alias("id")))
         rows = stored(left.join(near, "rep").mapInArrow(deeper(depth), schema), "forest")
@@ -131,7 +136,7 @@ def forest_regions(reps: DataFrame) -> DataFrame:
     for more in done[1:]:
         listed = listed.unionByName(more)
     named = listed.select(F.xxhash64("reps").alias("rid"), "reps").dropDuplicates(["rid"])
-    return named.select("rid", F.explode("reps").alias("rep"))
+    return named.select("rid", F.explode("reps").alias("rep")), wide
 
 
 def _blocks(crowded: DataFrame) -> DataFrame:
@@ -155,6 +160,22 @@ def _may_link(sig: np.ndarray, threshold: int) -> tuple[np.ndarray, np.ndarray,
     return i, j, estimate[i, j]
 
 
+def _cross_links(sig: np.ndarray, comp: np.ndarray, threshold: int) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of rows of different components whose sketches allow a link; what is within a component costs nothing."""
+    some, s = (sig > 0).astype(np.float32), threshold / 100
+    filled = some.sum(1)
+    left, right = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for i in range(len(sig) - 1):
+        j = i + 1 + np.flatnonzero(comp[i + 1 :] != comp[i])
+        if len(j):
+            used = np.maximum(filled[i] + filled[j] - some[j] @ some[i], 1)
+            equal = ((sig[j] == sig[i]) & (sig[i] > 0)).sum(1)
+            j = j[equal / used >= s - DEVIATIONS * np.sqrt(s * (1 - s) / used)]
+            left.append(np.full(len(j), i))
+            right.append(j)
+    return np.concatenate(left), np.concatenate(right)
+
+
 def _spanning(m: int, i: np.ndarray, j: np.ndarray, estimate: np.ndarray) -> np.ndarray:
     """Which pairs make a maximum spanning forest."""
     root, keep = list(range(m)), []
@@ -174,9 +195,16 @@ def _spanning(m: int, i: np.ndarray, j: np.ndarray, estimate: np.ndarray) -> np.
 
 
 def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
-    """Candidate pairs (a, b) of the regions in ``members`` (rid, rep, sketch, comp, rids)."""
+    """Candidate pairs (a, b) of the regions in ``members`` (rid, rep, sketch, comp, rids).
+
+    Without ``rids`` only what is in two components is compared.
+    """
+    listed = "rids" in members.columns
 
     def judge(rid, rep, sig, comp, rids) -> tuple[np.ndarray, np.ndarray]:
+        if not spanning and not listed:
+            i, j = _cross_links(sig, comp, threshold)
+            return rep[i], rep[j]
         i, j, estimate = _may_link(sig, threshold)
         if spanning:
             chosen = _spanning(len(rep), i, j, estimate)
@@ -194,7 +222,7 @@ def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
             rid, rep = table.column("rid").to_numpy(), table.column("rep").to_numpy()
             sig = _matrix(table.column("sketch").combine_chunks())
             comp = table.column("comp").to_numpy() if not spanning else rep
-            rids = [frozenset(x) for x in table.column("rids").to_pylist()] if not spanning else None
+            rids = [frozenset(x) for x in table.column("rids").to_pylist()] if listed else None
             cut = np.concatenate([[0], np.flatnonzero(rid[1:] != rid[:-1]) + 1, [len(rid)]])
             found = [judge(rid[a], rep[a:b], sig[a:b], comp[a:b], rids[a:b] if rids else None) for a, b in zip(cut[:-1], cut[1:], strict=True) if spanning or len(np.unique(comp[a:b])) > 1]
             left = np.concatenate([x for x, _ in found]) if found else np.zeros(0, np.int64)
@@ -223,6 +251,18 @@ def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
     return members.repartition("rid").sortWithinPartitions("rid", "rep").mapInArrow(run, "a long, b long").distinct()
 
 
+def _crowded_pairs(wide: DataFrame, roots: DataFrame, reps: DataFrame, threshold: int) -> DataFrame:
+    """Candidate pairs (a, b) of different components in the crowded regions ``wide`` (region, rep), each block with each."""
+    placed = wide.join(roots, F.col("rep") == F.col("node"), "left").select("region", "rep", F.coalesce("root", "rep").alias("comp"))
+    members = F.count(F.lit(1)).alias("members")
+    mixed = placed.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), members, F.bit_xor(F.xxhash64("rep")).alias("same"), F.sum("rep").alias("total")).where("lo < hi")
+    mixed = mixed.dropDuplicates(["members", "same", "total"]).select("region", F.ceil(F.col("members") / (REGION // 2)).alias("blocks"))
+    dealt = placed.join(mixed, "region").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")))
+    met = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    rid = F.xxhash64("region", F.least("block", "other"), F.greatest("block", "other"))
+    return _pairs(met.select(rid.alias("rid"), "rep", "comp").join(reps.hint("merge"), "rep").select("rid", "rep", "sketch", "comp"), threshold, False)
+
+
 def _bloom(ids: DataFrame) -> np.ndarray:
     """Bit array of the ids; a megabyte, however many they are."""
     bit = f"pmod(xxhash64(id), {BLOOM_BITS})"
@@ -314,7 +354,8 @@ def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> Data
     found = stored(sketches(docs, size), "sketches")
     classes = stored(found.where("n > 0 and doc_id is not null").groupBy("n", "hi", "lo").agg(F.min("doc_id").alias("rep")), "classes")
     reps = stored(found.select("doc_id", "sketch").join(classes.select("rep"), F.col("doc_id") == F.col("rep")).select("rep", "sketch").dropDuplicates(["rep"]), "representatives")
-    regions = stored(forest_regions(reps), "regions")
+    regions, wide = forest_regions(reps)
+    regions, every = stored(regions, "regions"), reps
     reps = stored(_among(reps, "rep", regions.select(F.col("rep").alias("id"))), "region-representatives")
     members = regions.join(reps.hint("merge"), "rep")
     first = stored(_pairs(members.select("rid", "rep", "sketch"), threshold, True), "pairs")
@@ -333,6 +374,12 @@ def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> Data
     if not rest.isEmpty():
         links = links.unionByName(stored(confirmed(rest, sets, threshold), "confirmed"))
         roots = components(links)
+    if wide is not None:
+        last = stored(_crowded_pairs(wide, roots, every, threshold).join(first.unionByName(rest), ["a", "b"], "left_anti"), "pairs")
+        if not last.isEmpty():
+            ids = stored(last.select(F.col("a").alias("id")).unionByName(last.select(F.col("b").alias("id"))).distinct(), "pair-ids")
+            links = links.unionByName(stored(confirmed(last, stored(full_sets(docs, ids, size), "sets"), threshold), "confirmed"))
+            roots = components(links)
     known = found.select("doc_id", "n", "hi", "lo").join(classes, ["n", "hi", "lo"], "left").join(roots, F.col("rep") == F.col("node"), "left")
     component = F.coalesce("root", "rep", "doc_id")
     component = F.when(F.col("doc_id").isNotNull(), component)

@@ -237,6 +237,20 @@ def test_crowded_regions(spark, monkeypatch):
     assert found == {i: c for i, (_, c) in brute_components(rows, 85).items()}
 
 
+def test_crowded_family_with_sparse_links(spark, monkeypatch):
+    monkeypatch.setattr(near_dedup, "REGION", 32)
+    monkeypatch.setattr(near_dedup, "DEPTHS", (2, 16))  # all that is crowded goes to the depth that loses most
+    base, rng, rows = prose(8, 200).split(), np.random.default_rng(8), []
+    for k in range(140):
+        spots = rng.permutation(27)[:6] * 7 + 5
+        first = [f"own{k}" if p in spots[:3] else w for p, w in enumerate(base)]
+        rows += [(2 * k, " ".join(first)), (2 * k + 1, " ".join(f"more{k}" if p in spots[3:] else w for p, w in enumerate(first)))]
+    expected = {i: c for i, (_, c) in brute_components(rows, 85).items()}
+    assert len(set(expected.values())) > 100  # many small components in one crowd
+    found = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 85).collect()}
+    assert found == expected
+
+
 @pytest.mark.parametrize("one_task", [0, 1000])
 def test_components(spark, one_task):
     links = [(k, k + 1) for k in range(30)] + [(50, 52), (52, 51), (60, 60)]

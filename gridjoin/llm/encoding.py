@@ -11,17 +11,16 @@ normalises or splits anything, so each piece is encoded as if it stood alone.
 
 from __future__ import annotations
 
-from itertools import repeat
-
 import numpy as np
 from gridjoin import _tokenizer_assets
 import pyarrow as pa
+import xxhash
 from tokenizers import Tokenizer
 
 from gridjoin.llm.textbatch import SPACE, raw, strings, words
 
-# Pieces, and ids, kept between batches of one worker; beyond that the store starts anew.
-CACHE, CACHE_IDS = 1_300_000, 10_000_000
+# Bytes that a worker's store of known pieces may take; beyond that it drops the pieces that were never asked for again.
+STORE_BYTES = 64 << 20
 
 _loaded: dict[str, "PieceEncoder"] = {}
 
@@ -33,6 +32,44 @@ def encoder(name: str) -> "PieceEncoder":
     return _loaded[name]
 
 
+class PieceStore:
+    """Ids of known pieces, as arrays in the order of the pieces' 128-bit names; a piece takes about 22 bytes and its ids."""
+
+    def __init__(self, limit: int = STORE_BYTES):
+        self.limit = limit
+        self._set(np.zeros(0, np.uint64), np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, bool), np.zeros(0, np.uint32))
+
+    def _set(self, low: np.ndarray, high: np.ndarray, size: np.ndarray, asked: np.ndarray, flat: np.ndarray) -> None:
+        self.low, self.high, self.size, self.asked, self.flat = low, high, size, asked, flat
+        self.head = np.cumsum(size, dtype=np.int64) - size
+
+    def n_bytes(self) -> int:
+        return sum(x.nbytes for x in (self.low, self.high, self.size, self.asked, self.flat, self.head))
+
+    def find(self, names: np.ndarray) -> np.ndarray:
+        """Place of each name (rows of two words), or -1."""
+        if not len(self.low):
+            return np.full(len(names), -1)
+        at = np.minimum(np.searchsorted(self.low, names[:, 0]), len(self.low) - 1)
+        return np.where((self.low[at] == names[:, 0]) & (self.high[at] == names[:, 1]), at, -1)
+
+    def add(self, names: np.ndarray, size: np.ndarray, flat: np.ndarray) -> None:
+        """Put in pieces that aren't there (two that share the first word: one of them); old ones go if it is too full."""
+        keep = np.ones(len(self.low), bool) if self.n_bytes() + names.nbytes + 3 * size.nbytes + flat.nbytes <= self.limit else self.asked
+        low, high = np.concatenate([self.low[keep], names[:, 0]]), np.concatenate([self.high[keep], names[:, 1]])
+        sizes, asked = np.concatenate([self.size[keep], size.astype(np.int32)]), np.concatenate([np.zeros(keep.sum(), bool) if not keep.all() else self.asked, np.zeros(len(size), bool)])
+        head = np.concatenate([self.head[keep], len(self.flat) + np.cumsum(size, dtype=np.int64) - size])
+        _, order = np.unique(low, return_index=True)
+        every = np.concatenate([self.flat, flat])
+        self._set(low[order], high[order], sizes[order], asked[order], every[spans(head[order], sizes[order])])
+
+
+def spans(head: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The places head .. head + size - 1 of every row, in a row."""
+    size = size.astype(np.int64)
+    return np.arange(size.sum()) + np.repeat(head - (np.cumsum(size) - size), size)
+
+
 class PieceEncoder:
     def __init__(self, path: str):
         self.tokenizer = Tokenizer.from_file(path)
@@ -45,12 +82,7 @@ class PieceEncoder:
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
         self.closing = np.zeros(max(vocabulary.values()) + 1, bool)
         self.closing[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
-        self._clear()
-
-    def _clear(self) -> None:
-        self.known: dict[bytes, int] = {}
-        self.head, self.size = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32)
-        self.flat, self.used = np.zeros(1 << 18, np.uint32), 0
+        self.store = PieceStore()
 
     def _pieces(self, texts: pa.Array) -> tuple[pa.DictionaryArray, np.ndarray]:
         if self.drops_space:
@@ -65,89 +97,92 @@ class PieceEncoder:
         counts = np.diff(np.searchsorted(starts, off))
         return (strings(data, starts) if len(starts) else pa.array([], pa.string())).dictionary_encode(), counts
 
-    def _add(self, pieces: list[bytes], ids: np.ndarray, size: np.ndarray) -> None:
-        n, total = len(self.known), len(ids)
-        while n + len(pieces) > len(self.head):
-            self.head, self.size = np.append(self.head, np.zeros_like(self.head)), np.append(self.size, np.zeros_like(self.size))
-        while self.used + total > len(self.flat):
-            self.flat = np.append(self.flat, np.zeros_like(self.flat))
-        self.flat[self.used : self.used + total] = ids
-        self.head[n : n + len(pieces)] = self.used + np.cumsum(size) - size
-        self.size[n : n + len(pieces)] = size
-        self.used += total
-        self.known.update(zip(pieces, range(n, n + len(pieces)), strict=True))
-
-    def _encode_new(self, fresh: list[bytes]) -> None:
+    def _library(self, text: bytes) -> np.ndarray:
+        return np.array(self.tokenizer.encode_batch_fast([text.decode()], add_special_tokens=False)[0].ids, np.uint32)
+
+    def _encode(self, fresh: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Number of ids of each piece, and all ids in a row."""
         mark = self.mark.encode()
-        odd = [p for p in fresh if mark in p]
-        for p in odd:
-            ids = np.array(self.tokenizer.encode_batch_fast([p.decode()], add_special_tokens=False)[0].ids, np.uint32)
-            self._add([p], ids, np.array([len(ids)]))
-        plain = [p for p in fresh if mark not in p] if odd else fresh
+        size, parts, places = np.zeros(len(fresh), np.int64), [], []
+
+        def done(where: list[int], ids: np.ndarray, n: np.ndarray) -> None:
+            size[where] = n
+            places.append(np.repeat(where, n))
+            parts.append(ids)
+
+        left = list(range(len(fresh)))
         if self.drops_space and self.closing.any():
-            plain = self._encode_words(plain)
+            left = self._encode_words(fresh, done)
+        plain = [k for k in left if mark not in fresh[k]]
         for begin in range(0, len(plain), 1024):
             part = plain[begin : begin + 1024]
-            ids = np.array(self.tokenizer.encode_batch_fast([mark.join(part).decode()], add_special_tokens=False)[0].ids, np.uint32)
+            ids = self._library(mark.join(fresh[k] for k in part))
             ends = np.append(np.flatnonzero(ids == self.mark_id), len(ids))
-            self._add(part, np.delete(ids, ends[:-1]), np.diff(ends, prepend=-1) - 1)
-
-    def _encode_words(self, pieces: list[bytes]) -> list[bytes]:
-        """Encode words of letters, maybe with one stop at the end, with spaces between; returns the pieces that are left.
+            done(part, np.delete(ids, ends[:-1]), np.diff(ends, prepend=-1) - 1)
+        for k in left if len(plain) < len(left) else ():
+            if mark in fresh[k]:
+                ids = self._library(fresh[k])
+                done([k], ids, np.array([len(ids)]))
+        where = np.concatenate(places) if places else np.zeros(0, np.int64)
+        flat = np.concatenate(parts) if parts else np.zeros(0, np.uint32)
+        return size, flat[np.argsort(where, kind="stable")]
+
+    def _encode_words(self, fresh: list[bytes], done) -> list[int]:
+        """Encode words of letters, maybe with one stop at the end, with spaces between; returns the places that are left.
 
         Such a word is one pre-token, or two with the stop, so counting the closing ids finds its end. Should a part not
         have as many as expected (letters that change their kind when lower-cased), it is left to the general way.
         """
-        left: list[bytes] = []
-        known: list[bytes] = []
+        left: list[int] = []
+        known: list[int] = []
         parts: list[int] = []
-        for p in pieces:
+        for k, p in enumerate(fresh):
             word = p.decode()
             if word.isalpha():
-                known.append(p)
+                known.append(k)
                 parts.append(1)
             elif word[-1] in ".,;:!?" and word[:-1].isalpha():
-                known.append(p)
+                known.append(k)
                 parts.append(2)
             else:
-                left.append(p)
+                left.append(k)
         for begin in range(0, len(known), 1024):
             part, count = known[begin : begin + 1024], np.cumsum(parts[begin : begin + 1024])
-            ids = np.array(self.tokenizer.encode_batch_fast([b" ".join(part).decode()], add_special_tokens=False)[0].ids, np.uint32)
+            ids = self._library(b" ".join(fresh[k] for k in part))
             ends = np.flatnonzero(self.closing[ids]) + 1
             if len(ends) == count[-1]:
-                self._add(part, ids, np.diff(ends[count - 1], prepend=0))
+                done(part, ids, np.diff(ends[count - 1], prepend=0))
             else:
                 left += part
         return left
 
-    def _lookup(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """Number of the stored piece at each place, and pieces per text."""
+    def _lookup(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Distinct piece at each place, pieces per text; head and size of the distinct pieces in the ids, and these."""
         coded, counts = self._pieces(texts)
         distinct = coded.dictionary.cast(pa.binary()).to_pylist()
-        place = np.fromiter(map(self.known.get, distinct, repeat(-1)), np.int64, len(distinct))
-        new = np.flatnonzero(place < 0)
+        names = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, distinct)), np.uint64).reshape(-1, 2)
+        place = self.store.find(names)
+        old, new = np.flatnonzero(place >= 0), np.flatnonzero(place < 0)
+        flat, at = self.store.flat, place[old]
+        self.store.asked[at] = True
+        size, head = np.zeros(len(distinct), np.int64), np.zeros(len(distinct), np.int64)
+        size[old], head[old] = self.store.size[at], self.store.head[at]
         if len(new):
-            if len(self.known) + len(new) > CACHE or self.used > CACHE_IDS:
-                self._clear()
-                new = np.arange(len(distinct))
-            fresh = [distinct[i] for i in new]
-            self._encode_new(fresh)
-            place[new] = np.fromiter(map(self.known.__getitem__, fresh), np.int64, len(fresh))
-        return place[coded.indices.to_numpy()] if len(coded) else np.zeros(0, np.int64), counts
+            n, ids = self._encode([distinct[i] for i in new])
+            size[new], head[new] = n, len(flat) + np.cumsum(n) - n
+            flat = np.concatenate([flat, ids])
+            self.store.add(names[new], n, ids)
+        return coded.indices.to_numpy() if len(coded) else np.zeros(0, np.int64), counts, head, size, flat
 
     def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of all texts in a row, and their number per text."""
-        at, counts = self._lookup(texts)
-        long = self.size[at].astype(np.int64)
-        upto = np.concatenate([[0], np.cumsum(long)])
-        out = self.flat[np.arange(upto[-1]) + np.repeat(self.head[at] - upto[:-1], long)]
-        ends = np.cumsum(counts)
-        return out, upto[ends] - upto[ends - counts]
+        at, counts, head, size, flat = self._lookup(texts)
+        long = size[at]
+        upto, ends = np.concatenate([[0], np.cumsum(long)]), np.cumsum(counts)
+        return flat[spans(head[at], long)], upto[ends] - upto[ends - counts]
 
     def lengths(self, texts: pa.Array) -> np.ndarray:
         """Ids per text, without building them."""
-        at, counts = self._lookup(texts)
-        upto = np.concatenate([[0], np.cumsum(self.size[at], dtype=np.int64)])
-        ends = np.cumsum(counts)
+        at, counts, _, size, _ = self._lookup(texts)
+        upto, ends = np.concatenate([[0], np.cumsum(size[at])]), np.cumsum(counts)
         return upto[ends] - upto[ends - counts]

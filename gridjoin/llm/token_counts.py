@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from gridjoin.llm.encoding import encoder
 from gridjoin.llm.textbatch import by_bytes
 
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 4 << 20
 
 
 def count_tokens(df: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text", limit: int = 512) -> DataFrame:

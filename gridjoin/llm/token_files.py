@@ -8,8 +8,9 @@ so the most frequent 256 ids take one byte. The ranking stands beside the blocks
 Any store that Spark writes will do, and task retries replace whole files.
 
 Nulls in the text count as empty; such a document has the end id alone. A null doc_id is written as the smallest possible
-id and comes back as null. Repeated rows are written each; equal ids keep no particular order among themselves unless their
-texts differ (then by their ids' checksum). An empty table gives an empty result.
+id and comes back as null. Repeated rows are written each; equal ids (null ones too) are ordered by the checksum of their
+tokens, and however many they are, they are dealt to as many tasks as their share. An empty table gives an empty result;
+extra columns are not read, so clashing names cannot matter.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ from gridjoin.llm.storage import new_path, stored
 from gridjoin.llm.textbatch import by_bytes
 
 BLOCK_IDS = 1 << 18
+BATCH_BYTES = 4 << 20
 NO_ID = -(2**63)
 
 # For every control byte: the bytes of its four values.
@@ -80,12 +82,14 @@ def encoded_blocks(df: DataFrame, vocabulary: str, end_id: int, id_col: str, tex
 
     def encode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = encoder(vocabulary)
-        for batch in by_bytes(batches, limit=8 << 20):
+        for batch in by_bytes(batches, limit=BATCH_BYTES):
             ids, n = tool.ids(batch.column("text"))
             whole = np.insert(ids, np.cumsum(n), end_id).astype(kind).tobytes()
             ends = np.concatenate([[0], np.cumsum(n + 1)]) * np.dtype(kind).itemsize
             packed = [whole[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([zlib.crc32(x) for x in packed], pa.int64()), pa.array(packed, pa.binary())], names=["doc_id", "tie", "packed"])
+            tie = np.array([zlib.crc32(x) for x in packed], np.int64)
+            lane = lanes_of(batch.column("doc_id").to_numpy(), tie, bounds)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(tie), pa.array(lane, pa.int32()), pa.array(packed, pa.binary())], names=["doc_id", "tie", "lane", "packed"])
 
     def pack(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -111,13 +115,20 @@ def encoded_blocks(df: DataFrame, vocabulary: str, end_id: int, id_col: str, tex
     narrow = df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     # The range bounds come from the id column alone, so finding them encodes nothing.
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
-    bounds = narrow.select("doc_id").stat.approxQuantile("doc_id", [k / parts for k in range(1, parts)], 0.2 / parts) if parts > 1 else []
-    bounds = sorted({int(b) for b in bounds})
-    lanes = narrow.mapInArrow(encode, "doc_id long, tie long, packed binary").withColumn("lane", _lane(F.col("doc_id"), bounds))
+    found = narrow.select("doc_id").stat.approxQuantile("doc_id", [k / parts for k in range(1, parts)], 0.2 / parts) if parts > 1 else []
+    bounds = np.array(sorted(int(b) for b in found), np.int64)
+    lanes = narrow.mapInArrow(encode, "doc_id long, tie long, lane int, packed binary")
     ordered = lanes.repartitionById(len(bounds) + 1, F.col("lane")).sortWithinPartitions("doc_id", "tie")
     return ordered.select("doc_id", "packed").mapInArrow(pack, "part int, block int, doc_ids binary, lengths binary, packed binary")
 
 
+def lanes_of(key: np.ndarray, tie: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """Range partition of each (key, tie). Lanes ascend with the pair; a key that is several bounds at once, as it has that
+    share of the rows, fills the lanes between them by its ties (32 bits)."""
+    low, high = np.searchsorted(bounds, key, "left"), np.searchsorted(bounds, key, "right")
+    return low + (tie * (high - low + 1) >> 32)
+
+
 def write_token_files(df: DataFrame, path: str, vocabulary: str, end_id: int, id_col: str = "doc_id", text_col: str = "text", block_ids: int = BLOCK_IDS) -> None:
     """Encode every row and write blocks to ``path``/blocks in ascending order of ``id_col``, and the ranks to ``path``/ranks."""
     spark = df.sparkSession
@@ -140,18 +151,6 @@ def write_token_files(df: DataFrame, path: str, vocabulary: str, end_id: int, id
     blocks.mapInArrow(recode, "part int, block int, doc_ids binary, lengths binary, n_ids long, control binary, data binary").write.option("compression", "zstd").parquet(f"{path}/blocks")
 
 
-def _lane(key, bounds: list[int]):
-    """Number of bounds at or below the key, by halving, as one expression."""
-
-    def search(low: int, high: int):
-        if low == high:
-            return F.lit(low)
-        mid = (low + high) // 2
-        return F.when(key < F.lit(bounds[mid]), search(low, mid)).otherwise(search(mid + 1, high))
-
-    return search(0, len(bounds)).cast("int")
-
-
 def read_ranks(spark: SparkSession, path: str) -> np.ndarray:
     """Token id of each rank; as long as the vocabulary at most."""
     rows = spark.read.parquet(f"{path}/ranks").orderBy(F.desc("n"), "id").select("id").toPandas()

@@ -64,6 +64,17 @@ def test_pieces_give_the_whole_texts_ids(name, texts):
     assert [list(x) for x in np.split(ids, np.cumsum(n)[:-1])] == [x.ids for x in whole]
 
 
+def test_store_of_pieces_is_bounded():
+    tool = encoding.PieceEncoder(_tokenizer_assets.path("word_bpe_49k.json"))
+    tool.store.limit = 40_000
+    whole = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    for seed in range(12):
+        texts = [f"again and again word{seed * 100 + k} x{k * k}y" for k in range(300)]
+        ids, n = tool.ids(pa.array(texts))
+        assert [list(x) for x in np.split(ids, np.cumsum(n)[:-1])] == [x.ids for x in whole.encode_batch(texts, add_special_tokens=False)]
+        assert tool.store.n_bytes() < 80_000  # what was asked for again, and the last batch
+
+
 def test_token_counts(odd, none):
     tool = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     rows = odd.select("doc_id", "text").collect()
@@ -79,6 +90,14 @@ def test_codec_round_trip(values):
     assert list(token_files.decode_values(control, data, len(values))) == values
 
 
+@given(st.lists(st.tuples(st.integers(-3, 3), st.integers(0, 2**32 - 1)), min_size=1, max_size=60), st.lists(st.integers(-3, 3), max_size=12))
+def test_lanes_ascend(rows, bounds):
+    rows = sorted(rows)
+    key, tie = (np.array(x, np.int64) for x in zip(*rows, strict=True))
+    lane = token_files.lanes_of(key, tie, np.array(sorted(bounds), np.int64))
+    assert (np.diff(lane) >= 0).all() and 0 <= lane.min() and lane.max() <= len(bounds)
+
+
 def test_token_files(spark, odd, none):
     tool = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
     clean = odd.where("doc_id is not null").dropDuplicates(["doc_id"])

@@ -7,18 +7,22 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_written: list[str] = []
+
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder; only where the session names none (as in tests), a local one that is set once."""
+    """The shared folder. Only a local session that names none (as in tests) gets one of its own, set once."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         context = spark.sparkContext
         kept = context._jsc.sc().getCheckpointDir()
         if kept.isDefined():
             found = kept.get()
-        else:
+        elif context.master.startswith("local") and not context.master.startswith("local-cluster"):
             context.setCheckpointDir(tempfile.mkdtemp(prefix="gridjoin-"))
             found = context._jsc.sc().getCheckpointDir().get()
+        else:
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     return found.rstrip("/")
 
 
@@ -31,4 +35,29 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = new_path(spark, name)
     df.write.option("compression", "zstd").parquet(path)
+    _written.append(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def tables_so_far() -> int:
+    """A mark for ``drop_tables``."""
+    return len(_written)
+
+
+def drop_tables(spark: SparkSession, since: int, but: DataFrame | None = None) -> None:
+    """Delete what ``stored`` has written since a mark, except what ``but`` reads. For callers that have used up all results
+    of an operator, as the pipeline has after each stage."""
+    kept = set(but.inputFiles()) if but is not None else set()
+    for path in _written[since:]:
+        folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+        if not any(folder.getName() in f for f in kept):
+            folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
+    del _written[since:]
+
+
+def free_name(df: DataFrame, wanted: str) -> str:
+    """``wanted``, with underscores after it until ``df`` has no such column (names are compared without case)."""
+    taken = {c.lower() for c in df.columns}
+    while wanted.lower() in taken:
+        wanted += "_"
+    return wanted

@@ -1,13 +1,18 @@
 """Quality rules with risk-controlled cutoffs.
 
-Signals of the text are compared with cutoffs that are chosen per stratum (language). For each signal the most severe
-cutoff of a fixed grid is taken whose rate of rejected good documents is proven small: on labelled good documents, the
-exact binomial tail P(at most k rejected | rate = risk) must not exceed the error level, divided by the number of all
-tests made (Bonferroni). Each signal gets an equal share of the whole risk, so their union keeps it too. A signal
-that nothing certifies in a stratum (few labels) rejects nothing there.
+Signals of the text are compared with cutoffs that are chosen per stratum (language). The rules form one sequence of ever
+stricter cutoffs: each step lowers one signal's cutoff to another value of a fixed grid. Which step comes next is read from
+documents labelled bad and unlabelled ones alone (the step that rejects most bad ones beside few others; steps of which less
+than half seem bad are left out). The labelled good documents are the holdout: along the sequence, each stratum tests whether
+the rules up to a step reject more than ``rate`` of its good documents. The exact binomial tail P(at most k rejected | rate)
+must not exceed the stratum's error level; the first step that fails ends its sequence, so a stratum's steps need no
+correction among themselves. The whole error level is divided among the strata; one that passes every step hands its share to
+the others. Strata with too few labels to pass even without a rejection are tested together, as one. A stratum without
+labelled good documents rejects nothing.
 
 Null texts have no words; a null stratum is the stratum ``und``; repeated rows are judged each; a document labelled
-several times is good if no label says otherwise; extra columns pass through ``filter_documents`` untouched.
+several times is good if no label says otherwise; an empty table gives an empty result, empty labels reject nothing; extra
+columns pass through ``filter_documents`` untouched, whatever their names.
 """
 
 from __future__ import annotations
@@ -17,7 +22,6 @@ from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -46,7 +50,7 @@ COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
 class Risk:
     """At most ``rate`` of a stratum's good documents rejected, with confidence 1 - ``error`` for all strata together."""
 
-    rate: float = 0.03
+    rate: float = 0.05
     error: float = 0.05
 
 
@@ -140,27 +144,92 @@ def log_tail(k: int, n: int, rate: float) -> float:
     return float(top + math.log(np.exp(terms - top).sum()))
 
 
+def _steps(signal: str) -> str:
+    """SQL of the number of a signal's cutoffs, mildest first, that a document survives: the first step that rejects it."""
+    return " + ".join(f"cast({_signal(signal)} <= {c}D as int)" for c in RULES[signal][1])
+
+
+def rule_sequence(tallies: list[tuple[tuple[int, ...], int, int]], unlabelled_by_labelled: float) -> list[tuple[int, int]]:
+    """Steps (signal, number of its cutoffs in force, mildest first), from (steps survived by signal, bad, unlabelled) counts."""
+    at = np.array([t[0] for t in tallies], int).reshape(len(tallies), len(RULES))
+    bad, other = (np.array([t[k] for t in tallies], float) for k in (1, 2))
+    now, out = [0] * len(RULES), []
+    alive = np.ones(len(tallies), bool)
+    while True:
+        best = None
+        for r, (_, grid) in enumerate(RULES.values()):
+            for step in range(now[r] + 1, len(grid) + 1):
+                new = alive & (at[:, r] < step)
+                hit, rest = bad[new].sum(), other[new].sum()
+                expected = hit * unlabelled_by_labelled
+                if hit and 2 * expected >= rest and (best is None or ((expected + 1) / (rest + 1), hit) > best[0]):
+                    best = ((expected + 1) / (rest + 1), hit), r, step, new
+        if best is None:
+            return out
+        _, r, step, new = best
+        now[r] = step
+        alive &= ~new
+        out.append((r, step))
+
+
+def certified_steps(rejected: dict[str, list[int]], steps: int, risk: Risk) -> dict[str, int]:
+    """How many steps each stratum may take. ``rejected``: for each step the good documents that it is the first to reject,
+    then those that none does."""
+    total = {s: sum(n) for s, n in rejected.items() if sum(n)}
+    floor = lambda n, families: n * math.log1p(-risk.rate) <= math.log(risk.error / families)
+    # Who is tested alone hangs on the numbers of labels only, never on what is rejected.
+    alone = [s for s, n in total.items() if floor(n, len(total))]
+    families = {(s,): rejected[s] for s in alone}
+    if few := tuple(sorted(s for s in total if s not in alone)):
+        families[few] = [sum(x) for x in zip(*(rejected[s] for s in few), strict=True)]
+    level, passed = {f: risk.error / len(families) for f in families}, dict.fromkeys(families, 0)
+    changed = True
+    while changed:
+        changed = False
+        for f, counts in families.items():
+            n = sum(counts)
+            while passed[f] < steps and log_tail(sum(counts[: passed[f] + 1]), n, risk.rate) <= math.log(level[f]):
+                passed[f], changed = passed[f] + 1, True
+        ended = [f for f in families if passed[f] == steps and level[f]]
+        going = [f for f in families if passed[f] < steps]
+        if ended and going:
+            for f in going:
+                level[f] += sum(level[e] for e in ended) / len(going)
+            for e in ended:
+                level[e] = 0.0
+            changed = True
+    return {s: passed[f] for f in families for s in f}
+
+
 def fit_cutoffs(counted: DataFrame, labels: DataFrame, risk: Risk = Risk()) -> DataFrame:
     """(stratum, one cutoff column per signal or null): a row per stratum with labelled good documents.
 
-    ``counted`` has doc_id, ``_q_stratum`` and the counts; ``labels`` has doc_id and quality (1 is good).
+    ``counted`` has doc_id, ``_q_stratum`` and the counts; ``labels`` has doc_id and quality (1 is good). The driver sees counts
+    by steps survived (at most 21,952 rows, whatever the corpus) and by stratum and step.
     """
-    good = labels.where("doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("_q_good")).where("_q_good = 1").select("doc_id")
-    passed = counted.where(f"not ({_base()})").join(good, "doc_id", "left_semi")
-    columns = [F.count(F.lit(1)).alias("n")]
-    columns += [F.sum(F.expr(f"cast({_signal(r)} > {c}D as long)")).alias(f"{r}__{i}") for r, (_, grid) in RULES.items() for i, c in enumerate(grid)]
-    tallies = passed.groupBy("_q_stratum").agg(*columns)
-    tallies = tallies.crossJoin(F.broadcast(tallies.agg(F.count(F.lit(1)).alias("strata"))))  # one row beside a row per stratum
-    tests = sum(len(grid) for _, grid in RULES.values())
-
-    def choose(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in frames:
-            out = {"_q_stratum": frame["_q_stratum"]}
-            for r, (_, grid) in RULES.items():
-                out[f"_q_cut_{r}"] = [next((c for i, c in enumerate(grid) if log_tail(int(row[f"{r}__{i}"]), int(row["n"]), risk.rate / len(RULES)) <= math.log(risk.error / (tests * row["strata"]))), None) for _, row in frame.iterrows()]
-            yield pd.DataFrame(out).astype({k: "float64" for k in out if k != "_q_stratum"})
-
-    return tallies.mapInPandas(choose, "_q_stratum string, " + ", ".join(f"_q_cut_{r} double" for r in RULES))
+    spark = counted.sparkSession
+    known = labels.where("doc_id is not null").groupBy(F.col("doc_id").alias("_q_id")).agg(F.min("quality").alias("_q_good"))
+    stepped = counted.where(f"not ({_base()})").select("doc_id", "_q_stratum", *(F.expr(_steps(r)).alias(f"_q_at_{r}") for r in RULES))
+    passed = stored(stepped.join(known, F.col("doc_id") == F.col("_q_id"), "left").drop("doc_id", "_q_id"), "quality-steps")
+    names = [f"_q_at_{r}" for r in RULES]
+    count = lambda c: F.count(F.when(F.expr(c), 1))
+    rows = passed.groupBy(*names).agg(count("_q_good = 0").alias("bad"), count("_q_good is null").alias("other"), count("_q_good is not null").alias("labelled")).collect()
+    ratio = sum(r["other"] for r in rows) / max(1, sum(r["labelled"] for r in rows))
+    sequence = rule_sequence([(tuple(r[c] for c in names), r["bad"], r["other"]) for r in rows], ratio)
+    first = F.lit(len(sequence))
+    for k in range(len(sequence) - 1, -1, -1):
+        r, step = sequence[k]
+        first = F.when(F.col(names[r]) < step, k).otherwise(first)
+    rejected: dict[str, list[int]] = {}
+    for row in passed.where("_q_good = 1").groupBy("_q_stratum", first.alias("step")).agg(F.count(F.lit(1)).alias("n")).collect():
+        rejected.setdefault(row["_q_stratum"], [0] * (len(sequence) + 1))[row["step"]] = row["n"]
+    out = []
+    for stratum, taken in sorted(certified_steps(rejected, len(sequence), risk).items()):
+        cut: list[float | None] = [None] * len(RULES)
+        for r, step in sequence[:taken]:
+            cut[r] = sorted(list(RULES.values())[r][1], reverse=True)[step - 1]
+        out.append((stratum, *cut))
+    return spark.createDataFrame(out, "_q_stratum string, " + ", ".join(f"_q_cut_{r} double" for r in RULES))
 
 
 def judge(counted: DataFrame, cutoffs: DataFrame) -> DataFrame:
@@ -175,14 +244,17 @@ def judge(counted: DataFrame, cutoffs: DataFrame) -> DataFrame:
 
 def filter_documents(docs: DataFrame, labels: DataFrame, risk: Risk = Risk(), stratum: str = "lang") -> DataFrame:
     """The rows of ``docs`` that pass, with their own columns. Counts are made twice rather than shuffling texts."""
-    tagged = docs.withColumn("_q_stratum", F.coalesce(F.col(stratum), F.lit("und")))
-    narrow = stored(with_counts(tagged.select("doc_id", "_q_stratum", "text"), keep_text=False), "quality-counts")
-    cutoffs = stored(fit_cutoffs(narrow, labels, risk), "quality-cutoffs")
-    return judge(with_counts(tagged), cutoffs).where("_q_kept").select(*docs.columns)
+    named = F.coalesce(F.col(stratum).cast("string"), F.lit("und")).alias("_q_stratum")
+    narrow = stored(with_counts(docs.select("doc_id", named, "text"), keep_text=False), "quality-counts")
+    cutoffs = fit_cutoffs(narrow, labels, risk)
+    # Own columns go under numbers meanwhile, so that none can clash with the counts'.
+    numbered = docs.select(named, *(F.col(f"`{c}`").alias(f"_own_{k}") for k, c in enumerate(docs.columns)))
+    kept = judge(with_counts(numbered, f"_own_{docs.columns.index('text')}"), cutoffs).where("_q_kept")
+    return kept.select(*(F.col(f"_own_{k}").alias(c) for k, c in enumerate(docs.columns)))
 
 
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", F.coalesce("lang", F.lit("und")).alias("_q_stratum"), "text")
     counted = stored(with_counts(docs, keep_text=False), "quality-counts")
-    cutoffs = stored(fit_cutoffs(counted, spark.read.parquet(f"{sf_dir}/labels.parquet")), "quality-cutoffs")
+    cutoffs = fit_cutoffs(counted, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return judge(counted, cutoffs).select("doc_id", *(F.col(f"_q_{c}").alias(c) for c in COUNTS), F.col("_q_base_failed").alias("base_failed"), F.col("_q_kept").alias("kept"))

@@ -10,8 +10,12 @@ Running sums are made in two steps: sums of buckets, then sums within a bucket.
 buckets, and the finish times of N copies about sqrt(N), so neither step has a large task even if one source holds a third
 of all rows (fair queueing itself spreads words evenly over finish time).
 
+What a source gives to the mix is a prefix of its shuffled order, pass by pass. So the documents themselves need not meet the
+ranked list: a row per source, with the last document taken in each pass, tells of every document how often it is taken.
+
 A null text has size 0; documents of size 0 are taken 0 times; null is a source of its own, the last; repeated rows are
-documents of their own; an empty table gives an empty result; other columns are not touched.
+documents of their own (rows equal in id and text at the very end of a pass are numbered, all of them in one task); an empty
+table gives an empty result; other columns are not touched, whatever their names.
 """
 
 from __future__ import annotations
@@ -65,16 +69,20 @@ def _running(df: DataFrame, group: list[str], bucket: str, order: list, value: s
     return joined.withColumns({name: F.col("_before") + F.sum(value).over(inner.rowsBetween(Window.unboundedPreceding, 0)), "_row": F.row_number().over(inner)}).drop("_before", *(f"_{g}" for g in [*group, bucket]))
 
 
-def mix_sources(docs: DataFrame, weights: Sequence[int] = (5, 2, 1), most: int = 3, seed: int = 7) -> DataFrame:
-    """(doc_id, source, size, source_size, target, times): how often the mix takes every document."""
-    sized = stored(docs.select(F.col("doc_id"), F.col("source"), size_of(F.col("text")).alias("size")), "mix-sizes")
+def order_key(seed: int) -> Column:
+    return F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("doc_id").cast("string")))
+
+
+def ranked_sources(docs: DataFrame, weights: Sequence[int], most: int, seed: int) -> DataFrame:
+    """(doc_id, source, size, mark, key, source_size, target, times): a source's order is (key, doc_id, size, mark)."""
+    sized = stored(docs.select("doc_id", "source", size_of(F.col("text")).alias("size"), F.xxhash64("text").alias("mark")), "mix-sizes")
     targets = stored(source_targets(sized, weights, most), "mix-targets")
     # A row for each source: small beside the documents; the join picks its way by size.
     queued = sized.join(targets, sized["source"].eqNullSafe(targets["source"])).drop(targets["source"])
-    queued = queued.withColumn("key", F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("doc_id").cast("string"))))
+    queued = queued.withColumn("key", order_key(seed))
     queued = queued.withColumn("bucket", F.floor(_share("key") * F.ceil(F.sqrt("n_docs"))))
-    served = _running(queued, ["place"], "bucket", ["key", "doc_id", "size"], "size", "served").withColumnRenamed("_row", "row")
-    served = stored(served.select("doc_id", "source", "size", "source_size", "target", "place", "bucket", "row", "served"), "mix-served")
+    served = _running(queued, ["place"], "bucket", ["key", "doc_id", "size", "mark"], "size", "served").withColumnRenamed("_row", "row")
+    served = stored(served.select("doc_id", "source", "size", "mark", "key", "source_size", "target", "place", "bucket", "row", "served"), "mix-served")
     n = served.count()
     # Passes whose middle comes by virtual time 1.
     begun = F.expr(f"filter(sequence(0, {most} - 1), k -> k * source_size + served - size / 2 <= target and size > 0)")
@@ -84,21 +92,37 @@ def mix_sources(docs: DataFrame, weights: Sequence[int] = (5, 2, 1), most: int =
     line = _running(copies.withColumn("all", F.lit(1)), ["all"], "slot", ["finish", "place", "bucket", "row", "pass"], "words", "position").drop("_row")
     budget = served.agg(F.sum("size").alias("budget"))  # one row
     taken = line.crossJoin(F.broadcast(budget)).where("position - words / 2 <= budget").groupBy("place", "bucket", "row").agg(F.count(F.lit(1)).alias("times"))
-    return served.join(taken, ["place", "bucket", "row"], "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("times", F.lit(0)).alias("times"))
+    joined = served.join(taken, ["place", "bucket", "row"], "left")
+    return joined.select("doc_id", "source", "size", "mark", "key", "source_size", "target", F.coalesce("times", F.lit(0)).alias("times"))
+
+
+def mix_sources(docs: DataFrame, weights: Sequence[int] = (5, 2, 1), most: int = 3, seed: int = 7) -> DataFrame:
+    """(doc_id, source, size, source_size, target, times): how often the mix takes every document."""
+    return ranked_sources(docs, weights, most, seed).drop("mark", "key")
 
 
 def mixed_documents(docs: DataFrame, weights: Sequence[int] = (5, 2, 1), most: int = 3, seed: int = 7) -> DataFrame:
     """The rows of ``docs`` as often as the mix takes them."""
-    times = mix_sources(docs, weights, most, seed).where("times > 0 or size = 0")
-    key = ["_m_doc", "_m_source", "_m_size"]
-    left = docs.withColumns({"_m_doc": F.col("doc_id"), "_m_source": F.col("source"), "_m_size": size_of(F.col("text"))})
-    right = times.select(F.col("doc_id").alias("_m_doc"), F.col("source").alias("_m_source"), F.col("size").alias("_m_size"), "times")
-    nth = Window.partitionBy(*key)
-    left = left.withColumn("_m_nth", F.row_number().over(nth.orderBy("text")))
-    right = right.withColumn("_m_nth", F.row_number().over(nth.orderBy(F.desc("times"))))
-    on = [left[k].eqNullSafe(right[k]) for k in [*key, "_m_nth"]]
-    joined = left.join(right, on).select(left["*"], right["times"])
-    return joined.withColumn("_m_copy", F.explode(F.sequence(F.lit(1), F.greatest("times", F.lit(1)).cast("int")))).where("times > 0").select(*docs.columns)
+    ranked = stored(ranked_sources(docs.select("doc_id", "source", "text"), weights, most, seed).where("times > 0"), "mix-taken")
+    passes, place = range(most), F.struct("key", "doc_id", "size", "mark")
+    ends = ranked.groupBy("source").agg(*(F.max(F.when(F.col("times") > k, place)).alias(f"end{k}") for k in passes))
+    ends = stored(ends.withColumnRenamed("source", "e_source"), "mix-ends")
+    at_end = ranked.join(ends, F.col("source").eqNullSafe(F.col("e_source"))).where(" or ".join(f"struct(key, doc_id, size, mark) = end{k}" for k in passes))
+    # Rows that equal the end of a pass, of which that pass takes so many.
+    ties = stored(at_end.groupBy("e_source").agg(*(F.count(F.when(F.expr(f"struct(key, doc_id, size, mark) = end{k} and times > {k}"), 1)).alias(f"tie{k}") for k in passes), F.count(F.lit(1)).alias("rows")).withColumnRenamed("e_source", "t_source"), "mix-ties")
+    own = [F.col(f"`{c}`").alias(f"_own_{k}") for k, c in enumerate(docs.columns)]
+    rows = docs.select("doc_id", "source", size_of(F.col("text")).alias("size"), F.xxhash64("text").alias("mark"), *own).withColumn("key", order_key(seed)).where("size > 0")
+    met = rows.join(ends, F.col("source").eqNullSafe(F.col("e_source")))
+    before = " + ".join(f"cast(coalesce(struct(key, doc_id, size, mark) < end{k}, false) as int)" for k in passes)
+    ended = " or ".join(f"coalesce(struct(key, doc_id, size, mark) = end{k}, false)" for k in passes)
+    inside = met.where(f"not ({ended})").withColumn("times", F.expr(before))
+    nth = F.row_number().over(Window.partitionBy("source", "key", "doc_id", "size", "mark").orderBy("key"))
+    last = met.where(ended).withColumn("nth", nth).join(ties, F.col("source").eqNullSafe(F.col("t_source")))
+    here = " + ".join(f"cast(coalesce(struct(key, doc_id, size, mark) = end{k} and nth <= tie{k}, false) as int)" for k in passes)
+    last = last.withColumn("times", F.expr(f"{before} + {here}"))
+    names = [f"_own_{k}" for k in range(len(docs.columns))]
+    both = inside.select(*names, "times").unionByName(last.select(*names, "times")).where("times > 0")
+    return both.withColumn("copy", F.explode(F.expr("sequence(1, times)"))).select(*(F.col(f"_own_{k}").alias(c) for k, c in enumerate(docs.columns)))
 
 
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

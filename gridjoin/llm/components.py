@@ -1,24 +1,23 @@
-"""Connected components of a table of links; nothing is collected by the driver.
+"""Connected components of a table of links; nothing is collected by the driver or by one task.
 
-Up to ``ONE_TASK`` links, one task makes them by union-find (two arrays of that size at most). Beyond, alternating star steps
-over the distributed table do. Both give the same rows.
+First every task shrinks its own links, slice by slice, to stars (union-find in memory, ``SLICE`` links at a time). Then
+alternating star steps over the distributed table go on until nothing changes. The steps are the same at every size.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.llm.storage import stored
 
-ONE_TASK = 2_000_000
+SLICE = 200_000
 
 
-def _union_find(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _stars(links: list[tuple[int, int]]) -> pa.RecordBatch:
     root: dict[int, int] = {}
 
     def find(x: int) -> int:
@@ -30,13 +29,23 @@ def _union_find(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             root[y] = x
         return x
 
+    for a, b in links:
+        a, b = find(a), find(b)
+        if a != b:
+            root[max(a, b)] = min(a, b)
+    nodes = list(root)
+    return pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([find(x) for x in nodes], pa.int64())], names=["u", "v"])
+
+
+def _shrink(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    held: list[tuple[int, int]] = []
     for batch in batches:
-        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            a, b = find(a), find(b)
-            if a != b:
-                root[max(a, b)] = min(a, b)
-    nodes = np.fromiter(root, np.int64, len(root))
-    yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array([find(x) for x in nodes.tolist()], pa.int64())], names=["node", "root"])
+        held += zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)
+        if len(held) >= SLICE:
+            yield _stars(held)
+            held = []
+    if held:
+        yield _stars(held)
 
 
 def _both_ways(links: DataFrame) -> DataFrame:
@@ -51,23 +60,19 @@ def _large_star(links: DataFrame) -> DataFrame:
 
 
 def _small_star(links: DataFrame) -> DataFrame:
-    """Every node and its smaller neighbours are linked with the smallest of them."""
-    down = links.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    least = down.groupBy("u").agg(F.min("v").alias("m"))
-    moved = down.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    """Every node and its smaller neighbours are linked with the smallest of them; links are (larger, smaller) here."""
+    least = links.groupBy("u").agg(F.min("v").alias("m"))
+    moved = links.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
     return moved.unionByName(least.select("u", F.col("m").alias("v")))
 
 
-def components(links: DataFrame, most_rounds: int = 60, one_task: int = ONE_TASK) -> DataFrame:
+def components(links: DataFrame) -> DataFrame:
     """(node, root) for each node of ``links`` (a, b) that is not its component's smallest; roots are the smallest nodes."""
-    if links.count() <= one_task:
-        return stored(links.select("a", "b").coalesce(1).mapInArrow(_union_find, "node long, root long"), "components")
-    edges = stored(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "links")
-    seen = None
-    for _ in range(most_rounds):
-        edges = stored(_small_star(_large_star(edges).distinct()).distinct(), "links")
-        state = edges.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
-        if state == seen:
+    edges = stored(links.where("a <> b").select("a", "b").mapInArrow(_shrink, "u long, v long").distinct(), "links")
+    while True:
+        # A table of stars is what the steps leave alone: no node has two smaller neighbours, no root has a smaller one.
+        state = edges.groupBy("u").agg(F.count(F.lit(1)).alias("n"))
+        roots = edges.select(F.col("v").alias("root")).distinct()
+        if state.where("n > 1").isEmpty() and edges.join(roots, F.col("u") == F.col("root"), "left_semi").isEmpty():
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        seen = state
-    raise RuntimeError("components did not settle")
+        edges = stored(_small_star(_large_star(edges).distinct()).distinct(), "links")

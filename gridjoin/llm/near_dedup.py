@@ -6,12 +6,14 @@
    tree is what shares a prefix; it starts at two bins and goes deeper only where it is crowded (over ``REGION`` members),
    so sparse regions stay shallow and lose next to nothing. Members that share a whole order and are still too many are
    chained in blocks which also hold the region's first member. The depths only serve to link what is alike at little cost:
-   the crowded regions of two bins are kept for a third round.
+   the members of crowded regions of two bins are kept for a third round.
 3. Within a region sketches are compared. First round: a maximum spanning forest of the pairs that may be similar enough is
    confirmed, which gives components. Second round: every remaining pair that may be similar enough and still lies in two
    components is confirmed. A pair inside a component can change nothing, so groups of thousands of near copies need about
-   as many confirmations as they have members. Third round: a crowded region of two bins that still has members of
-   several components is compared block by block, every block with every block, so crowding loses nothing either.
+   as many confirmations as they have members. Third round: if a crowded region of two bins still has members of several
+   components, its members meet again by their rarest shingles: two sets that are linked share one of the first
+   n - ceil(threshold x n) + 1 shingles of each, in any one order of all shingles. Rare ones first (by counts of hash cells),
+   so what a crowd has in common brings nobody together. Crowding loses nothing either, and costs no square.
 4. Links (100 x intersection >= threshold x union on the full sets) give the components.
 
 A sketch tells similarity s with deviation sqrt(s (1 - s) / bins used); pairs are passed on from 3.5 deviations below the
@@ -33,13 +35,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridjoin.llm.components import components
-from gridjoin.llm.storage import stored
+from gridjoin.llm.storage import free_name, stored
 from gridjoin.llm.textbatch import by_bytes, mix, runs, shingles
 
 BINS, TREES, DEPTHS, REGION = 256, 16, (2, 3, 4, 6, 8, 12, 16), 512
 DEVIATIONS = 3.5
-BLOCK = 256
-BLOOM_BITS = 1 << 23
+BLOCK = 64
+BLOOM_BITS, CELLS = 1 << 23, 1 << 20
 
 
 def _sketch(values: np.ndarray, n: np.ndarray) -> np.ndarray:
@@ -251,16 +253,58 @@ def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
     return members.repartition("rid").sortWithinPartitions("rid", "rep").mapInArrow(run, "a long, b long").distinct()
 
 
-def _crowded_pairs(wide: DataFrame, roots: DataFrame, reps: DataFrame, threshold: int) -> DataFrame:
-    """Candidate pairs (a, b) of different components in the crowded regions ``wide`` (region, rep), each block with each."""
-    placed = wide.join(roots, F.col("rep") == F.col("node"), "left").select("region", "rep", F.coalesce("root", "rep").alias("comp"))
-    members = F.count(F.lit(1)).alias("members")
-    mixed = placed.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), members, F.bit_xor(F.xxhash64("rep")).alias("same"), F.sum("rep").alias("total")).where("lo < hi")
-    mixed = mixed.dropDuplicates(["members", "same", "total"]).select("region", F.ceil(F.col("members") / (REGION // 2)).alias("blocks"))
-    dealt = placed.join(mixed, "region").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")))
-    met = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
-    rid = F.xxhash64("region", F.least("block", "other"), F.greatest("block", "other"))
-    return _pairs(met.select(rid.alias("rid"), "rep", "comp").join(reps.hint("merge"), "rep").select("rid", "rep", "sketch", "comp"), threshold, False)
+def _cell(values: np.ndarray) -> np.ndarray:
+    return (mix(values) & np.uint64(CELLS - 1)).astype(np.int64)
+
+
+def shingle_cells(sets: DataFrame) -> np.ndarray:
+    """How many of the ``sets`` (members) fall in each hash cell: a table of fixed size."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(CELLS, np.int64)
+        for batch in batches:
+            for members in batch.column("members"):
+                np.add.at(total, _cell(np.frombuffer(members.as_buffer(), np.uint64)), 1)
+        live = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(live), pa.array(total[live])], names=["cell", "n"])
+
+    found = sets.select("members").mapInArrow(run, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros(CELLS, np.int64)
+    out[found["cell"].to_numpy()] = found["n"].to_numpy()
+    return out
+
+
+def rare_shingles(sets: DataFrame, cells: np.ndarray, threshold: int) -> DataFrame:
+    """(region, rep): the first shingles of each set in the order of rarity, as many as a linked set must share one of."""
+    shared = sets.sparkSession.sparkContext.broadcast(cells.astype(np.uint32))
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in by_bytes([batch], "members", 2 << 20):
+                found = []
+                for members in part.column("members"):
+                    values = np.frombuffer(members.as_buffer(), np.uint64)
+                    first = len(values) - -(-threshold * len(values) // 100) + 1
+                    found.append(values[np.lexsort((values, shared.value[_cell(values)]))[:first]].astype(np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found)), pa.array(np.repeat(part.column("rep").to_numpy(), [len(x) for x in found]))], names=["region", "rep"])
+
+    return sets.select("rep", "members").mapInArrow(run, "region long, rep long")
+
+
+def _crowded_pairs(wide: DataFrame, roots: DataFrame, reps: DataFrame, docs: DataFrame, threshold: int, size: int) -> DataFrame:
+    """Candidate pairs (a, b) of different components among the members of the crowded regions ``wide`` (region, rep)."""
+    comp = lambda df: df.join(roots, F.col("rep") == F.col("node"), "left").select("region", "rep", F.coalesce("root", "rep").alias("comp"))
+    mixed = lambda df: df.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
+    placed = comp(wide)
+    ids = stored(placed.join(mixed(placed).select("region"), "region", "left_semi").select(F.col("rep").alias("id")).distinct(), "crowd")
+    sets = stored(full_sets(docs, ids, size), "crowd-sets")
+    met = stored(comp(rare_shingles(sets, shingle_cells(sets), threshold)), "rare-shingles")
+    shared = stored(mixed(met).select("region", F.ceil(F.col("members") / REGION).alias("blocks")), "shared-shingles")
+    dealt = met.join(shared, "region").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")))
+    # A rare shingle that still brings many together is met block by block, each block with each.
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    rid = F.when(F.col("blocks") == 1, F.col("region")).otherwise(F.xxhash64("region", F.least("block", "other"), F.greatest("block", "other")))
+    return _pairs(dealt.select(rid.alias("rid"), "rep", "comp").join(reps.hint("merge"), "rep").select("rid", "rep", "sketch", "comp"), threshold, False)
 
 
 def _bloom(ids: DataFrame) -> np.ndarray:
@@ -375,7 +419,7 @@ def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> Data
         links = links.unionByName(stored(confirmed(rest, sets, threshold), "confirmed"))
         roots = components(links)
     if wide is not None:
-        last = stored(_crowded_pairs(wide, roots, every, threshold).join(first.unionByName(rest), ["a", "b"], "left_anti"), "pairs")
+        last = stored(_crowded_pairs(wide, roots, every, docs, threshold, size).join(first.unionByName(rest), ["a", "b"], "left_anti"), "pairs")
         if not last.isEmpty():
             ids = stored(last.select(F.col("a").alias("id")).unionByName(last.select(F.col("b").alias("id"))).distinct(), "pair-ids")
             links = links.unionByName(stored(confirmed(last, stored(full_sets(docs, ids, size), "sets"), threshold), "confirmed"))
@@ -388,8 +432,9 @@ def near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> Data
 
 def drop_near_duplicates(docs: DataFrame, threshold: int = 80, size: int = 5) -> DataFrame:
     """The rows of ``docs`` that stay: the smallest id of each component, and rows without an id."""
-    gone = near_duplicates(docs.select("doc_id", "text"), threshold, size).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    name = free_name(docs, "_gone")
+    gone = near_duplicates(docs.select("doc_id", "text"), threshold, size).where("not kept").select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(gone, F.col("doc_id").cast("long") == F.col(name), "left_anti")
 
 
 def op9_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,15 +2,17 @@
 
 1. One pass over the documents looks up every word 3-gram in the benchmark's. ``NEED`` different hits (all, if the item has
    fewer) that lie near one diagonal (document place less item place) of one item make a candidate passage. Every n-gram of
-   an item is a seed, however rare or common it is: which ones an edited copy has left, other copies do not tell.
+   an item is a seed, however rare or common it is: which ones an edited copy has left, other copies do not tell. A passage
+   with too few of the item's words for the least score is passed over where it is found, before anything is written; that
+   changes no result, and common phrases bring no rows.
 2. The words of the passage are aligned with the item's (Smith-Waterman: match 2, mismatch -1, gap -1). The score is the best
-   local alignment's, divided by that of a full copy. Passages with too few of the item's words for the least score are
-   passed over, which changes no result.
+   local alignment's, divided by that of a full copy.
 
-Edits so dense that fewer than ``NEED`` 3-grams are left near one diagonal leave no seeds and are not found.
+Edits so dense that fewer than ``NEED`` 3-grams are left near one diagonal leave no seeds and are not found; the tests hold
+recall against the alignment of whole documents at 20, 30 and 40 % of edited words.
 
-The benchmark is taken in parts of bounded size (``PART_GRAMS`` n-grams); each part is one pass over the documents, so
-nothing that grows is broadcast.
+The benchmark is taken in parts of bounded size (``PART_GRAMS`` n-grams, 32 MB); each part is one pass over the documents,
+so nothing that grows is broadcast. A benchmark of usual size (millions of words) is one part.
 
 Defined cases: null texts have no words and match nothing; items with fewer than three words have one n-gram of all their
 words, which must occur as such; repeated rows are found each (one result row per id and item); an empty table on either side
@@ -26,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridjoin.llm.storage import stored
+from gridjoin.llm.storage import free_name, stored
 from gridjoin.llm.textbatch import by_bytes, hash_words, mix, runs, words
 
 SIZE, NEED, BAND, MARGIN = 3, 2, 32, 10
@@ -48,7 +50,7 @@ def _ngrams(h: np.ndarray, counts: np.ndarray, size: int) -> tuple[np.ndarray, n
 
 
 def item_table(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
-    """(item_id, words, grams): word hashes as bytes, and n-gram hashes in order."""
+    """(item_id, words, grams): hashes of words and of n-grams in order, as bytes."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in by_bytes(batches, limit=1 << 20):
@@ -57,25 +59,27 @@ def item_table(benchmark: DataFrame, id_col: str = "item_id", text_col: str = "t
             grams = []
             for a, b in zip(ends[:-1], ends[1:], strict=True):
                 grams.append(_ngrams(h[a:b], np.array([b - a]), min(SIZE, int(b - a)))[0].astype(np.int64) if b > a else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column("item_id"), pa.array([h[a:b].tobytes() for a, b in zip(ends[:-1], ends[1:], strict=True)], pa.binary()), pa.array([g.tolist() for g in grams], pa.list_(pa.int64()))], names=["item_id", "words", "grams"])
+            yield pa.RecordBatch.from_arrays([batch.column("item_id"), pa.array([h[a:b].tobytes() for a, b in zip(ends[:-1], ends[1:], strict=True)], pa.binary()), pa.array([g.tobytes() for g in grams], pa.binary())], names=["item_id", "words", "grams"])
 
-    return benchmark.select(F.col(id_col).cast("long").alias("item_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "item_id long, words binary, grams array<long>")
+    return benchmark.select(F.col(id_col).cast("long").alias("item_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "item_id long, words binary, grams binary")
 
 
 class _Part:
     """A bounded part of the benchmark's n-grams, as sorted arrays."""
 
     def __init__(self, rows):
-        size = [len(r["grams"]) for r in rows]
-        gram = np.array([g for r in rows for g in r["grams"]], np.int64).view(np.uint64)
+        grams = [np.frombuffer(r["grams"], np.uint64) for r in rows]
+        size = [len(g) for g in grams]
+        gram = np.concatenate(grams) if rows else np.zeros(0, np.uint64)
         item = np.repeat(np.arange(len(rows)), size)
         place = np.concatenate([np.arange(n) for n in size]) if rows else np.zeros(0, np.int64)
         order = np.argsort(gram, kind="stable")
         gram, self.item, self.place = gram[order], item[order], place[order]
         self.gram, self.head, self.times = np.unique(gram, return_index=True, return_counts=True)
         self.ids = np.array([r["item_id"] for r in rows], np.int64)
-        self.words = np.array([len(r["words"]) // 8 for r in rows], np.int64)
-        self.grams = np.array([len(set(r["grams"])) for r in rows], np.int64)
+        self.text = [np.frombuffer(r["words"], np.uint64) for r in rows]
+        self.words = np.array([len(w) for w in self.text], np.int64)
+        self.grams = np.array([len(np.unique(g)) for g in grams], np.int64)
         self.seen = np.zeros(TABLE, bool)
         self.seen[(self.gram & np.uint64(TABLE - 1)).astype(np.int64)] = True
         self.sizes = sorted({min(SIZE, int(n)) for n in self.words if n})
@@ -91,7 +95,7 @@ class _Part:
 SCAN = "doc_id long, item_id long, begin long, n_seeds int, passage binary"
 
 
-def _scan(docs: DataFrame, part: _Part) -> DataFrame:
+def _scan(docs: DataFrame, part: _Part, least: float) -> DataFrame:
     """Candidate passages, with the number of different n-grams each shares with its item."""
     shared = docs.sparkSession.sparkContext.broadcast(part)
 
@@ -130,11 +134,16 @@ def _scan(docs: DataFrame, part: _Part) -> DataFrame:
                     told.add((r[a], i[a], low, high))
                     first = max(0, low - MARGIN)
                     last = min(int(counts[r[a]]), high + int(bench.words[i[a]]) + MARGIN)
+                    passage = h[head[r[a]] + first : head[r[a]] + last]
+                    text = bench.text[i[a]]
+                    # A match gives MATCH at most, and a word of the item matches once.
+                    if np.isin(text, passage).sum() < least * len(text):
+                        continue
                     docs_.append(ids[r[a]])
                     items.append(int(bench.ids[i[a]]))
                     begins.append(first)
                     seeds.append(int(distinct[g]))
-                    passages.append(h[head[r[a]] + first : head[r[a]] + last].tobytes())
+                    passages.append(passage.tobytes())
             if docs_:
                 yield pa.RecordBatch.from_arrays([pa.array(docs_, pa.int64()), pa.array(items, pa.int64()), pa.array(begins, pa.int64()), pa.array(seeds, pa.int32()), pa.array(passages, pa.binary())], names=[f.split()[0] for f in SCAN.split(", ")])
 
@@ -159,13 +168,13 @@ def align(item: np.ndarray, passage: np.ndarray) -> tuple[int, int]:
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = LEAST_SCORE) -> DataFrame:
     """(doc_id, item_id, score, n_seeds, ends_at): every document that holds a copy of an item, edited or not."""
-    items = stored(item_table(benchmark).where("size(grams) > 0 and item_id is not null"), "items")
-    sized = items.select("item_id", F.size("grams").alias("n"))
+    items = stored(item_table(benchmark).where("octet_length(grams) > 0 and item_id is not null"), "items")
+    sized = items.select("item_id", F.expr("octet_length(grams) div 8").alias("n"))
     parts = max(1, -(-(sized.agg(F.sum("n")).first()[0] or 0) // PART_GRAMS))
     found = None
     for k in range(parts):
         part = _Part(items.where(F.pmod(F.xxhash64("item_id"), F.lit(parts)) == k).collect())  # PART_GRAMS at about
-        scanned = stored(_scan(docs, part), "scan")
+        scanned = stored(_scan(docs, part, least), "scan")
         found = scanned if found is None else found.unionByName(scanned)
     candidates = found.join(items.select("item_id", "words"), "item_id")
 
@@ -176,8 +185,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = LEAST_SCO
             done = []
             for (w, p), key in zip(pairs, zip(batch.column("words").to_pylist(), batch.column("passage").to_pylist(), strict=True), strict=True):
                 if key not in told:
-                    # A match gives MATCH at most, and a word of the item matches once.
-                    told[key] = align(w, p) if np.isin(w, p).sum() >= least * len(w) else (0, 0)
+                    told[key] = align(w, p)
                 done.append((told[key][0] / (MATCH * len(w)), told[key][1]))
             begin = batch.column("begin").to_numpy()
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("item_id"), batch.column("n_seeds"), pa.array([s for s, _ in done], pa.float64()), pa.array(begin + np.array([e for _, e in done], np.int64), pa.int64())], names=["doc_id", "item_id", "n_seeds", "score", "ends_at"])
@@ -189,8 +197,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = LEAST_SCO
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, least: float = LEAST_SCORE) -> DataFrame:
     """The rows of ``docs`` without a copy of a benchmark item; rows without an id stay."""
-    bad = stored(contaminated(docs.select("doc_id", "text"), benchmark, least).select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
-    return docs.join(bad, F.col("doc_id").cast("long") == F.col("_bad"), "left_anti")
+    name = free_name(docs, "_bad")
+    bad = stored(contaminated(docs.select("doc_id", "text"), benchmark, least).select(F.col("doc_id").alias(name)).distinct(), "contaminated")
+    return docs.join(bad, F.col("doc_id").cast("long") == F.col(name), "left_anti")
 
 
 def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

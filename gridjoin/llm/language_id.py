@@ -1,16 +1,16 @@
 """Language identification with bit-sliced Bloom filters of character n-grams.
 
 Every language has a Bloom filter, all of one size and with the same hashes. They are stored across: slot i is a bitmask
-with a bit per language, so the AND of an n-gram's few slots is the set of all languages whose filter holds it. The
+with a bit per language (64 languages a word, as many words as it takes), so the AND of an n-gram's few slots is the set of all languages whose filter holds it. The
 per-language counts of a document, less the hits expected from each filter's false positive rate, decide.
 
 N-grams are four UTF-8 bytes of lower-cased words with a space around. A language's filter takes those whose relative
 frequency in it is at least ``least`` and at least ``share`` of the highest in any language. As relative frequencies sum to
 one, a filter has at most 1 / ``least`` members whatever the corpus: that bounds what is collected and broadcast.
-At most 64 languages.
 
 Text that is null or has no letter: ``und``, score 0. Text with letters but no hit: the commonest learned language, score 0.
-With nothing to learn from, every prediction is ``und``. Repeated rows are judged each.
+With nothing to learn from (an empty table, or no languages), every prediction is ``und``. Repeated rows are judged each; an
+empty table gives an empty result. Other columns pass; ``lang_pred`` and ``score`` are replaced.
 """
 
 from __future__ import annotations
@@ -56,12 +56,17 @@ class LanguageFilters:
     false_rate: np.ndarray
 
     def masks(self, values: np.ndarray) -> np.ndarray:
-        out = np.full(len(values), np.uint64(2**64 - 1))
+        """Words of bits (rows) for each n-gram: the languages whose filter holds it."""
+        out = np.full((len(values), self.slots.shape[1]), np.uint64(2**64 - 1))
         for place in slot_numbers(values, len(self.slots)):
             out &= self.slots[place]
         return out
 
 
+def has_bit(masks: np.ndarray, language: int) -> np.ndarray:
+    return (masks[:, language // 64] >> np.uint64(language % 64) & np.uint64(1)).astype(np.int64)
+
+
 def slot_numbers(values: np.ndarray, size: int) -> list[np.ndarray]:
     """The slots of each n-gram: a first and a step from one 64-bit hash."""
     h = mix(values.astype(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
@@ -107,21 +112,20 @@ def learn_filters(df: DataFrame, text_col: str = "text", lang_col: str = "lang",
         return None
     total = frequent.groupby("lang")["total"].first().sort_index()
     names = tuple(total.index)
-    if len(names) > 64:
-        raise ValueError(f"{len(names)} languages; a slot has 64 bits")
     frequent = frequent[frequent["f"] >= share * frequent.groupby("gram")["f"].transform("max")]
     most = int(frequent.groupby("lang").size().max())
-    slots = np.zeros(1 << max(10, int(np.ceil(np.log2(12 * most)))), np.uint64)
+    slots = np.zeros((1 << max(10, int(np.ceil(np.log2(12 * most)))), -(-len(names) // 64)), np.uint64)
     for i, name in enumerate(names):
         for place in slot_numbers(frequent.loc[frequent["lang"] == name, "gram"].to_numpy(np.uint64), len(slots)):
-            slots[place] |= np.uint64(1 << i)
-    filled = np.array([((slots >> np.uint64(i)) & np.uint64(1)).mean() for i in range(len(names))])
+            slots[place, i // 64] |= np.uint64(1 << i % 64)
+    filled = np.array([has_bit(slots, i).mean() for i in range(len(names))])
     return LanguageFilters(names, int(np.argmax(total.to_numpy())), slots, filled**HASHES)
 
 
 def predict(df: DataFrame, filters: LanguageFilters | None, text_col: str = "text") -> DataFrame:
     """``df`` without its text, with ``lang_pred`` and ``score``."""
     spark = df.sparkSession
+    df = df.drop("lang_pred", "score")
     kept = [f for f in df.schema.fields if f.name != text_col]
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in kept), "lang_pred string", "score double"])
     shared = spark.sparkContext.broadcast(filters)  # a few megabytes: 8 bytes x slots, bounded by 1 / least
@@ -139,7 +143,7 @@ def predict(df: DataFrame, filters: LanguageFilters | None, text_col: str = "tex
                 of = lambda by_word: np.diff(np.concatenate([[0], np.cumsum(by_word[used])])[np.concatenate([[0], ends])])
                 total, true = of(n), np.zeros((batch.num_rows, len(model.names)))
                 for i, p in enumerate(model.false_rate):
-                    hits = of(np.add.reduceat(((mask >> np.uint64(i)) & np.uint64(1)).astype(np.int64), head))
+                    hits = of(np.add.reduceat(has_bit(mask, i), head))
                     true[:, i] = np.maximum(0, (hits - total * p) / (1 - p))
                 best, whole = true.argmax(1), true.sum(1)
                 best[whole == 0] = model.prior

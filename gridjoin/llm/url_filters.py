@@ -5,7 +5,8 @@ with the rule's; the longest fitting rule wins (by its text; equal lengths by or
 are the labelled ones from which the trees learn; the trees judge all others.
 
 Features: lengths of URL, host and path, path depth, share of digits, entropy of the characters, number of parameters, and
-statistics of the host's suffix (last two labels): its number of labelled URLs and smoothed share of blocked ones.
+statistics of the host's suffix (last two labels): its number of labelled URLs and smoothed share of blocked ones. A labelled
+URL's own statistics come from the other folds (``FOLDS``, by hash of the URL), so its label never tells on itself.
 
 A null URL, or one without ``://``, has empty host and path and is judged by the trees on these. If the labelled URLs are
 of one kind (or none), that kind (or ``allow``) is everyone's verdict. Repeated rows are judged each; an empty table gives
@@ -26,6 +27,7 @@ from gridjoin.llm.storage import stored
 
 # The trees are fitted on a sample of about this many labelled URLs (chosen by hash of the URL).
 FIT_ROWS = 20_000
+FOLDS = 5
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 FEATURES = ("f_length", "f_host", "f_path", "f_depth", "f_digits", "f_entropy", "f_params", "f_suffix_n", "f_suffix_share")
 
@@ -80,6 +82,16 @@ def lexical_features(url: Column, host: Column, path: Column) -> dict[str, Colum
     }
 
 
+def suffix_counts(labelled: DataFrame) -> DataFrame:
+    """(suffix, s_n, s_block): labelled URLs, and blocked ones, of each fold and in all, as arrays."""
+    fold = F.pmod("h", F.lit(FOLDS))
+    blocked = F.col("by_rule") == "block"
+    count = lambda c: F.count(F.when(c, 1))
+    every = F.array(*(count(fold == k) for k in range(FOLDS)), F.count(F.lit(1)))
+    block = F.array(*(count(blocked & (fold == k)) for k in range(FOLDS)), count(blocked))
+    return labelled.groupBy("suffix").agg(every.alias("s_n"), block.alias("s_block"))
+
+
 def judge_urls(pages: DataFrame, rules: Sequence[tuple[str, str]], id_col: str = "page_id", url_col: str = "url", fit_rows: int = FIT_ROWS) -> DataFrame:
     """(id, host, path, rule, verdict, score): score is the trees' probability of ``block``, null where a rule decides."""
     base = pages.select(F.col(id_col).alias(id_col), F.col(url_col).cast("string").alias("url"))
@@ -90,8 +102,10 @@ def judge_urls(pages: DataFrame, rules: Sequence[tuple[str, str]], id_col: str =
     judged = judged.withColumn("suffix", F.substring_index("host", ".", -2))
     judged = stored(judged.withColumn("h", F.xxhash64("url")).drop("url"), "url-features")
     labelled = judged.where("rule is not null")
-    suffixes = labelled.groupBy("suffix").agg(F.count(F.lit(1)).alias("s_n"), F.count(F.when(F.col("by_rule") == "block", 1)).alias("s_block"))
-    featured = judged.join(suffixes, "suffix", "left").withColumns({"f_suffix_n": F.log1p(F.coalesce("s_n", F.lit(0))), "f_suffix_share": (F.coalesce("s_block", F.lit(0)) + 1) / (F.coalesce("s_n", F.lit(0)) + 2)})
+    featured = judged.join(suffix_counts(labelled), "suffix", "left")
+    own = F.col("rule").isNotNull()
+    less = lambda c: F.coalesce(F.element_at(c, FOLDS + 1) - F.when(own, F.element_at(c, F.pmod("h", F.lit(FOLDS)).cast("int") + 1)).otherwise(0), F.lit(0))
+    featured = featured.withColumns({"f_suffix_n": F.log1p(less("s_n")), "f_suffix_share": (less("s_block") + 1) / (less("s_n") + 2)})
     kinds = labelled.agg(F.count(F.lit(1)).alias("n"), F.count(F.when(F.col("by_rule") == "block", 1)).alias("b")).first()
     if kinds["b"] in (0, kinds["n"]):
         only = "block" if kinds["b"] else "allow"

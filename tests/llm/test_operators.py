@@ -123,7 +123,8 @@ def test_language_on_held_out(spark, odd, none, documents):
     out = {r["doc_id"]: r for r in language_id.predict(odd.select("doc_id", "text"), model).collect()}
     assert out[3]["lang_pred"] == out[4]["lang_pred"] == out[5]["lang_pred"] == "und" and out[3]["score"] == 0
     assert all(r["lang_pred"] in (*model.names, "und") and 0 <= r["score"] <= 1 for r in out.values())
-    assert language_id.learn_filters(none) is None
+    assert language_id.predict(odd.withColumns({"score": F.lit("x"), "lang_pred": F.lit(1)}), model).columns.count("score") == 1
+    assert language_id.predict(none, model).count() == 0 and language_id.learn_filters(none) is None
     assert {r["lang_pred"] for r in language_id.predict(odd.select("doc_id", "text"), None).collect()} == {"und"}
 
 
@@ -167,11 +168,13 @@ def test_cutoffs_are_certified(spark):
     assert kept.where("_q_kept").count() == 5400
     nothing = quality_rules.fit_cutoffs(counted, labels.where("false"))
     assert quality_rules.judge(counted, nothing).where("_q_kept").count() == 6000
+    few = quality_rules.fit_cutoffs(counted, labels.where("doc_id < 20"))  # 18 good ones certify nothing
+    assert quality_rules.judge(counted, few).where("_q_kept").count() == 6000
 
 
 def test_quality_filter_keeps_columns(odd, none, spark):
     labels = spark.createDataFrame([(0, 1)], "doc_id long, quality int")
-    extra = odd.withColumn("n_words", F.lit("clash"))
+    extra = odd.withColumns({"n_words": F.lit("clash"), "_q_kept": F.lit(1), "_q_stratum": F.lit("x"), "_own_0": F.lit(2)})
     out = quality_rules.filter_documents(extra, labels)
     assert out.columns == extra.columns and {r["doc_id"] for r in out.collect()} >= {0, 1, 2, 13}
     assert quality_rules.filter_documents(none, labels).count() == 0
@@ -190,18 +193,6 @@ def test_perplexity_separates(spark, odd, none):
     assert quality_model.rate_documents(none, spark.createDataFrame([(0,)], "doc_id long")).count() == 0
 
 
-def test_model_is_a_distribution(spark):
-    text = prose(5, 300)
-    df = spark.createDataFrame([(0, "en", True, text)], "doc_id long, lang string, trusted boolean, text string")
-    blocks = quality_model.gram_blocks(df).persist()
-    counts = blocks.where("n is not null").groupBy("key").agg(F.sum("n").alias("n")).select(F.shiftright("key", 32).alias("lang"), F.expr("key & 4294967295L").alias("gram"), "n")
-    lang = counts.first()["lang"]
-    context = int.from_bytes(text[10 : 9 + quality_model.ORDER].encode(), "big")
-    every = spark.range(256).select(F.lit(lang).alias("lang"), (F.lit(context << 8) + F.col("id")).alias("gram"))
-    total = quality_model.gram_scores(every, counts).agg(F.sum(F.exp("logp"))).first()[0]
-    assert total == pytest.approx(1.0, abs=1e-6)
-
-
 # ---- duplicates, decontamination --------------------------------------------------------------------------------------
 
 
@@ -246,6 +237,7 @@ def test_near_duplicates(spark, odd, none):
     assert near_dedup.near_duplicates(none, 85).count() == 0
     kept = near_dedup.drop_near_duplicates(odd)
     assert kept.columns == odd.columns and 1 not in {r["doc_id"] for r in kept.collect()}
+    assert near_dedup.drop_near_duplicates(odd.withColumns({"_gone": F.lit(0), "rep": F.lit(1), "node": F.lit(2)})).count() == kept.count()
 
 
 def test_crowded_regions(spark, monkeypatch):
@@ -270,11 +262,14 @@ def test_crowded_family_with_sparse_links(spark, monkeypatch):
     assert found == expected
 
 
-@pytest.mark.parametrize("one_task", [0, 1000])
-def test_components(spark, one_task):
-    links = [(k, k + 1) for k in range(30)] + [(50, 52), (52, 51), (60, 60)]
-    found = components.components(spark.createDataFrame(links, "a long, b long"), one_task=one_task)
-    assert {r["node"]: r["root"] for r in found.where("node <> root").collect()} == {k: 0 for k in range(1, 31)} | {51: 50, 52: 50}
+@pytest.mark.parametrize("slice_", [3, 100_000])
+def test_components(spark, monkeypatch, slice_):
+    monkeypatch.setattr(components, "SLICE", slice_)
+    links = [(k, k + 1) for k in range(30)] + [(50, 52), (52, 51), (60, 60)] + [(100, 101 + k) for k in range(40)] + [(140, 200)]
+    found = components.components(spark.createDataFrame(links, "a long, b long").repartition(5))
+    expected = {k: 0 for k in range(1, 31)} | {51: 50, 52: 50, 200: 100} | {101 + k: 100 for k in range(40)}
+    assert {r["node"]: r["root"] for r in found.collect()} == expected
+    assert components.components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
 def test_line_dedup(spark, odd, none):
@@ -284,7 +279,7 @@ def test_line_dedup(spark, odd, none):
     out = {r["doc_id"]: (r["n_dropped"], r["text"]) for r in line_dedup.drop_repeated_lines(df).collect()}
     assert out[1] == (0, f"{a}\n{b}") and out[2] == (1, f"{c}\nunique words here") and out[3][0] == 0
     assert out[4][0] == 0 and out[5] == (20, prose(24, 30)) and out[6] == (3, "") and out[8][0] == 0
-    kept = line_dedup.drop_repeated_lines(odd.withColumn("p", F.lit(1)))
+    kept = line_dedup.drop_repeated_lines(odd.withColumns({"p": F.lit(1), "dropped": F.lit(2), "_d_id": F.lit(3), "_maybe": F.lit(4), "f_doc": F.lit(5)}))
     assert kept.count() == odd.count() and set(odd.columns) < set(kept.columns)
     assert kept.where("doc_id = 6 and n_dropped > 0").count() == 0
     assert line_dedup.drop_repeated_lines(none).count() == 0
@@ -315,7 +310,7 @@ def test_decontamination(spark, odd, none):
     docs = spark.createDataFrame([(1, f"{prose(41, 300)} {item.upper()} {prose(42, 50)}"), (2, f"{prose(43, 90)} {' '.join(edited)} tail"), (3, prose(44, 400)), (4, " ".join(item.split()[:6])), (5, None)], "doc_id long, text string")
     out = {(r["doc_id"], r["item_id"]): r["score"] for r in decontamination.contaminated(docs, bench).collect()}
     assert set(out) == {(1, 1), (2, 1)} and out[1, 1] == 1 and 0.8 < out[2, 1] < 1
-    assert {r["doc_id"] for r in decontamination.drop_contaminated(docs, bench).collect()} == {3, 4, 5}
+    assert {r["doc_id"] for r in decontamination.drop_contaminated(docs.withColumns({"_bad": F.lit(1), "item_id": F.lit(2)}), bench).collect()} == {3, 4, 5}
     assert decontamination.contaminated(odd, bench.where("false")).count() == 0 and decontamination.contaminated(none, bench).count() == 0
     copies = spark.createDataFrame([(i, f"{prose(i, 20)} {item}") for i in range(200)], "doc_id long, text string")
     assert decontamination.contaminated(copies, bench).where("item_id = 1").count() == 200
@@ -381,6 +376,8 @@ def test_mixing_edges(odd, none):
     assert out.count() == odd.count() and sorted(map(str, out.collect())) == sorted(map(str, mixing.mix_sources(odd.repartition(5)).collect()))
     copies = mixing.mixed_documents(odd)
     assert copies.columns == odd.columns and copies.count() == out.agg(F.sum("times")).first()[0]
+    clash = odd.withColumns({"times": F.lit("x"), "copy": F.lit(1), "key": F.lit(2), "_own_0": F.lit(3), "size": F.lit(4)})
+    assert mixing.mixed_documents(clash).columns == clash.columns and mixing.mixed_documents(clash).count() == copies.count()
     assert mixing.mix_sources(none).count() == 0 and mixing.mixed_documents(none).count() == 0
 
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 import json
 import os
 import sys
+import tempfile
 import time
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
@@ -28,6 +29,7 @@ def session():
         .config("spark.ui.showConsoleProgress", "false")
         .config("spark.sql.session.timeZone", "UTC")
         .config("spark.driver.memory", os.environ.get("BENCH_MEMORY", "6g"))
+        .config("spark.checkpoint.dir", tempfile.mkdtemp(prefix="bench-"))
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("OFF")
@@ -54,8 +56,9 @@ def main() -> None:
         square = next(r["ilf"] for r in spectrum if r["n"] == r["m"])
         loads[key] = round(square / min(r["ilf"] for r in spectrum), 2)
     lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
+    measured = {key: round(took[f"grid_adaptive_{key}"] / took[f"grid_optimal_{key}"], 2) for key in ("w1", "w3", "w5")}
     skew = {r["z"]: round(r["hash_max"] / max(r["grid_max"], 1), 2) for r in catalogue.QUERIES["skew_loads_z"](spark, sf_dir).collect()}
-    measures = {"square_by_best_load_64": loads, "max_ratio_w5_k4": ratio, "hash_by_grid_load_16": skew, "lines_per_sec_grid_optimal_w5": round(lines / took["grid_optimal_w5"])}
+    measures = {"square_by_best_load_64": loads, "max_ratio_w5_k4": ratio, "hash_by_grid_load_16": skew, "adaptive_by_optimal_time": measured, "lines_per_sec_grid_optimal_w5": round(lines / took["grid_optimal_w5"])}
     print(json.dumps({"metric": "headline queries, total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf_dir).removeprefix("sf"), "measures": measures}))
     spark.stop()
 

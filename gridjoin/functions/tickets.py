@@ -41,9 +41,18 @@ def ticket_range(ticket: Column | str, begin: float, end: float) -> Column:
     return (column >= int(begin * (1 << BITS))) & (column < int(end * (1 << BITS)))
 
 
-def row_bytes(df: DataFrame) -> Column:
-    """Approximate size of a row in bytes: its JSON text."""
-    return F.length(F.to_json(F.struct("*"))) if df.columns else F.lit(0)
+# Bytes of the types of fixed size.
+WIDTHS = {"boolean": 1, "tinyint": 1, "smallint": 2, "int": 4, "float": 4, "date": 4, "bigint": 8, "double": 8, "timestamp": 8, "timestamp_ntz": 8}
+
+
+def row_bytes(df: DataFrame, without: Sequence[str] = ("ticket", "seq", "cell")) -> Column:
+    """Size of a row in bytes: fixed widths, and the bytes of strings."""
+    out = F.lit(0).cast("bigint")
+    for f in df.schema.fields:
+        if f.name not in without:
+            kind = f.dataType.simpleString()
+            out = out + (F.lit(WIDTHS[kind]) if kind in WIDTHS else F.coalesce(F.octet_length(F.col(f.name).cast("string")), F.lit(0)))
+    return out
 
 
 def assign_sequence(df: DataFrame, order: Sequence[str], name: str = "seq") -> DataFrame:

@@ -8,9 +8,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.functions.mapping import GridMapping, migration_path
-from gridjoin.operators.grid_join import join_cells, route
-from gridjoin.operators.migration import apply_migration, own_place
+from gridjoin.operators.migration import apply_migration, new_cell, own_place
 from gridjoin.operators.predicates import Predicate
+from gridjoin.operators.routing import join_cells, route
 
 
 def router_of(routers: int, seq: str = "seq") -> Column:
@@ -33,6 +33,13 @@ def tag_epoch(rows: DataFrame, switches: Sequence[int], lags: Sequence[int] = (0
     return rows.withColumn("epoch", epoch)
 
 
+def second_phase(rows: DataFrame, switch: int, lags: Sequence[int], seq: str = "seq") -> DataFrame:
+    """(role, rows) of what comes when every router has told of the decision: fresh rows only, so a joiner needs but two of the seven
+    joins then (M32). A late row here would mean that a router's order is broken."""
+    after = classify_roles(rows, switch, lags, seq).where(F.col(seq) >= switch + max(int(x) for x in lags))
+    return after.groupBy("role").agg(F.count(F.lit(1)).alias("rows"))
+
+
 def _moved_state(old_state: DataFrame, side: str, old: GridMapping, new: GridMapping, ticket: str) -> tuple[DataFrame, DataFrame]:
     """What stays (with the joiner's new cell) and what arrives by migration, of rows tagged with the old epoch.
 
@@ -40,7 +47,6 @@ def _moved_state(old_state: DataFrame, side: str, old: GridMapping, new: GridMap
     """
     all_new = apply_migration(old_state, side, old, new, ticket)
     here, label = old, F.col("cell")
-    from gridjoin.operators.migration import new_cell
 
     for step in migration_path(old, new):
         label, here = new_cell(label, here, step), step
@@ -56,7 +62,7 @@ def seven_part_join(left: DataFrame, right: DataFrame, predicate: Predicate, old
 
     Both sides carry ``seq`` (one order over both) and ``ticket``. The left's are renamed ``_l...``, the right's ``_r...``.
     """
-    a = classify_roles(left, switch, lags).withColumnsRenamed({})
+    a = classify_roles(left, switch, lags)
     b = classify_roles(right, switch, lags)
     rename = lambda df, p: df.withColumnsRenamed({"seq": f"_{p}seq", "ticket": f"_{p}ticket", "role": f"_{p}role"})
 

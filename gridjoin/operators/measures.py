@@ -51,9 +51,28 @@ def selectivity(output_rows: int, left_rows: int, right_rows: int) -> float:
 
 
 def latency(pairs: DataFrame) -> DataFrame:
-    """(avg, p50, p99) of emission less the arrival of the later row, from (emit_at, l_at, r_at) in seconds."""
-    wait = F.col("emit_at") - F.greatest("l_at", "r_at")
-    return pairs.agg(F.avg(wait).alias("avg"), F.percentile_approx(wait, 0.5).alias("p50"), F.percentile_approx(wait, 0.99).alias("p99"))
+    """(pairs, avg, p50, p99, longest) of emission less the arrival of the later row, from the stamps of a replay."""
+    wait = F.col("emitted_at") - F.col("arrived_at")
+    return pairs.agg(F.count(F.lit(1)).alias("pairs"), F.avg(wait).alias("avg"), F.percentile_approx(wait, 0.5).alias("p50"), F.percentile_approx(wait, 0.99).alias("p99"), F.max(wait).alias("longest"))
+
+
+def latency_delta(run: DataFrame, base: DataFrame) -> DataFrame:
+    """(avg_more, p99_more, longest_more) of one run's latency over another's (C17)."""
+    a, b = (latency(x).select(F.struct("avg", "p99", "longest").alias(n)) for x, n in ((run, "a"), (base, "b")))  # one row each
+    return a.crossJoin(b).select(*((F.col(f"a.{c}") - F.col(f"b.{c}")).alias(f"{c}_more") for c in ("avg", "p99", "longest")))
+
+
+def progress_curve(pairs: DataFrame, total: int, points: int = 100) -> DataFrame:
+    """(pct, pairs, done_at): output and time by the part of the input."""
+    pct = F.least(F.floor(F.col("arrived_at") * points / total).cast("int") + 1, F.lit(points))
+    per = pairs.groupBy(pct.alias("pct")).agg(F.count(F.lit(1)).alias("n"), F.max("emitted_at").alias("last"))
+    upto = Window.orderBy("pct").rowsBetween(Window.unboundedPreceding, 0)  # as many rows as points
+    return per.select("pct", F.sum("n").over(upto).alias("pairs"), F.max("last").over(upto).alias("done_at"))
+
+
+def total_storage(routed: DataFrame) -> DataFrame:
+    """(joiners, rows, bytes) of all copies; ``routed`` has (cell, bytes) (C4)."""
+    return routed.agg(F.countDistinct("cell").alias("joiners"), F.count(F.lit(1)).alias("rows"), F.sum("bytes").alias("bytes"))
 
 
 def compare_to_exact(found: DataFrame, exact: DataFrame) -> DataFrame:

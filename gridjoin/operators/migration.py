@@ -71,10 +71,31 @@ def apply_step(state: DataFrame, side: str, old: GridMapping, new: GridMapping,
     return relabelled.where(own_place(side, F.col(ticket), F.col("cell"), new))
 
 
+def cells_after_step(cells: Column, side: str, old: GridMapping, new: GridMapping, ticket: Column) -> Column:
+    """The same on an array of the cells that hold a row: one expression, for state that is still part of a plan."""
+    if side == ("left" if _one_step(old, new) else "right"):
+        return F.flatten(F.transform(cells, lambda c: F.array(new_cell(c, old, new), new_cell(partner_cell(c, old, new), old, new))))
+    return F.filter(F.transform(cells, lambda c: new_cell(c, old, new)), lambda c: own_place(side, ticket, c, new))
+
+
+def cells_after_expansion(cells: Column, side: str, mapping: GridMapping, ticket: Column) -> Column:
+    """``apply_expansion`` on an array of cells."""
+
+    def four(c: Column) -> Column:
+        i, j = F.floor(c / mapping.m), F.pmod(c, F.lit(mapping.m))
+        if side == "left":
+            first = partition_of(ticket, 2 * mapping.n) * (2 * mapping.m) + 2 * j
+            return F.array(first, first + 1).cast("array<int>")
+        first = (2 * i) * (2 * mapping.m) + partition_of(ticket, 2 * mapping.m)
+        return F.array(first, first + 2 * mapping.m).cast("array<int>")
+
+    return F.flatten(F.transform(cells, four))
+
+
 def apply_migration(state: DataFrame, side: str, old: GridMapping, new: GridMapping, ticket: str = "ticket", relocation: str = "local") -> DataFrame:
     """State after a migration of any length (M21). ``reshuffle`` deals everything out anew instead."""
     if relocation == "reshuffle":
-        from gridjoin.operators.grid_join import route
+        from gridjoin.operators.routing import route
 
         home = state.where(_first_copy(side, old)).drop("cell")
         return route(home, side, new, ticket)
@@ -120,6 +141,11 @@ def apply_expansion(state: DataFrame, side: str, mapping: GridMapping, ticket: s
     return state.withColumn("cell", F.explode(cells.cast("array<int>")))
 
 
+def migration_slices(state: DataFrame, rounds: int, ticket: str = "ticket") -> DataFrame:
+    """``state`` with ``round``: what is moved is cut into ranges of tickets, one for each round, without a sort."""
+    return state.withColumn("round", F.shiftright(F.col(ticket) * rounds, 32).cast("int"))
+
+
 def migration_budget(new_rows: int, rate: float = 2.0) -> int:
     """Moved rows that may be worked on beside so many new ones."""
     return int(rate * new_rows)

@@ -1,120 +1,215 @@
-"""Bounded replay of the online operator on an arrival order (M15-M36): its output, its decisions and its loads."""
+"""Bounded replay of the online operator on an arrival order (M15-M36): its output, its decisions, its loads and its clock."""
 
 from __future__ import annotations
 
 import math
 from dataclasses import dataclass, replace
+from typing import Protocol
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridjoin.functions.mapping import GridMapping, square_mapping
-from gridjoin.operators.controller import Epoch, decision_timeline, expanded, must_expand, segments
+from gridjoin.functions.mapping import GridMapping, migration_cost, migration_path, square_mapping
+from gridjoin.operators.config import JoinConfig
+from gridjoin.operators.controller import Epoch, decision_timeline, expanded, must_expand, sampled
 from gridjoin.operators.epochs import seven_part_join
-from gridjoin.operators.grid_join import JoinConfig, join_cells, route
-from gridjoin.operators.migration import apply_expansion, apply_migration
+from gridjoin.operators.migration import cells_after_expansion, cells_after_step
 from gridjoin.operators.predicates import Predicate
+from gridjoin.operators.routing import cells_of, join_cells, route
+from gridjoin.sources.materialise import materialise
+
+
+class Order(Protocol):
+    """Lookups on an arrival order; ``Schedule`` has them in closed form, ``DataOrder`` counts."""
+
+    total: int
+
+    def seq_of(self, side: str, k: int) -> int | None: ...
+
+    def counts_at(self, seq: int) -> tuple[int, int]: ...
+
+
+class DataOrder:
+    """Lookups by counting: the order is cut into ``ways`` spans, and the one that a lookup falls in is cut again, until a span is
+    one arrival. A lookup costs a few aggregations of ``ways`` rows; no row comes to the driver."""
+
+    def __init__(self, left: DataFrame, right: DataFrame, ways: int = 1024):
+        self.rows = left.select("seq", F.lit("R").alias("side")).unionByName(right.select("seq", F.lit("S").alias("side")))
+        self.total = self.rows.count()
+        self.ways, self.known = ways, {}
+
+    def _spans(self, begin: int, width: int) -> tuple[int, list[list[int]]]:
+        """Width of the sub-spans of [begin, begin + width), and their counts of either side."""
+        if (begin, width) not in self.known:
+            fine = max(1, -(-width // self.ways))
+            inside = self.rows.where((F.col("seq") >= begin) & (F.col("seq") < begin + width))
+            counts = [[0, 0] for _ in range(-(-width // fine))]
+            for r in inside.groupBy(F.floor((F.col("seq") - begin) / fine).alias("b"), "side").agg(F.count(F.lit(1)).alias("n")).collect():
+                counts[r["b"]]["RS".index(r["side"])] = r["n"]
+            self.known[begin, width] = fine, counts
+        return self.known[begin, width]
+
+    def seq_of(self, side: str, k: int) -> int | None:
+        begin, width, which = 0, self.total, "RS".index(side)
+        while True:
+            fine, counts = self._spans(begin, width)
+            for b, n in enumerate(counts):
+                if k <= n[which]:
+                    break
+                k -= n[which]
+            else:
+                return None
+            if fine == 1:
+                return begin + b
+            begin, width = begin + b * fine, fine
+
+    def counts_at(self, seq: int) -> tuple[int, int]:
+        begin, width, out = 0, self.total, [0, 0]
+        while True:
+            fine, counts = self._spans(begin, width)
+            b = min((seq - begin) // fine, len(counts) - 1)
+            for n in counts[:b]:
+                out = [out[0] + n[0], out[1] + n[1]]
+            if fine == 1:
+                return out[0] + counts[b][0], out[1] + counts[b][1]
+            begin, width = begin + b * fine, fine
+
+
+@dataclass(frozen=True)
+class Span:
+    """Arrivals ``begin`` .. ``end`` - 1 are routed under ``mapping``; ``moves`` bring the state there from the span before."""
+
+    begin: int
+    end: int
+    mapping: GridMapping
+    moves: tuple[tuple[str, GridMapping, GridMapping], ...] = ()
 
 
 @dataclass
 class ReplayResult:
     output: DataFrame
     timeline: list[Epoch]
-    segments: list[tuple[int, int, GridMapping]]
+    spans: list[Span]
     total: int
     expansions: int = 0
 
+    @property
+    def segments(self) -> list[tuple[int, int, GridMapping]]:
+        return [(s.begin, s.end, s.mapping) for s in self.spans]
 
-def _order_lookups(left: DataFrame, right: DataFrame, size: int = 256):
-    """(seq_of, counts_at, total) on the order of both sides.
 
-    The order is cut into blocks of ``seq``, whose counts (at most ``size`` rows) come to the driver once; a lookup then reads only
-    the block that it falls in.
-    """
-    both = left.select("seq", F.lit("R").alias("side")).unionByName(right.select("seq", F.lit("S").alias("side"))).persist()
-    total = both.count()
-    span = max(1, math.ceil(total / size))
-    rows = both.groupBy(F.floor(F.col("seq") / span).alias("b"), "side").agg(F.count(F.lit(1)).alias("n")).collect()
-    sums = {"R": [0] * (size + 1), "S": [0] * (size + 1)}
-    for x in rows:
-        sums[x["side"]][int(x["b"])] = x["n"]
-    loaded: dict[int, list] = {}
-
-    def block(k: int) -> list:
-        if k not in loaded:
-            loaded[k] = sorted((x["seq"], x["side"]) for x in both.where((F.col("seq") >= k * span) & (F.col("seq") < (k + 1) * span)).collect())
-        return loaded[k]
-
-    def seq_of(side: str, k: int) -> int | None:
-        done = 0
-        for b, n in enumerate(sums[side]):
-            if done + n >= k:
-                return [s for s, x in block(b) if x == side][k - done - 1]
-            done += n
-        return None
-
-    def counts_at(seq: int) -> tuple[int, int]:
-        b = min(seq // span, size)
-        out = [sum(sums[x][:b]) for x in "RS"]
-        for s, x in block(b):
-            if s <= seq:
-                out["RS".index(x)] += 1
-        return out[0], out[1]
-
-    return seq_of, counts_at, total
-
-
-def timeline_of(left: DataFrame, right: DataFrame, config: JoinConfig) -> tuple[list[Epoch], int]:
+def timeline_of(left: DataFrame, right: DataFrame, config: JoinConfig, order: Order | None = None) -> tuple[list[Epoch], int]:
     """Decisions over the arrival order of the sides (each with ``seq``, together 0 .. T-1)."""
-    seq_of, counts_at, total = _order_lookups(left, right)
+    order = order or DataOrder(left, right)
+    total = order.total
+    if config.stats == "sampled":
+        order = sampled(left, right, order, config)
     initial = config.initial if isinstance(config.initial, GridMapping) else square_mapping(config.joiners)
-    warmup = int(config.warmup * total) if config.warmup < 1 else int(config.warmup)
-    search = config.search
-    if config.policy == "never":
-        return [Epoch(0, 0, initial, 0, 0, False)], total
-    return decision_timeline(seq_of, counts_at, total, config.joiners, config.eps, warmup, initial, search, config.pad != "off"), total
-
-
-def adaptive_replay(left: DataFrame, right: DataFrame, predicate: Predicate, config: JoinConfig = JoinConfig()) -> ReplayResult:
+    return decision_timeline(order.seq_of, order.counts_at, total, config.joiners, config.eps, config.warmup_rows(total), initial, config.search, config.pad != "off", config.left_size, config.right_size, config.policy, config.every), total
+
+
+def spans_of(timeline: list[Epoch], total: int, config: JoinConfig) -> tuple[list[Span], int]:
+    """The mappings that hold one after the other, with the steps between them; and the number of expansions."""
+    out, grown, factor = [], 0, 1
+    for k, known in enumerate(timeline):
+        end = timeline[k + 1].seq if k + 1 < len(timeline) else total
+        target = GridMapping(known.mapping.n * factor, known.mapping.m * factor)
+        moves = []
+        if out:
+            here = out[-1].mapping
+            for step in migration_path(here, target):
+                moves.append(("step", here, step))
+                here = step
+        while config.capacity and must_expand(known.left, known.right, target, config.capacity):
+            moves.append(("expand", target, expanded(target)))
+            target, grown, factor = expanded(target), grown + 1, factor * 2
+        if out and not moves:
+            out[-1] = replace(out[-1], end=end)
+        elif end > known.seq or not out:
+            out.append(Span(known.seq, end, target, tuple(moves)))
+    return out, grown
+
+
+def copies_by_epoch(rows: DataFrame, side: str, spans: list[Span], relocation: str = "local") -> DataFrame:
+    """Every copy of every row with (epoch, cell, fresh): in the span of its arrival under the mapping that holds (fresh), and in
+    all later ones as state, where the migrations have brought it. The steps are array expressions, so nothing is shipped but
+    the copies themselves, all spans at once."""
+    seq, ticket = F.col("seq"), F.col("ticket")
+    for e, span in enumerate(spans):
+        routed = cells_of(side, ticket, span.mapping)
+        if e:
+            state = F.col(f"_c{e - 1}")
+            for kind, old, new in span.moves if relocation == "local" else ():
+                state = cells_after_step(state, side, old, new, ticket) if kind == "step" else cells_after_expansion(state, side, old, ticket)
+            routed = F.when(seq >= span.begin, routed).otherwise(state if relocation == "local" else routed)
+        rows = rows.withColumn(f"_c{e}", routed)
+    place = lambda e, s: F.transform(F.col(f"_c{e}"), lambda c: F.struct(F.lit(e).alias("epoch"), c.alias("cell"), (seq >= s.begin).alias("fresh")))
+    nowhere = F.array().cast("array<struct<epoch:int,cell:int,fresh:boolean>>")
+    every = F.concat(*(F.when(seq < s.end, place(e, s)).otherwise(nowhere) for e, s in enumerate(spans)))
+    own = [c for c in rows.columns if not (c.startswith("_c") and c[2:].isdigit())]
+    return rows.select(*own, F.explode(every).alias("_to")).select(*own, "_to.*")
+
+
+def adaptive_replay(left: DataFrame, right: DataFrame, predicate: Predicate, config: JoinConfig = JoinConfig(), order: Order | None = None, stamps: bool = False) -> ReplayResult:
     """Run the online operator over the arrivals (columns ``seq`` and ``ticket`` on both sides).
 
-    Between two decisions new rows are routed under the mapping that holds and joined with the state and with each other; at a
-    decision the state migrates. ``protocol='nonblocking'`` joins what arrives around a decision by roles, with each router
-    hearing of it ``signal_lag`` arrivals later; ``blocking`` waits. ``capacity`` lets the grid grow to four times the joiners.
+    In each span between two migrations new rows are routed under the mapping that holds and join the state and each other; the
+    state gets there by migrations. All spans are one plan with one join on (epoch, cell) and the predicate's keys: a pair
+    is told in the span of its later row. ``order`` has the lookups (else they are counted); ``stamps`` adds
+    ``arrived_at`` and ``emitted_at`` to the output (see ``Clock``). With ``signal_lag`` each router hears of a decision so many
+    arrivals late, and the rows around it are joined by roles. ``capacity`` lets the grid grow to four times the joiners.
     """
-    timeline, total = timeline_of(left, right, config)
-    parts = segments(timeline, total)
-    if config.protocol == "nonblocking" and any(config.signal_lag):
-        return ReplayResult(_lagged_output(left, right, predicate, parts, config), timeline, parts, total)
-    state_l = state_r = None
-    outputs, grown, mapping, factor = [], 0, None, 1
-    names = {"seq": "_lseq", "ticket": "_lticket"}, {"seq": "_rseq", "ticket": "_rticket"}
-
-    def joined(x: DataFrame, y: DataFrame) -> DataFrame:
-        return join_cells(x.withColumnsRenamed(names[0]), y.withColumnsRenamed(names[1]), predicate, local=config.local).drop("cell", "_lseq", "_rseq", "_lticket", "_rticket")
-
-    for begin, end, chosen in parts:
-        target = replace(chosen, n=chosen.n * factor, m=chosen.m * factor)
-        if state_l is not None and target != mapping:
-            state_l = apply_migration(state_l, "left", mapping, target, relocation=config.relocation)
-            state_r = apply_migration(state_r, "right", mapping, target, relocation=config.relocation)
-        mapping = target
-        if config.capacity and state_l is not None:
-            known = next(e for e in reversed(timeline) if e.seq <= begin)
-            while must_expand(known.left, known.right, mapping, config.capacity):
-                state_l, state_r = apply_expansion(state_l, "left", mapping), apply_expansion(state_r, "right", mapping)
-                mapping, grown, factor = expanded(mapping), grown + 1, factor * 2
-        inside = F.col("seq").between(begin, end - 1)
-        new_l, new_r = route(left.where(inside), "left", mapping), route(right.where(inside), "right", mapping)
-        outputs.append(joined(new_l, new_r))
-        if state_l is not None:
-            outputs += [joined(new_l, state_r), joined(state_l, new_r)]
-            new_l, new_r = state_l.unionByName(new_l), state_r.unionByName(new_r)
-        state_l, state_r = new_l, new_r
-    out = outputs[0]
-    for more in outputs[1:]:
-        out = out.unionByName(more)
-    return ReplayResult(out, timeline, parts, total, grown)
+    timeline, total = timeline_of(left, right, config, order)
+    spans, grown = spans_of(timeline, total, config)
+    if config.protocol == "nonblocking" and any(config.signal_lag) and len(spans) > 1:
+        left, right = materialise(left, "arrived-left"), materialise(right, "arrived-right")
+        return ReplayResult(_lagged_output(left, right, predicate, [(s.begin, s.end, s.mapping) for s in spans], config), timeline, spans, total)
+    a = copies_by_epoch(left, "left", spans, config.relocation).withColumnsRenamed({"seq": "_lseq", "ticket": "_lticket", "fresh": "_lfresh"})
+    b = copies_by_epoch(right, "right", spans, config.relocation).withColumnsRenamed({"seq": "_rseq", "ticket": "_rticket", "fresh": "_rfresh"})
+    pairs = join_cells(a, b, predicate, on=("epoch", "cell"), local=config.local).where("_lfresh or _rfresh")
+    if stamps:
+        later = F.greatest("_lseq", "_rseq")
+        pairs = pairs.withColumns({"arrived_at": later.cast("double"), "emitted_at": Clock(timeline, spans, config).emitted(later)})
+    return ReplayResult(pairs.drop("epoch", "cell", "_lseq", "_rseq", "_lticket", "_rticket", "_lfresh", "_rfresh"), timeline, spans, total, grown)
+
+
+class Clock:
+    """When the operator is done with an arrival, in units of the time between two arrivals.
+
+    A joiner takes ``service`` units for a new row or a migrated one. ``blocking`` (M29, B5): at a decision the input stalls; the rows on
+    the way are worked off, the state is relocated, and the rows that came meanwhile wait in a buffer, which is emptied as fast as
+    service goes. ``nonblocking`` (M36): for each new row ``move_rate`` migrated rows are worked on beside it, and one more hop is made,
+    until all have moved.
+    """
+
+    def __init__(self, timeline: list[Epoch], spans: list[Span], config: JoinConfig):
+        self.config, self.stalls = config, []
+        for before, span in zip(spans, spans[1:], strict=False):
+            known = next(e for e in reversed(timeline) if e.seq <= span.begin)
+            work = migration_cost(known.left, known.right, before.mapping, span.mapping) if span.mapping.joiners == before.mapping.joiners else 2 * (known.left / before.mapping.n + known.right / before.mapping.m)
+            begin = span.begin
+            if config.protocol == "blocking":
+                drained = max([float(begin), *(end + (begin - at) * config.service for at, end, _ in self.stalls)])
+                self.stalls.append((begin, drained + work * config.service, work))
+            else:
+                self.stalls.append((begin, begin + math.ceil(work / 2 / config.move_rate), work))
+
+    def emitted(self, seq: Column) -> Column:
+        at, service = seq.cast("double"), float(self.config.service)
+        if self.config.protocol == "blocking":
+            return F.greatest(at + service, F.lit(0.0), *(F.when(seq >= begin, F.lit(float(end)) + (at - begin + 1) * service).otherwise(0.0) for begin, end, _ in self.stalls))
+        busy = F.lit(False)
+        for begin, end, _ in self.stalls:
+            busy = busy | ((seq >= begin) & (seq < end))
+        return at + F.when(busy, service * (2 + float(self.config.move_rate))).otherwise(service)
+
+    def waiting(self, total: int) -> list[tuple[int, int, float, int]]:
+        """(migration, begins at, length, rows buffered) of each stall; a nonblocking migration buffers none."""
+        out = []
+        for k, (begin, end, _) in enumerate(self.stalls, 1):
+            held = min(total - begin, math.ceil(end - begin)) if self.config.protocol == "blocking" else 0
+            out.append((k, begin, float(end - begin), int(held)))
+        return out
 
 
 def _lagged_output(left: DataFrame, right: DataFrame, predicate: Predicate, parts: list, config: JoinConfig) -> DataFrame:
@@ -122,9 +217,6 @@ def _lagged_output(left: DataFrame, right: DataFrame, predicate: Predicate, part
 
     Pairs of rows that both belong to an earlier migration's span were told then; base x base is told by the first only.
     """
-    if len(parts) == 1:
-        a, b = route(left, "left", parts[0][2]), route(right, "right", parts[0][2])
-        return join_cells(a.withColumnsRenamed({"seq": "_lseq", "ticket": "_lticket"}), b.withColumnsRenamed({"seq": "_rseq", "ticket": "_rticket"}), predicate).drop("cell", "_lseq", "_rseq", "_lticket", "_rticket")
     out = None
     for k in range(1, len(parts)):
         begin, end, new = parts[k]

@@ -11,14 +11,15 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType
 
 from gridjoin.functions.mapping import GridMapping, best_mapping, best_mapping_df, decompose_joiners, input_load, load_spectrum, replicated_volume, square_mapping
-from gridjoin.functions.tickets import assign_sequence, ticket_of, ticket_range, with_ticket
+from gridjoin.functions.tickets import assign_sequence, row_bytes, ticket_of, ticket_range, with_ticket
 from gridjoin.operators import controller, measures, migration
-from gridjoin.operators.epochs import seven_part_join
-from gridjoin.operators.grid_join import JoinConfig, explain_cost, forwarding_blocks, grid_join, group_bounds, group_grid_join, key_hash_join, outer_grid_join, route, side_sizes, static_grid_join
+from gridjoin.operators.epochs import second_phase, seven_part_join
+from gridjoin.operators.grid_join import JoinConfig, explain_cost, forwarding_blocks, grid_join, group_bounds, group_grid_join, join, key_hash_join, outer_grid_join, route, side_sizes, static_grid_join
 from gridjoin.operators.predicates import Compare, Custom
-from gridjoin.operators.replay import ReplayResult, adaptive_replay, counts_at_points, timeline_of
-from gridjoin.sources.arrivals import fluctuating_arrivals, random_arrivals
-from gridjoin.sources.skew import EXPONENTS, with_zipf_key
+from gridjoin.operators.replay import Clock, ReplayResult, adaptive_replay, counts_at_points, spans_of, timeline_of
+from gridjoin.sources.arrivals import Arrivals, Schedule, fluctuating_schedule, random_schedule, scheduled
+from gridjoin.sources.materialise import materialise
+from gridjoin.sources.skew import EXPONENTS, with_zipf_keys
 from gridjoin.sources.tables import table
 from gridjoin.sources.workloads import LINE_ID, WORKLOADS, Workload, band_date, digest, digest_sql
 
@@ -47,21 +48,17 @@ def with_identity(w: Workload, spark: SparkSession, sf_dir: str) -> tuple[DataFr
     return name(left, "lid"), name(right, "rid")
 
 
-def arrivals_of(w: Workload, spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """Sides in a random common order; W5 arrives by turns (k = 4)."""
+def arrivals_of(w: Workload, spark: SparkSession, sf_dir: str, k: int = 4) -> Arrivals:
+    """Sides in a random common order; W5 arrives by turns."""
     left, right = with_identity(w, spark, sf_dir)
-    if w.name == "w5":
-        total = left.count() + right.count()
-        left, right = fluctuating_arrivals(left, right, ("lid", "rid"), 4, total // 100)
-    else:
-        left, right = random_arrivals(left, right, ("lid", "rid"))
-    # Every later plan reads the order several times.
-    return left.persist(), right.persist()
+    r, s = (x.count() for x in w.sides(spark, sf_dir))
+    schedule = fluctuating_schedule(r, s, k, (r + s) // 100) if w.name == "w5" else random_schedule(r, s)
+    return scheduled(left, right, ("lid", "rid"), schedule)
 
 
-def replayed(w: Workload, spark: SparkSession, sf_dir: str, **options) -> ReplayResult:
-    left, right = arrivals_of(w, spark, sf_dir)
-    return adaptive_replay(left, right, w.predicate, JoinConfig(**({"joiners": J} | options)))
+def replayed(w: Workload, spark: SparkSession, sf_dir: str, stamps: bool = False, **options) -> ReplayResult:
+    run = arrivals_of(w, spark, sf_dir)
+    return adaptive_replay(run.left, run.right, w.predicate, JoinConfig(**({"joiners": J} | options)), run.schedule, stamps)
 
 
 def _square(w: Workload):
@@ -88,6 +85,29 @@ register("grid_blocking_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w
 register("grid_reshuffle_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], relocation="reshuffle"))
 register("grid_eps_quarter_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], eps=0.25))
 register("grid_never_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], policy="never"))
+register("grid_eager_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], policy="eager"))
+register("grid_oracle_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], policy="oracle"))
+register("grid_sampled_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], stats="sampled", controller_shard=3))
+register("grid_sized_w5", digest_sql(WORKLOADS["w5"]))(_adaptive(WORKLOADS["w5"], left_size=4.0, right_size=1.0))
+
+
+def _entry(key: str, how: str = "inner", **options):
+    """Through the common entry."""
+
+    def run(spark, sf_dir):
+        w = WORKLOADS[key]
+        return digest(join(*with_identity(w, spark, sf_dir), w.predicate, JoinConfig(**options), how, ("lid", "rid")), w)
+
+    return run
+
+
+register("grid_largest_w3", digest_sql(WORKLOADS["w3"]))(_entry("w3", joiners=20, groups="largest", mapping="optimal"))
+register("grid_binary_w3", digest_sql(WORKLOADS["w3"]))(_entry("w3", joiners=20, groups="binary"))
+register("grid_padded_stored_w3", digest_sql(WORKLOADS["w3"]))(_entry("w3", joiners=4, pad="stored", mapping="optimal"))
+register("grid_entry_adaptive_w3", digest_sql(WORKLOADS["w3"]))(_entry("w3", joiners=J))
+register("grid_out_of_core_w1", digest_sql(WORKLOADS["w1"]))(_entry("w1", joiners=J, mapping="optimal", memory_budget=100))
+for alias, key in (("join_band_key", "w3"), ("join_band_date", "w4"), ("join_self_disjoint", "w3")):
+    register(alias, digest_sql(WORKLOADS[key]))(_entry(key, joiners=J, mapping="optimal"))
 
 
 @register("grid_padded_w3", digest_sql(WORKLOADS["w3"]))
@@ -100,18 +120,17 @@ def grid_padded_w3(spark, sf_dir):
 def grid_elastic_w1(spark, sf_dir):
     """Starts with four joiners; a capacity below half the input makes the grid grow."""
     w = WORKLOADS["w1"]
-    left, right = arrivals_of(w, spark, sf_dir)
-    total = left.count() + right.count()
-    return digest(adaptive_replay(left, right, w.predicate, JoinConfig(joiners=4, capacity=total / 8)).output, w)
+    run = arrivals_of(w, spark, sf_dir)
+    return digest(adaptive_replay(run.left, run.right, w.predicate, JoinConfig(joiners=4, capacity=run.schedule.total / 8), run.schedule).output, w)
 
 
 @register("grid_groups_w3", digest_sql(WORKLOADS["w3"]))
 def grid_groups_w3(spark, sf_dir):
     """Twenty joiners: groups of sixteen and four."""
     w = WORKLOADS["w3"]
-    left, right = arrivals_of(w, spark, sf_dir)
+    run = arrivals_of(w, spark, sf_dir)
     second = lambda df, c: df.withColumn("group_ticket", ticket_of([c], 99)).drop(c)
-    return digest(group_grid_join(second(left, "lid"), second(right, "rid"), w.predicate, 20), w)
+    return digest(group_grid_join(second(run.left, "lid"), second(run.right, "rid"), w.predicate, 20), w)
 
 
 for key in ("w1", "w2", "w5"):
@@ -248,30 +267,71 @@ def migration_rows_w5(spark, sf_dir):
     return migration.migration_rows(route(left, "left", old), "left", old, new).unionByName(migration.migration_rows(route(right, "right", old), "right", old, new))
 
 
-def _timeline(k: int, spark, sf_dir, joiners: int = 64, eps: float = 1.0):
+def _w5_schedule(k: int, spark, sf_dir) -> Schedule:
+    r, s = (x.count() for x in WORKLOADS["w5"].sides(spark, sf_dir))
+    return fluctuating_schedule(r, s, k, (r + s) // 100)
+
+
+def _timeline(k: int, spark, sf_dir, **options):
+    """The arrivals of W5 (written once, as several plans read them) and the decisions, which count them."""
     left, right = with_identity(WORKLOADS["w5"], spark, sf_dir)
-    total = left.count() + right.count()
-    a, b = fluctuating_arrivals(left.select("lid"), right.select("rid"), ("lid", "rid"), k, total // 100)
-    a, b = a.persist(), b.persist()
-    timeline, total = timeline_of(a, b, JoinConfig(joiners=joiners, eps=eps))
+    run = scheduled(left.select("lid"), right.select("rid"), ("lid", "rid"), _w5_schedule(k, spark, sf_dir))
+    a, b = materialise(run.left, "arrived-left"), materialise(run.right, "arrived-right")
+    timeline, total = timeline_of(a, b, JoinConfig(**({"joiners": 64} | options)))
     return a, b, timeline, total
 
 
+# The turns in SQL: part 0 mixes w rows of each side, part t has one side only, up to k^t w rows.
+PARTS_SQL = """
+c as (select (select count(*) from orders) nr, (select count(*) from lineitem) ns),
+v as (select nr, ns, nr + ns t, greatest(1, (nr + ns) // 100 // 2) w, greatest(0, (nr + ns) // 100 - 1) warm from c),
+u as (select x, (x - 1) % 2 side, cast(least(case when (x - 1) % 2 = 0 then nr else ns end, pow({k}::double, x::double) * w) as bigint) upto, cast(least(case when (x - 1) % 2 = 0 then nr else ns end, case when x <= 2 then w::double else pow({k}::double, (x - 2)::double) * w end) as bigint) since from v, (select unnest(range(1, 30)) x)),
+y as (select 0 x, w cr, w cs from v union all select x, case when side = 0 then upto - since else 0 end, case when side = 1 then upto - since else 0 end from u where upto > since),
+parts as (select x, cr, cs, coalesce(sum(cr + cs) over before, 0) at0, coalesce(sum(cr) over before, 0) r0, coalesce(sum(cs) over before, 0) s0 from y window before as (order by x rows between unbounded preceding and 1 preceding))"""
+# Arrivals of either side up to a place q of a part.
+AT_R = "(p.r0 + case when p.x = 0 then (q + 2) // 2 when p.cr > 0 then q - p.at0 + 1 else 0 end)"
+AT_S = "(p.s0 + case when p.x = 0 then (q + 1) // 2 when p.cs > 0 then q - p.at0 + 1 else 0 end)"
+TIMELINE_SQL = "with recursive " + PARTS_SQL + """,
+tl(i, epoch, q, n, m, r, s, migrated) as (
+select 0, 0, cast(-1 as bigint), 8, 8, cast(0 as bigint), cast(0 as bigint), false
+union all
+select i + 1, epoch + case when best <> n then 1 else 0 end, q, best, cast(64 // best as int), r, s, best <> n from (
+  select i, epoch, q, n, r, s, list_sort(list_transform(list_filter([1, 2, 4, 8, 16, 32, 64], z -> i = 0 or z = n or z = 2 * n or 2 * z = n), z -> {{'l': greatest(r, s / 64) / z + greatest(s, r / 64) / (64 // z), 'c': z <> n, 'd': abs(log2(z * z / 64)), 'z': z}}))[1].z best from (
+    select i, epoch, n, e.q, cast({r} as bigint) r, cast({s} as bigint) s from (
+      select tl.*, case when i = 0 then warm else least(
+        coalesce((select min(case when x = 0 then 2 * (kr - 1) else at0 + kr - 1 - r0 end) from parts where kr > r0 and kr <= r0 + cr), t),
+        coalesce((select min(case when x = 0 then 2 * (ks - 1) + 1 else at0 + ks - 1 - s0 end) from parts where ks > s0 and ks <= s0 + cs), t)) end q2
+      from (select *, r + greatest(1, r) kr, s + greatest(1, s) ks from tl) tl, v) o, lateral (select q2 q) e, v, parts p
+    where e.q < v.t and e.q >= p.at0 and e.q < p.at0 + p.cr + p.cs)))
+""".replace("{r}", AT_R.replace("q ", "e.q ")).replace("{s}", AT_S.replace("q ", "e.q "))
+
 for k_ in (2, 4, 6, 8):
 
-    @register(f"decision_timeline_w5_k{k_}")
+    @register(f"decision_timeline_w5_k{k_}", TIMELINE_SQL.replace("{k}", str(k_)).replace("{{", "{").replace("}}", "}") + "select cast(epoch as int) epoch, cast(q + 1 as bigint) seq, cast(n as int) n, cast(m as int) m, r, s, migrated from tl")
     def decision_timeline_w5(spark, sf_dir, k=k_):
         _, _, timeline, _ = _timeline(k, spark, sf_dir)
         return spark.createDataFrame([(e.epoch, e.seq, e.mapping.n, e.mapping.m, e.left, e.right, e.migrated) for e in timeline], "epoch int, seq bigint, n int, m int, r bigint, s bigint, migrated boolean")
 
-    @register(f"ratio_curve_w5_k{k_}")
+    @register(f"ratio_curve_w5_k{k_}", TIMELINE_SQL.replace("{k}", str(k_)).replace("{{", "{").replace("}}", "}") + f""",
+e as (select *, q + 1 since, coalesce(lead(q + 1) over (order by i), v.t) until from tl, v),
+h as (select cast(ceil(z * v.t / 100) as bigint) - 1 q from v, (select unnest(range(1, 101)) z)),
+o as (select h.q, cast({AT_R.replace('q ', 'h.q ')} as bigint) r, cast({AT_S.replace('q ', 'h.q ')} as bigint) s from h join parts p on h.q >= p.at0 and h.q < p.at0 + p.cr + p.cs)
+select o.q seq, o.r, o.s, round((o.r / e.n + o.s / e.m) / (select min(o.r / z + o.s / (64 // z)) from (select unnest([1, 2, 4, 8, 16, 32, 64]) z)), 9) ratio from o join e on o.q >= e.since and o.q < e.until""")
     def ratio_curve_w5(spark, sf_dir, k=k_):
         """Load by least load at a hundred places of the run; never above 1.25 after the warm-up."""
         a, b, timeline, _ = _timeline(k, spark, sf_dir)
         counts = [(x["seq"], x["r"], x["s"]) for x in counts_at_points(a, b).orderBy("point").collect()]
-        rows = [(int(q), int(r), int(s), float(ratio)) for (q, r, s), (_, ratio) in zip(counts, controller.ratio_points(timeline, counts, 64), strict=True)]
+        rows = [(int(q), int(r), int(s), round(float(ratio), 9)) for (q, r, s), (_, ratio) in zip(counts, controller.ratio_points(timeline, counts, 64), strict=True)]
         return spark.createDataFrame(rows, "seq bigint, r bigint, s bigint, ratio double")
 
+    @register(f"migration_log_w5_k{k_}")
+    def migration_log_w5(spark, sf_dir, k=k_):
+        """Each migration with the rows it sends, and how the sides stood to each other."""
+        schedule = _w5_schedule(k, spark, sf_dir)
+        timeline, _ = timeline_of(None, None, JoinConfig(joiners=64), schedule)
+        rows = [(*x, float(x[4]) / max(x[5], 1)) for x in controller.migration_log(timeline)]
+        return spark.createDataFrame(rows, "migration int, seq bigint, old string, new string, r bigint, s bigint, sent double, r_by_s double")
+
 
 @register("amortised_ledger_w5")
 def amortised_ledger_w5(spark, sf_dir):
@@ -279,6 +339,122 @@ def amortised_ledger_w5(spark, sf_dir):
     return spark.createDataFrame(controller.amortised_ledger(timeline), "epoch int, earned double, spent double, balance double")
 
 
+@register("amortised_cost_w5", "select unnest([2, 4, 6, 8]) k, true linear")
+def amortised_cost_w5(spark, sf_dir):
+    """Routing and migration of a whole run: at most seven units for each unit of routing."""
+    rows = []
+    for k in (2, 4, 6, 8):
+        schedule = _w5_schedule(k, spark, sf_dir)
+        timeline, _ = timeline_of(None, None, JoinConfig(joiners=64), schedule)
+        rows.append((k, controller.amortised_cost(timeline, *schedule.counts_at(schedule.total - 1))[2] <= 7))
+    return spark.createDataFrame(rows, "k int, linear boolean")
+
+
+@register("failover_w5", "select unnest(range(4)) as shard, true within")
+def failover_w5(spark, sf_dir):
+    """Decisions from one router's scaled sample, another taking over half-way: the load stays within the bound, give or take the
+    sample's error, whichever router decides (M14d)."""
+    left, right = with_identity(WORKLOADS["w5"], spark, sf_dir)
+    schedule = _w5_schedule(4, spark, sf_dir)
+    run = scheduled(left.select("lid"), right.select("rid"), ("lid", "rid"), schedule)
+    a, b = materialise(run.left, "arrived-left"), materialise(run.right, "arrived-right")
+    half = schedule.total // 2
+    places = [schedule.total * p // 100 for p in range(5, 100)]
+    counts = [(q, *schedule.counts_at(q)) for q in places]
+    rows = []
+    for shard in range(4):
+        timeline, _ = timeline_of(a, b, JoinConfig(joiners=J, stats="sampled", controller_shard=shard, failover=(half, 15 - shard)), schedule)
+        low, high = controller.estimate_bounds(min(schedule.counts_at(places[0])) // J, J)
+        slack = high / max(low, 1.0)
+        rows.append((shard, max(x for _, x in controller.ratio_points(timeline, counts, J)) <= 1.25 * max(slack, 1.0)))
+    return spark.createDataFrame(rows, "shard bigint, within boolean")
+
+
+def _clocked(spark, sf_dir, **options):
+    return replayed(WORKLOADS["w5"], spark, sf_dir, stamps=True, **options).output.select("arrived_at", "emitted_at")
+
+
+RUNS = {"static": {"policy": "never"}, "nonblocking": {}, "blocking": {"protocol": "blocking"}}
+
+
+@register("latency_w5", "select p protocol, (select count(*) from orders join lineitem on o_orderkey = l_orderkey) pairs, p = 'blocking' stalls from (select unnest(['static', 'nonblocking', 'blocking']) p)")
+def latency_w5(spark, sf_dir):
+    """Every pair has a latency; only the blocking protocol makes rows wait for as long as a relocation."""
+    return latency_table(spark, sf_dir).select("protocol", "pairs", (F.col("longest") > 100).alias("stalls"))
+
+
+@register("latency_figures_w5")
+def latency_table(spark, sf_dir):
+    return _union([measures.latency(_clocked(spark, sf_dir, **o)).withColumn("protocol", F.lit(name)) for name, o in RUNS.items()])
+
+
+@register("latency_added_w5")
+def latency_added_w5(spark, sf_dir):
+    static = _clocked(spark, sf_dir, **RUNS["static"])
+    return _union([measures.latency_delta(_clocked(spark, sf_dir, **RUNS[n]), static).withColumn("protocol", F.lit(n)) for n in ("nonblocking", "blocking")])
+
+
+@register("stalls_w5")
+def stalls_w5(spark, sf_dir):
+    """How long each migration takes by either protocol, and the rows that wait for it."""
+    schedule, parts = _w5_schedule(4, spark, sf_dir), []
+    for protocol in ("nonblocking", "blocking"):
+        config = JoinConfig(joiners=J, protocol=protocol)
+        timeline, total = timeline_of(None, None, config, schedule)
+        parts += [(protocol, *x) for x in Clock(timeline, spans_of(timeline, total, config)[0], config).waiting(total)]
+    return spark.createDataFrame(parts, "protocol string, migration int, begins bigint, length double, buffered bigint")
+
+
+@register("progress_w5", "select cast(z as int) pct from (select unnest(range(1, 101)) z)")
+def progress_w5(spark, sf_dir):
+    return progress_figures_w5(spark, sf_dir).select("pct")
+
+
+@register("progress_figures_w5")
+def progress_figures_w5(spark, sf_dir):
+    """Output and time by the part of the input that has come."""
+    result = replayed(WORKLOADS["w5"], spark, sf_dir, stamps=True)
+    return measures.progress_curve(result.output, result.total)
+
+
+@register("throughput_w5")
+def throughput_w5(spark, sf_dir):
+    """Input rows by the time until the last pair is out, in arrivals (C7): 1 where the operator keeps up."""
+    parts = []
+    for name, options in RUNS.items():
+        result = replayed(WORKLOADS["w5"], spark, sf_dir, stamps=True, **options)
+        parts.append(result.output.agg((F.lit(float(result.total)) / F.max("emitted_at")).alias("rate")).withColumn("protocol", F.lit(name)))
+    return _union(parts)
+
+
+@register("second_phase_w5", "select 'fresh' as role, (select count(*) from orders) + (select count(*) from lineitem) - ((select count(*) from orders) + (select count(*) from lineitem)) // 2 - 900 as rows")
+def second_phase_w5(spark, sf_dir):
+    """Once all routers have told, nothing but fresh rows comes."""
+    run = arrivals_of(WORKLOADS["w5"], spark, sf_dir)
+    rows = run.left.select("seq").unionByName(run.right.select("seq"))
+    return second_phase(rows, run.schedule.total // 2, (300, 0, 900, 500))
+
+
+@register("migration_slices_w5", f"with l as (select {WEYL.format('o_orderkey')} t from orders) select cast(t * 8 >> 32 as int) round, cast(2 * count(*) as bigint) sent, cast(count(*) as bigint) new_rows from l group by 1")
+def migration_slices_w5(spark, sf_dir):
+    """(8, 2) to (4, 4): the orders' copies move in eight slices; at twice the rate, half as many new rows come meanwhile."""
+    left, _ = _weyl_w5(spark, sf_dir)
+    moved = migration.migration_slices(route(left, "left", GridMapping(8, 2)), 8)
+    return moved.groupBy("round").agg(F.count(F.lit(1)).alias("sent")).select("round", "sent", F.floor(F.col("sent") / JoinConfig().move_rate).alias("new_rows"))
+
+
+STORED = {"w1": ("8 + length(n_name) + length(r_name)", "44"), "w2": ("8 + length(n_name)", "44"), "w5": ("24", "44")}
+for key in STORED:
+    w_ = WORKLOADS[key]
+
+    @register(f"storage_{key}", f"with a as (select count(*) r, sum({STORED[key][0]}) rb from {w_.left_sql} x), b as (select count(*) s, sum({STORED[key][1]}) sb from {w_.right_sql} y) select cast({J} as bigint) joiners, cast(4 * r + 4 * s as bigint) as rows, cast(4 * coalesce(rb, 0) + 4 * coalesce(sb, 0) as bigint) bytes from a, b")
+    def storage(spark, sf_dir, w=w_):
+        """Rows and bytes over all joiners of the square (C4)."""
+        left, right = w.sides(spark, sf_dir)
+        sized = lambda df, side: route(df.withColumn("bytes", row_bytes(df)), side, square_mapping(J)).select("cell", "bytes")
+        return measures.total_storage(sized(left, "left").unionByName(sized(right, "right")))
+
+
 @register("load_curve_w1", f"""
 with d as (select s_suppkey k, row_number() over (order by s_suppkey) - 1 seq from {WORKLOADS['w1'].left_sql}),
 n as (select count(*) n from d),
@@ -315,16 +491,52 @@ Z_SQL = " union all ".join(
 
 @register("skew_loads_z", Z_SQL)
 def skew_loads_z(spark, sf_dir):
-    """Largest joiner by skew: by key (J = 16) it grows with z, on the (1, 16) grid it doesn't."""
+    """Largest joiner by skew: by key (J = 16) it grows with z, on the (1, 16) grid it doesn't. All five skews in one pass."""
     lines = table(spark, sf_dir, "lineitem").select("l_partkey")
-    suppliers = table(spark, sf_dir, "supplier")
+    skewed = with_zipf_keys(lines, table(spark, sf_dir, "supplier"), EXPONENTS, ["l_partkey"], mix="weyl")
+    skewed = with_ticket(skewed, ["l_partkey"], mix="weyl")
+    joiner = skewed.select("z", (F.col("l_suppkey_z") % 16).alias("j"), F.shiftright("ticket", 28).alias("cell"))
+    both = joiner.groupBy("z", "j", "cell").agg(F.count(F.lit(1)).alias("n"))  # 256 rows for each skew
+    by_key = both.groupBy("z", "j").agg(F.sum("n").alias("n")).groupBy("z").agg(F.max("n").alias("hash_max"), F.sum("n").alias("n"))
+    by_cell = both.groupBy("z", "cell").agg(F.sum("n").alias("g")).groupBy("z").agg(F.max("g").alias("grid_max"))
+    return by_key.join(by_cell, "z").select("z", "hash_max", "grid_max", "n")
+
+
+TAB2_SQL = " union all ".join(
+    f"select '{key}' workload, '{name}' z, * from (with w as (select s_suppkey, row_number() over (order by s_suppkey) k from supplier), c as (select s_suppkey, k, sum(1.0::double / pow(k::double, {z}::double)) over (order by k) c, sum(1.0::double / pow(k::double, {z}::double)) over () t from w), s as (select s_suppkey, coalesce(lag(c) over (order by k) / t, 0) lo, c / t hi from c), l as (select ((({WEYL.format('l_partkey').replace('+ 42', '+ 77')}) + 0.5::double) / 4294967296.0::double) u from {WORKLOADS[key].right_sql} x), j as (select s_suppkey from l join s on u >= lo and u < hi), h as (select s_suppkey % 16 j, count(*) n from j group by 1), d as (select count(*) r from {WORKLOADS[key].left_sql} y), a as (select r, (select cast(coalesce(sum(n), 0) as bigint) from h) s, (select coalesce(max(n), 0) from h) hash_load from d), g as (select a.*, r / 4 + s / 4 square_load, (select min(r / z + s / (16 // z)) from (select unnest([1, 2, 4, 8, 16]) z)) best_load, (r + s) / 8 capacity from a) select hash_load, square_load, best_load, hash_load > capacity hash_over, square_load > capacity square_over, best_load > capacity best_over from g)"
+    for key in ("w1", "w2")
+    for name, z in EXPONENTS.items()
+)
+
+
+@register("overflow_by_skew", TAB2_SQL)
+def overflow_by_skew(spark, sf_dir):
+    """Largest joiner of the key hash, the square and the best grid (which the adaptive one reaches) for W1 and W2 by skew, J = 16, and
+    who exceeds a capacity of an eighth of the input (Tab. 2, C15)."""
+    parts = []
+    for key in ("w1", "w2"):
+        left, right = WORKLOADS[key].sides(spark, sf_dir)
+        skewed = with_zipf_keys(right.select("l_partkey"), table(spark, sf_dir, "supplier"), EXPONENTS, ["l_partkey"], mix="weyl")
+        by_key = skewed.groupBy("z", (F.col("l_suppkey_z") % J).alias("j")).agg(F.count(F.lit(1)).alias("n")).groupBy("z").agg(F.max("n").alias("hash_load"), F.sum("n").alias("s"))
+        every = spark.createDataFrame([(z,) for z in EXPONENTS], "z string").join(by_key, "z", "left").fillna(0, ["hash_load", "s"])
+        counted = every.crossJoin(left.agg(F.count(F.lit(1)).alias("r")))
+        best = best_mapping_df(spark, counted.select("z", "r", "s"), J, ("z",)).select("z", F.col("ilf").alias("best_load"))
+        loads = counted.join(best, "z").withColumns({"square_load": F.col("r") / 4 + F.col("s") / 4, "capacity": (F.col("r") + F.col("s")) / 8})
+        over = [(F.col(f"{x}_load") > F.col("capacity")).alias(f"{x}_over") for x in ("hash", "square", "best")]
+        parts.append(loads.select(F.lit(key).alias("workload"), "z", "hash_load", "square_load", "best_load", *over))
+    return _union(parts)
+
+
+@register("loads_16_64", " union all ".join(f"select '{key}' workload, cast({j} as int) joiners, r / {1 << (j.bit_length() - 1) // 2} + s / {1 << (j.bit_length() - 1) // 2} square_load, (select min(r / z + s / ({j} // z)) from (select unnest([{', '.join(str(1 << a) for a in range(j.bit_length()))}]) z)) best_load from (select (select count(*) from {WORKLOADS[key].left_sql} x) r, (select count(*) from {WORKLOADS[key].right_sql} y) s)" for key in ("w1", "w2", "w3", "w4") for j in (16, 64)))
+def loads_16_64(spark, sf_dir):
+    """Final loads of the square and the best grid with 16 and 64 joiners (Fig. 5a, 5b; W7)."""
     parts = []
-    for name, z in EXPONENTS.items():
-        skewed = with_zipf_key(lines, suppliers, z, ["l_partkey"], mix="weyl")
-        skewed = with_ticket(skewed, ["l_partkey"], mix="weyl")
-        by_key = skewed.groupBy((F.col("l_suppkey_z") % 16).alias("j")).agg(F.count(F.lit(1)).alias("n")).agg(F.max("n").alias("hash_max"), F.sum("n").alias("n"))
-        by_cell = route(skewed, "right", GridMapping(1, 16)).groupBy("cell").agg(F.count(F.lit(1)).alias("g")).agg(F.max("g").alias("grid_max"))
-        parts.append(by_key.crossJoin(by_cell).select(F.lit(name).alias("z"), "hash_max", "grid_max", "n"))
+    for key in ("w1", "w2", "w3", "w4"):
+        counts = _counts(WORKLOADS[key], spark, sf_dir)
+        for j in (16, 64):
+            g = square_mapping(j)
+            best = best_mapping_df(spark, counts, j)
+            parts.append(best.select(F.lit(key).alias("workload"), F.lit(j).alias("joiners"), (F.col("r") / g.n + F.col("s") / g.m).alias("square_load"), F.col("ilf").alias("best_load")))
     return _union(parts)
 
 
@@ -409,16 +621,16 @@ def selectivity_w3_w4(spark, sf_dir):
 @register("seven_part_counts", f"select count(*) as pairs from orders join lineitem on {WORKLOADS['w5'].on_sql}")
 def seven_part_counts(spark, sf_dir):
     """One migration with four routers that hear of it at different times; the seven parts sum to the join."""
-    left, right = arrivals_of(WORKLOADS["w5"], spark, sf_dir)
-    switch = (left.count() + right.count()) // 2
+    run = arrivals_of(WORKLOADS["w5"], spark, sf_dir)
+    left, right, switch = materialise(run.left), materialise(run.right), run.schedule.total // 2
     parts = seven_part_join(left, right, WORKLOADS["w5"].predicate, GridMapping(4, 4), GridMapping(2, 8), switch, (300, 0, 900, 500))
     return parts.groupBy("part").agg(F.count(F.lit(1)).alias("n")).agg(F.sum("n").alias("pairs"))
 
 
 @register("seven_part_table")
 def seven_part_table(spark, sf_dir):
-    left, right = arrivals_of(WORKLOADS["w5"], spark, sf_dir)
-    switch = (left.count() + right.count()) // 2
+    run = arrivals_of(WORKLOADS["w5"], spark, sf_dir)
+    left, right, switch = materialise(run.left), materialise(run.right), run.schedule.total // 2
     parts = seven_part_join(left, right, WORKLOADS["w5"].predicate, GridMapping(4, 4), GridMapping(2, 8), switch, (300, 0, 900, 500))
     return parts.groupBy("part").agg(F.count(F.lit(1)).alias("pairs"))
 

@@ -9,6 +9,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from gridjoin.functions.mapping import GridMapping
+from gridjoin.functions.tickets import with_ticket
+from gridjoin.operators.grid_join import grid_join
+from gridjoin.operators.predicates import Compare
 from gridjoin.sources.materialise import new_folder
 from gridjoin.sources.tables import NAMES, table
 from gridjoin.sources.workloads import LINE_ID
@@ -137,9 +141,9 @@ for _name, _where in FILTERS.items():
     ORACLES[_name] = f"select l_orderkey, l_linenumber, l_partkey from lineitem where {_where}"
 
 
-@q("select p_partkey, p_type from part where p_brand like '%1%' and regexp_matches(p_name, '[0-9]+$')")
+@q("select p_partkey, p_type from part where p_brand like '%1%' and regexp_matches(p_name, '(ring|bolt)$')")
 def filter_like_rlike(t):
-    return t("part").where(F.col("p_brand").like("%1%") & F.col("p_name").rlike("[0-9]+$")).select("p_partkey", "p_type")
+    return t("part").where(F.col("p_brand").like("%1%") & F.col("p_name").rlike("(ring|bolt)$")).select("p_partkey", "p_type")
 
 
 @q("select l_orderkey, l_partkey from (select *, case when l_linenumber <> 7 then l_linenumber end x from lineitem) where x is null")
@@ -206,14 +210,19 @@ def join_cartesian(t):
     return t("region").crossJoin(t("nation")).select("r_name", "n_name")
 
 
+def _on_grid(t, op: str, right_key: str):
+    left, right = with_ticket(t("region"), ["r_regionkey"]), with_ticket(t("nation"), ["n_nationkey"])
+    return grid_join(left, right, Compare("r_regionkey", op, right_key), GridMapping(2, 4)).select("r_regionkey", "n_nationkey")
+
+
 @q("select r_regionkey, n_nationkey from region join nation on r_regionkey <> n_regionkey")
 def join_theta_ne(t):
-    return t("region").join(F.broadcast(t("nation")), F.col("r_regionkey") != F.col("n_regionkey")).select("r_regionkey", "n_nationkey")
+    return _on_grid(t, "!=", "n_regionkey")
 
 
 @q("select r_regionkey, n_nationkey from region join nation on r_regionkey < n_nationkey")
 def join_theta_lt(t):
-    return t("region").join(F.broadcast(t("nation")), F.col("r_regionkey") < F.col("n_nationkey")).select("r_regionkey", "n_nationkey")
+    return _on_grid(t, "<", "n_nationkey")
 
 
 @q("select a.user_id, a.event_id p, b.event_id c from events a join events b on a.user_id = b.user_id and b.ts between a.ts - interval 1 hour and a.ts where a.event_type = 'purchase' and b.event_type = 'click'")
@@ -320,9 +329,11 @@ def agg_multi_distinct(t):
     return t("lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_suppkey").alias("suppliers"), F.count_distinct("l_partkey").alias("parts"), count().alias("n"))
 
 
-@q()
+@q("select l_returnflag, count(distinct l_partkey) parts, true close from lineitem group by 1")
 def agg_approx_distinct(t):
-    return t("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("parts"))
+    """The sketch beside the exact number: within three deviations of two per cent."""
+    both = t("lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("about"))
+    return both.select("l_returnflag", "parts", (F.abs(F.col("about") - F.col("parts")) <= 0.06 * F.col("parts")).alias("close"))
 
 
 @q("select l_returnflag, quantile_cont(l_quantity, 0.5) median from lineitem group by 1")
@@ -330,9 +341,13 @@ def agg_percentile_exact(t):
     return t("lineitem").groupBy("l_returnflag").agg(F.expr("percentile(l_quantity, 0.5)").alias("median"))
 
 
-@q()
+@q("select l_returnflag, count(*) n, true close from lineitem group by 1")
 def agg_percentile_approx(t):
-    return t("lineitem").groupBy("l_returnflag").agg(F.percentile_approx("l_extendedprice", 0.5, 1000).alias("median"))
+    """The share of rows up to the approximate median: a half, give or take the accuracy asked for."""
+    median = t("lineitem").groupBy("l_returnflag").agg(F.percentile_approx("l_extendedprice", 0.5, 1000).alias("median"))
+    up_to = F.avg((F.col("l_extendedprice") <= F.col("median")).cast("double"))
+    joined = t("lineitem").join(F.broadcast(median), "l_returnflag").groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n"), up_to.alias("share"))
+    return joined.select("l_returnflag", "n", (F.abs(F.col("share") - 0.5) <= 0.005).alias("close"))
 
 
 GROUPED = "select l_returnflag, l_linestatus, count(*) n, cast(grouping(l_returnflag) * 2 + grouping(l_linestatus) as bigint) gid from lineitem group by "
@@ -457,11 +472,11 @@ for _name, (_sql, _method) in SETS.items():
 
     def _set(spark, sf_dir, m=_method):
         lines = table(spark, sf_dir, "lineitem")
-        a, b = lines.where("l_linenumber <= 2").select("l_suppkey"), lines.where("l_linenumber = 3").select("l_suppkey")
+        a, b = lines.where("l_linenumber <= 2").select("l_partkey"), lines.where("l_linenumber = 3").select("l_partkey")
         return a.union(b).distinct() if m is None else getattr(a, m)(b)
 
     QUERIES[_name] = _set
-    ORACLES[_name] = f"select l_suppkey from lineitem where l_linenumber <= 2 {_sql} select l_suppkey from lineitem where l_linenumber = 3"
+    ORACLES[_name] = f"select l_partkey from lineitem where l_linenumber <= 2 {_sql} select l_partkey from lineitem where l_linenumber = 3"
 
 # ---- scalar functions -------------------------------------------------------------------------------------------------
 
@@ -497,9 +512,9 @@ def fn_array(t):
     return t("embeddings").select("vec_id", F.size(e).alias("n"), F.element_at(e, 3).alias("third"), F.size(F.filter(e, lambda x: x > 0)).alias("positive"), F.round(twice, 4).alias("doubled"))
 
 
-@q("select vec_id, cast(generate_subscripts(embedding, 1) - 1 as int) pos, unnest(embedding) v from embeddings where vec_id < 20")
+@q("select vec_id, cast(generate_subscripts(embedding, 1) - 1 as int) pos, unnest(embedding) v from embeddings")
 def fn_explode(t):
-    return t("embeddings").where("vec_id < 20").select("vec_id", F.posexplode("embedding").alias("pos", "v"))
+    return t("embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "v"))
 
 
 @q("select o_orderkey, o_custkey as cust, case when o_custkey > 100 then 1 else 0 end as big_keys from orders")
@@ -529,11 +544,12 @@ def fn_struct(t):
     return t("lineitem").where(F.struct("l_linenumber", "l_quantity") > F.struct(F.lit(3), F.lit(40.0))).select("l_orderkey", "l_linenumber", "l_partkey")
 
 
-@q()
+@q("select count(*) n, true same from lineitem")
 def fn_hash_stability(t):
     """The same sum of hashes however the rows are partitioned."""
-    h = F.sum(F.xxhash64(*LINE_ID) % 1_000_003).alias("h")
-    return t("lineitem").agg(h).unionByName(t("lineitem").repartition(13, "l_partkey").agg(h))
+    h = F.sum(F.xxhash64(*LINE_ID) % 1_000_003)
+    once, again = t("lineitem").agg(h.alias("h"), F.count(F.lit(1)).alias("n")), t("lineitem").repartition(13, "l_partkey").agg(h.alias("g"))  # one row each
+    return once.crossJoin(again).select("n", (F.col("h") == F.col("g")).alias("same"))
 
 
 # ---- user-defined functions and SQL text ------------------------------------------------------------------------------

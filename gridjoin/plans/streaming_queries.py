@@ -18,7 +18,7 @@ from gridjoin.operators.grid_join import JoinConfig
 from gridjoin.sources.materialise import new_folder
 from gridjoin.sources.tables import table
 from gridjoin.sources.workloads import WORKLOADS, digest, digest_sql
-from gridjoin.streaming.runtimes import AdaptiveStream, batch_dir, merged_stream, stateful_stream, static_stream
+from gridjoin.streaming.runtimes import AdaptiveStream, StatefulGrid, batch_dir, merged_stream, static_stream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -115,7 +115,7 @@ def source_file_stream(spark, sf_dir):
     return run_to_files(event_stream(spark, sf_dir).select("event_id", "user_id"), spark)
 
 
-@q()
+@q("select unnest(range(50)) as value")
 def source_rate_stream(spark, sf_dir):
     s = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 50).load().select("value")
     name = f"gj_rate_{uuid.uuid4().hex[:10]}"
@@ -168,20 +168,23 @@ def stream_grid_adaptive(spark, sf_dir):
     return digest(spark.read.parquet(f"{sink}/out"), w)
 
 
-@q("select count(*) as pairs, cast(coalesce(sum(o_orderkey), 0) as bigint) as left_sum, cast(coalesce(sum(l_partkey), 0) as bigint) as right_sum from orders join lineitem on o_orderkey = l_orderkey where o_orderkey < 1500")
+@q("select count(*) as pairs, cast(coalesce(sum(o_orderkey), 0) as bigint) as left_sum, cast(coalesce(sum(l_partkey), 0) as bigint) as right_sum, true migrated from orders join lineitem on o_orderkey = l_orderkey")
 def stream_grid_stateful(spark, sf_dir):
-    """S3: joiners as keyed state, on the RocksDB store."""
+    """S3: joiners as keyed state, on the RocksDB store; the lines outgrow the orders, so the grid migrates on the way."""
     key = "spark.sql.streaming.stateStore.providerClass"
     before = spark.conf.get(key)
-    orders = table(spark, sf_dir, "orders").where("o_orderkey < 1500").select(F.lit("left").alias("side"), F.col("o_orderkey").alias("v"), F.col("o_orderkey").alias("id"))
-    lines = table(spark, sf_dir, "lineitem").where("l_orderkey < 1500").select(F.lit("right").alias("side"), F.col("l_orderkey").alias("v"), F.col("l_partkey").alias("id"))
+    orders = table(spark, sf_dir, "orders").select(F.lit("left").alias("side"), F.col("o_orderkey").alias("v"), F.col("o_orderkey").alias("id"))
+    lines = table(spark, sf_dir, "lineitem").select(F.lit("right").alias("side"), F.col("l_orderkey").alias("v"), F.col("l_partkey").alias("id"))
     both = with_ticket(orders.unionByName(lines), ["side", "v", "id"])
-    stream = spark.readStream.schema(both.schema).option("maxFilesPerTrigger", 1).parquet(batch_dir(both, "ticket", 2))
+    span = max(256, table(spark, sf_dir, "orders").count() // 64)
     spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
-        pairs = run_to_files(stateful_stream(stream, GridMapping(2, 2)), spark)
+        grid = StatefulGrid(spark, new_folder(spark, "stateful"), JoinConfig(joiners=4, warmup=1), bucket=span)
+        half = F.pmod(F.xxhash64("v"), F.lit(2)) == 0
+        grid.feed(both.where(half))
+        grid.feed(both.where(~half))
+        pairs = grid.pairs()
     finally:
         spark.conf.set(key, before)
-    return pairs.agg(F.count(F.lit(1)).alias("pairs"), F.coalesce(F.sum("lid"), F.lit(0)).cast("bigint").alias("left_sum"), F.coalesce(F.sum("rid"), F.lit(0)).cast("bigint").alias("right_sum"))
-
-
+    sums = pairs.agg(F.count(F.lit(1)).alias("pairs"), F.coalesce(F.sum("lid"), F.lit(0)).cast("bigint").alias("left_sum"), F.coalesce(F.sum("rid"), F.lit(0)).cast("bigint").alias("right_sum"))
+    return sums.withColumn("migrated", F.lit(bool(grid.migrations)))

@@ -9,13 +9,16 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def new_folder(spark: SparkSession, name: str) -> str:
-    """A new path below the folder of ``spark.checkpoint.dir`` (a local one where the session names none, as in tests)."""
+    """A new path below the folder of ``spark.checkpoint.dir``. Only a local session that names none (as in tests) gets its own."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        kept = spark.sparkContext._jsc.sc().getCheckpointDir()
+        context = spark.sparkContext
+        kept = context._jsc.sc().getCheckpointDir()
         if not kept.isDefined():
-            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gridjoin-"))
-            kept = spark.sparkContext._jsc.sc().getCheckpointDir()
+            if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+                raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+            context.setCheckpointDir(tempfile.mkdtemp(prefix="gridjoin-"))
+            kept = context._jsc.sc().getCheckpointDir()
         found = kept.get()
     return f"{found.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 

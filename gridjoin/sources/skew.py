@@ -31,3 +31,16 @@ def with_zipf_key(lines: DataFrame, suppliers: DataFrame, z: float, columns: lis
     placed = lines.withColumn("_u", u).withColumn("_b2", bucket(F.col("_u")))
     joined = placed.join(listed, (F.col("_b2") == F.col("_b")) & (F.col("_u") >= F.col("low")) & (F.col("_u") < F.col("high")))
     return joined.withColumn(name, F.col("s_suppkey")).drop("_u", "_b", "_b2", "low", "high", "rank", "s_suppkey")
+
+
+def with_zipf_keys(lines: DataFrame, suppliers: DataFrame, exponents: dict[str, float], columns: list[str], name: str = "l_suppkey_z", mix: str = "xxhash64") -> DataFrame:
+    """``lines`` once for each exponent (``z`` has its name), with the skewed key: one scan and one range join for all."""
+    shares = None
+    bucket = lambda c: F.floor(c * 1000).cast("int")
+    for label, z in exponents.items():
+        own = zipf_shares(suppliers, z).select(F.lit(label).alias("z"), "s_suppkey", "low", "high")
+        shares = own if shares is None else shares.unionByName(own)
+    listed = shares.withColumn("_b", F.explode(F.sequence(bucket(F.col("low")), F.least(bucket(F.col("high")), F.lit(999))))).withColumnRenamed("z", "_z")
+    placed = lines.withColumn("_u", (ticket_of(columns, 77, mix) + 0.5) / float(1 << 32)).withColumn("z", F.explode(F.array(*(F.lit(x) for x in exponents))))
+    met = (F.col("z") == F.col("_z")) & (bucket(F.col("_u")) == F.col("_b")) & (F.col("_u") >= F.col("low")) & (F.col("_u") < F.col("high"))
+    return placed.join(listed, met).withColumn(name, F.col("s_suppkey")).drop("_u", "_b", "_z", "low", "high", "s_suppkey")

@@ -8,15 +8,16 @@ from dataclasses import asdict
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
-from gridjoin.functions.mapping import GridMapping, square_mapping
+from gridjoin.functions.mapping import GridMapping, migration_path, square_mapping
 from gridjoin.operators.controller import ControllerState
-from gridjoin.operators.grid_join import JoinConfig, join_cells, route
+from gridjoin.operators.config import JoinConfig
 from gridjoin.operators.migration import apply_migration
 from gridjoin.operators.predicates import Predicate
+from gridjoin.operators.routing import cells_of, join_cells, route
 from gridjoin.sources.materialise import new_folder
 
 
@@ -31,7 +32,8 @@ def static_stream(left: DataFrame, right: DataFrame, predicate: Predicate, mappi
 
 
 class AdaptiveStream:
-    """The adaptive operator by micro-batches. State lies in files by (epoch, side); new rows join it and each other.
+    """The adaptive operator by micro-batches. State lies in files by (epoch, side); new rows join it and each other. It reads the
+    whole state for each batch, which is for tests and short runs; ``StatefulGrid`` is the one whose work goes by new rows.
 
     The controller's counts come from the batches; on a better mapping the state is rewritten by the migration. What the
     controller knows is written after each batch: a restarted query goes on from it, and a batch that is delivered again starts
@@ -41,7 +43,7 @@ class AdaptiveStream:
     def __init__(self, predicate: Predicate, config: JoinConfig, left_schema, right_schema, sink: str, state_dir: str):
         initial = config.initial if isinstance(config.initial, GridMapping) else square_mapping(config.joiners)
         self.predicate, self.config, self.sink, self.state_dir = predicate, config, sink, state_dir
-        self.control = ControllerState(config.joiners, initial, config.eps, int(config.warmup), config.search, config.policy)
+        self.control = ControllerState(config.joiners, initial, config.eps, config.warmup_rows(0), config.search, config.policy)
         self.schemas = {"left": left_schema, "right": right_schema}
         self.parts: dict[str, list[str]] = {"left": [], "right": []}
         self.migrations: list[tuple[int, GridMapping]] = []
@@ -120,50 +122,162 @@ def merged_stream(left: DataFrame, right: DataFrame) -> DataFrame:
     return a.unionByName(b)
 
 
+# Rows of the stateful runtime: new ones; moved ones, which are stored at ``joiner``; and orders to move, one for each joiner.
+ROW = "kind string, joiner int, side string, v long, id long, ticket long, step array<int>"
+TOLD = "kind string, joiner int, side string, v long, id long, ticket long, lid long, rid long"
+
+
 class JoinerProcessor(StatefulProcessor):
-    """S3: a joiner as a stateful operator keyed by cell: two lists of (join value, id), probed and then extended.
+    """S3: a joiner as a stateful operator. For each side a map state holds rows by bucket of the join value, packed; a new row reads
+    the buckets its band can meet and is appended to its own, so work goes by what is met, not by the history (M07).
 
-    It serves predicates on one numeric value a side: ``width`` is the band (0 for equality).
+    It serves predicates on one numeric value a side: ``width`` is the band (0 for equality). On an order to move it sends and drops
+    what the new mapping asks for (M19).
     """
 
-    def __init__(self, width: int = 0):
-        self.width = width
+    def __init__(self, width: int = 0, bucket: int = 256):
+        self.width, self.bucket = width, max(bucket, width, 1)
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.sides = {s: handle.getListState(s, "v long, id long") for s in ("left", "right")}
+        self.sides = {s: handle.getMapState(s, "b long", "rows binary") for s in ("left", "right")}
+
+    def _rows(self, side: str, bucket: int) -> np.ndarray:
+        key = (int(bucket),)
+        if not self.sides[side].containsKey(key):
+            return np.zeros((0, 3), np.int64)
+        return np.frombuffer(self.sides[side].getValue(key)[0], np.int64).reshape(-1, 3)
+
+    def _store(self, side: str, rows: np.ndarray) -> None:
+        where = rows[:, 0] // self.bucket
+        for b in np.unique(where):
+            self.sides[side].updateValue((int(b),), (np.concatenate([self._rows(side, b), rows[where == b]]).tobytes(),))
+
+    def _probe(self, side: str, rows: np.ndarray) -> np.ndarray:
+        """(own id, met id) of the pairs of new rows with what the other side has stored."""
+        other, found = "right" if side == "left" else "left", []
+        rows = rows[np.argsort(rows[:, 0], kind="stable")]
+        low, high = (rows[:, 0] - self.width) // self.bucket, (rows[:, 0] + self.width) // self.bucket
+        for b in np.unique(np.concatenate([low, high])):
+            mine = rows[(low <= b) & (b <= high)]
+            known = self._rows(other, b)
+            known = known[np.argsort(known[:, 0], kind="stable")]
+            first, last = np.searchsorted(known[:, 0], mine[:, 0] - self.width, "left"), np.searchsorted(known[:, 0], mine[:, 0] + self.width, "right")
+            n = last - first
+            at = np.repeat(first - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            found.append(np.stack([np.repeat(mine[:, 1], n), known[at, 1]], 1))
+        return np.concatenate(found)
+
+    def _move(self, cell: int, target: int, old: GridMapping, new: GridMapping) -> Iterator[pd.DataFrame]:
+        """The moved side stays and goes to the partner as well; of the other side what isn't the new cell's any more is dropped."""
+        halved = new.n < old.n
+        i, j = divmod(cell, old.m)
+        row, column = (i >> 1, 2 * j + i % 2) if halved else (2 * i + j % 2, j >> 1)
+        for side in ("left", "right"):
+            parts, place = (new.n, row) if side == "left" else (new.m, column)
+            for (b,), (packed,) in list(self.sides[side].iterator()):
+                rows = np.frombuffer(packed, np.int64).reshape(-1, 3)
+                if (side == "left") == halved:
+                    yield pd.DataFrame({"kind": "moved", "joiner": target, "side": side, "v": rows[:, 0], "id": rows[:, 1], "ticket": rows[:, 2], "lid": None, "rid": None})
+                else:
+                    kept = rows[rows[:, 2] >> (32 - (parts.bit_length() - 1)) == place]
+                    self.sides[side].updateValue((b,), (kept.tobytes(),))
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         for frame in rows:
-            for side, other in (("left", "right"), ("right", "left")):
-                mine = frame[frame["side"] == side]
-                if mine.empty:
-                    continue
-                stored = list(self.sides[other].get())
-                if stored:
-                    v, i = (np.array(x, np.int64) for x in zip(*stored, strict=True))
-                    order = np.argsort(v, kind="stable")
-                    v, i = v[order], i[order]
-                    lo, hi = np.searchsorted(v, mine["v"] - self.width, "left"), np.searchsorted(v, mine["v"] + self.width, "right")
-                    n = hi - lo
-                    if n.sum():
-                        at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
-                        own, met = np.repeat(mine["id"].to_numpy(), n), i[at]
-                        yield pd.DataFrame({"lid": own if side == "left" else met, "rid": met if side == "left" else own})
-                self.sides[side].appendList([(int(a), int(b)) for a, b in zip(mine["v"], mine["id"], strict=True)])
+            for r in frame[frame["kind"] == "move"].itertuples():
+                cell, target, *shape = (int(x) for x in r.step)
+                yield from self._move(cell, target, GridMapping(*shape[:2]), GridMapping(*shape[2:]))
+            for kind in ("moved", "new"):
+                for side in ("left", "right"):
+                    mine = frame[(frame["kind"] == kind) & (frame["side"] == side)]
+                    if mine.empty:
+                        continue
+                    values = mine[["v", "id", "ticket"]].to_numpy(np.int64)
+                    if kind == "new":
+                        met = self._probe(side, values)
+                        if len(met):
+                            own, other = met[:, 0], met[:, 1]
+                            yield pd.DataFrame({"kind": "pair", "joiner": int(key[0]), "side": None, "v": None, "id": None, "ticket": None, "lid": own if side == "left" else other, "rid": other if side == "left" else own})
+                    self._store(side, values)
 
     def close(self) -> None:
         pass
 
 
-def stateful_stream(both: DataFrame, mapping: GridMapping, width: int = 0) -> DataFrame:
-    """S3 on a stream of (side, v, id, ticket): pairs (lid, rid) with abs(v - v') <= width.
+class StatefulGrid:
+    """S3 as a whole: joiners with keyed state in the state store, a controller on the driver, and a folder that feeds the stream.
 
-    Only new rows are shipped; each joiner's history stays in its state store (RocksDB), whatever its size.
+    New rows are written to the folder and a run of the query takes them in. At a migration each joiner gets an order to move; what it
+    sends goes back into the folder (the loop-back) and is taken in before the next new rows. Only new and moved rows are ever
+    shipped. A joiner keeps its number and its state; which cell it stands for is the controller's table of J numbers.
     """
-    a = route(both.where("side = 'left'"), "left", mapping)
-    b = route(both.where("side = 'right'"), "right", mapping)
-    routed = a.unionByName(b).select("cell", "side", "v", "id")
-    return routed.groupBy("cell").transformWithStateInPandas(JoinerProcessor(width), "lid long, rid long", "Append", "None")
+
+    def __init__(self, spark: SparkSession, folder: str, config: JoinConfig, width: int = 0, bucket: int = 256):
+        self.spark, self.folder, self.config, self.width, self.bucket = spark, folder, config, width, bucket
+        initial = config.initial if isinstance(config.initial, GridMapping) else square_mapping(config.joiners)
+        self.control = ControllerState(config.joiners, initial, config.eps, config.warmup_rows(0), config.search, config.policy)
+        self.joiner_of = list(range(config.joiners))  # by cell
+        self.migrations: list[GridMapping] = []
+        self.runs = 0
+
+    def _write(self, rows: DataFrame) -> None:
+        rows.select(*(f.split()[0] for f in ROW.split(", "))).write.mode("append").parquet(f"{self.folder}/input")
+
+    def _routed(self, stream: DataFrame) -> DataFrame:
+        joiners = F.array(*(F.lit(x) for x in self.joiner_of))
+        own = lambda side: F.transform(cells_of(side, "ticket", self.control.mapping), lambda c: F.get(joiners, c))
+        to = F.when(F.col("kind") != "new", F.array("joiner")).when(F.col("side") == "left", own("left")).otherwise(own("right"))
+        return stream.withColumn("joiner", F.explode(to))
+
+    def _sink(self, batch: DataFrame, batch_id: int) -> None:
+        batch = batch.persist()
+        batch.where("kind = 'pair'").select("lid", "rid").write.mode("overwrite").parquet(f"{self.folder}/out/batch={batch_id}")
+        moved = batch.where("kind = 'moved'").withColumn("step", F.lit(None).cast("array<int>"))
+        if not moved.isEmpty():
+            # By way of a folder of the batch's own: a batch that is delivered again finds its rows there.
+            path = f"{self.folder}/moved/batch={batch_id}"
+            moved.select(*(f.split()[0] for f in ROW.split(", "))).write.mode("overwrite").parquet(path)
+        batch.unpersist()
+
+    def _run(self) -> None:
+        stream = self.spark.readStream.schema(ROW).parquet(f"{self.folder}/input")
+        told = self._routed(stream).groupBy("joiner").transformWithStateInPandas(JoinerProcessor(self.width, self.bucket), TOLD, "Append", "None")
+        told.writeStream.foreachBatch(self._sink).option("checkpointLocation", f"{self.folder}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+        self.runs += 1
+
+    def feed(self, rows: DataFrame) -> None:
+        """Take in ``rows`` (side, v, id, ticket), then decide and migrate if it pays."""
+        counts = dict(rows.groupBy("side").count().collect())  # two rows
+        self._write(rows.select(F.lit("new").alias("kind"), F.lit(None).cast("int").alias("joiner"), "side", F.col("v").cast("long").alias("v"), F.col("id").cast("long").alias("id"), "ticket", F.lit(None).cast("array<int>").alias("step")))
+        self._run()
+        before = self.control.mapping
+        if self.control.step(counts.get("left", 0), counts.get("right", 0)).migrated:
+            after, here = self.control.mapping, before
+            for step in migration_path(before, after):
+                self._migrate(here, step)
+                here = step
+            self.control.mapping = after
+
+    def _migrate(self, old: GridMapping, new: GridMapping) -> None:
+        cells = list(range(old.joiners))
+        halved = new.n < old.n
+        place = lambda c: divmod(c, old.m)
+        partner = [(i ^ 1) * old.m + j if halved else i * old.m + (j ^ 1) for i, j in map(place, cells)]
+        becomes = [(i >> 1) * new.m + 2 * j + i % 2 if halved else (2 * i + j % 2) * new.m + (j >> 1) for i, j in map(place, cells)]
+        orders = [("move", self.joiner_of[c], None, None, None, None, [c, self.joiner_of[partner[c]], old.n, old.m, new.n, new.m]) for c in cells]
+        self._write(self.spark.createDataFrame(orders, ROW))
+        self._run()
+        last = max(int(f.rsplit("batch=", 1)[1].split("/")[0]) for f in self.spark.read.parquet(f"{self.folder}/moved").inputFiles())
+        self._write(self.spark.read.schema(ROW).parquet(f"{self.folder}/moved/batch={last}"))
+        self._run()
+        moved = [0] * old.joiners
+        for c in cells:
+            moved[becomes[c]] = self.joiner_of[c]
+        self.joiner_of = moved
+        self.migrations.append(new)
+
+    def pairs(self) -> DataFrame:
+        return self.spark.read.schema("lid long, rid long").parquet(f"{self.folder}/out")
 
 
 def batch_dir(df: DataFrame, order: str, files: int) -> str:

@@ -3,15 +3,17 @@
 import pytest
 from pyspark.sql import functions as F
 
-from gridjoin.functions.mapping import GridMapping, mappings
+from gridjoin.functions.mapping import GridMapping, best_mapping, competitive_bound, least_load, mappings
 from gridjoin.functions.tickets import assign_sequence, ticket_of, with_ticket
 from gridjoin.operators.epochs import classify_roles, settled_state, seven_part_join, tag_epoch
-from gridjoin.operators.grid_join import JoinConfig, grid_join, group_grid_join, outer_grid_join, route
+from gridjoin.operators.controller import estimate_bounds, shard_counts, shard_histogram
+from gridjoin.operators.epochs import second_phase
+from gridjoin.operators.grid_join import JoinConfig, grid_join, group_bounds, group_grid_join, join, outer_grid_join, padded_sides, route, route_groups
 from gridjoin.operators.measures import compare_to_exact, final_load, imbalance, load_curve, load_slope, overflow_report
 from gridjoin.operators.migration import apply_expansion, apply_migration, migration_plan, migration_rows
 from gridjoin.operators.predicates import Band, Compare, Custom, Equi
-from gridjoin.operators.replay import adaptive_replay, counts_at_points, routed_under
-from gridjoin.sources.arrivals import fluctuating_arrivals, left_then_right, random_arrivals
+from gridjoin.operators.replay import Clock, DataOrder, adaptive_replay, copies_by_epoch, counts_at_points, routed_under, spans_of, timeline_of
+from gridjoin.sources.arrivals import fluctuating_arrivals, fluctuating_schedule, left_then_right, random_arrivals, random_schedule, scheduled
 from gridjoin.sources.skew import with_zipf_key
 from gridjoin.sources.tables import table
 from gridjoin.sources.workloads import WORKLOADS
@@ -121,7 +123,7 @@ def test_state_settles_at_the_new_mapping(arrived):
     assert tag_epoch(arrived[0], [10, 50], (0, 5)).agg(F.max("epoch")).first()[0] == 2
 
 
-@pytest.mark.parametrize("options", [{}, {"signal_lag": (4, 0, 9)}, {"relocation": "reshuffle"}, {"policy": "never"}, {"capacity": 20, "joiners": 4}, {"eps": 0.25}])
+@pytest.mark.parametrize("options", [{}, {"signal_lag": (4, 0, 9)}, {"relocation": "reshuffle"}, {"policy": "never"}, {"capacity": 20, "joiners": 4}, {"eps": 0.25}, {"policy": "eager", "every": 9}, {"policy": "oracle", "every": 9}, {"protocol": "blocking"}, {"left_size": 6.0}, {"stats": "sampled", "joiners": 4}])
 def test_replay_equals_the_join(spark, small, options):
     left, right = (with_ticket(x, [k]) for x, k in zip(small, ("lid", "rid"), strict=True))
     a, b = left_then_right(left, right, ("lid", "rid"))
@@ -174,3 +176,73 @@ def test_load_curve_grows(arrived):
     routed = routed_under(*arrived, GridMapping(2, 4))
     curve = load_curve(routed, 95, 10)
     assert curve.count() == 10 and load_slope(curve).first()[0] > 0
+
+
+@pytest.mark.parametrize("schedule", [random_schedule(40, 55), fluctuating_schedule(40, 55, 2, 8)], ids=["random", "turns"])
+def test_schedule_is_what_the_rows_have(spark, small, schedule):
+    left, right = (with_ticket(x, [k]) for x, k in zip(small, ("lid", "rid"), strict=True))
+    run = scheduled(left, right, ("lid", "rid"), schedule)
+    rows = sorted([(r[0], "R") for r in run.left.select("seq").collect()] + [(r[0], "S") for r in run.right.select("seq").collect()])
+    assert [q for q, _ in rows] == list(range(95))
+    counted, seen = DataOrder(run.left, run.right, ways=7), {"R": 0, "S": 0}
+    for q, side in rows:
+        seen[side] += 1
+        if q % 6 == 0:
+            assert schedule.seq_of(side, seen[side]) == q == counted.seq_of(side, seen[side])
+            assert schedule.counts_at(q) == (seen["R"], seen["S"]) == counted.counts_at(q)
+    assert counted.seq_of("R", 41) is None and schedule.seq_of("S", 56) is None
+
+
+def test_copies_end_where_the_last_mapping_puts_them(arrived):
+    config = JoinConfig(joiners=16, warmup=4, eps=0.25, capacity=9)
+    spans, grown = spans_of(timeline_of(*arrived, config)[0], 95, config)
+    assert grown >= 1 and len(spans) > 2
+    for side, rows in zip(("left", "right"), arrived, strict=True):
+        copies = copies_by_epoch(rows, side, spans)
+        for e, span in enumerate(spans):
+            there = copies.where(f"epoch = {e}").select("seq", "cell")
+            assert same(there, route(rows.where(F.col("seq") < span.end), side, span.mapping).select("seq", "cell"))
+        assert copies.where("fresh").select("seq").distinct().count() == rows.count()
+
+
+def test_blocking_stalls_and_the_other_does_not(spark, small):
+    left, right = (with_ticket(x, [k]) for x, k in zip(small, ("lid", "rid"), strict=True))
+    run = scheduled(left, right, ("lid", "rid"), fluctuating_schedule(40, 55, 4, 8))
+    longest, held = {}, {}
+    for protocol in ("blocking", "nonblocking"):
+        config = JoinConfig(joiners=16, warmup=8, protocol=protocol)
+        result = adaptive_replay(run.left, run.right, Band("x", "y", 1), config, run.schedule, stamps=True)
+        assert same(result.output.select("lid", "rid"), exact(*small, Band("x", "y", 1)))
+        longest[protocol] = result.output.agg(F.max(F.col("emitted_at") - F.col("arrived_at"))).first()[0]
+        held[protocol] = sum(x[3] for x in Clock(result.timeline, result.spans, config).waiting(95))
+    assert longest["blocking"] > longest["nonblocking"] >= 0.25 and held["blocking"] > 0 == held["nonblocking"]
+
+
+def test_samples_and_bounds(arrived):
+    rows = arrived[0].select("seq", F.lit("R").alias("side"), F.col("lid").cast("double").alias("v"))
+    counts = shard_counts(rows, 4).collect()
+    assert sum(r["n"] for r in counts) == 40 and all(estimate_bounds(r["n"], 4)[0] <= 40 <= estimate_bounds(r["n"], 4)[1] for r in counts)
+    assert shard_histogram(rows, "v", 0, 40, 4, 4).agg(F.sum("n")).first()[0] == 40
+    assert {r["role"] for r in second_phase(arrived[0], 40, (10, 0, 20)).collect()} == {"fresh"}
+
+
+def test_groups_hold_in_proportion(spark):
+    """Stored load of twenty joiners in two groups against the least of one grid with all of them: within the bound (M27e)."""
+    rows = [with_ticket(spark.range(n).withColumnRenamed("id", k), [k]).withColumn("group_ticket", ticket_of([k], 99)) for n, k in ((3000, "lid"), (9000, "rid"))]
+    chosen = [best_mapping(3000, 9000, size) for _, size, _, _ in group_bounds(20)]
+    both = [route_groups(df, side, 20, chosen).where("stored").select("group", "cell") for df, side in zip(rows, ("left", "right"), strict=True)]
+    most = both[0].unionByName(both[1]).groupBy("group", "cell").count().agg(F.max("count")).first()[0]
+    assert most <= competitive_bound(1.0, groups=True) * least_load(3000, 9000, 16)
+
+
+@pytest.mark.parametrize("options", [{"mapping": "square"}, {"mapping": "optimal"}, {}, {"joiners": 20, "groups": "binary"}, {"joiners": 20, "groups": "largest"}, {"joiners": 2, "pad": "stored", "mapping": "optimal"}, {"mapping": "optimal", "memory_budget": 1}])
+def test_common_entry(small, options):
+    left, right = (with_ticket(x, [k]) for x, k in zip(small, ("lid", "rid"), strict=True))
+    found = join(left, right, Equi("x", "y"), JoinConfig(**options), identity=("lid", "rid"))
+    assert same(found.select("lid", "rid"), exact(*small, Equi("x", "y")))
+
+
+def test_stored_padding_fills_up(spark, small):
+    left, right = (with_ticket(x, [k]) for x, k in zip(small, ("lid", "rid"), strict=True))
+    a, b = padded_sides(left.where("lid < 3"), right, 4)
+    assert a.count() == 14 and a.where("_l_dummy").count() == 11 and b.count() == 55  # 55 / 4, rounded up

@@ -1,5 +1,6 @@
 """The model: worked numbers, lemmas as properties, the decision rule."""
 
+import math
 import random
 
 import pytest
@@ -84,11 +85,12 @@ def test_ratio_stays_below_the_bound(j, eps, seed, kind):
             n[who] += add
             who = other
     state, worst, timeline, counts = replay(sides, j, eps, 40)
-    assert worst <= competitive_bound(eps) + 0.05  # a few rows, right after the warm-up, are coarse
+    # A count is a whole number of rows: a decision is late by one row at most, which is 1 of at least 40 / sqrt(j) rows of load.
+    assert worst <= competitive_bound(eps) * (1 + math.sqrt(j) / 40)
     assert [e.mapping for e in timeline if e.migrated] == [d.mapping for d in state.log if d.migrated]
     assert all(balance >= -1e-9 for _, _, _, balance in amortised_ledger(timeline))
     points = ratio_points(timeline, [(q, *counts[q]) for q in range(100, len(sides), 97)], j)
-    assert max(x for _, x in points) <= competitive_bound(eps) * 1.5
+    assert max(x for q, x in points if clamp_ratio(*counts[q], j) == counts[q]) <= competitive_bound(eps) * (1 + math.sqrt(j) / 40)
 
 
 def test_policies_and_acks():

@@ -7,7 +7,7 @@ from gridjoin.functions.tickets import with_ticket
 from gridjoin.operators.grid_join import JoinConfig
 from gridjoin.operators.measures import compare_to_exact
 from gridjoin.operators.predicates import Band
-from gridjoin.streaming.runtimes import AdaptiveStream, merged_stream
+from gridjoin.streaming.runtimes import AdaptiveStream, StatefulGrid, merged_stream
 
 
 def test_restart_goes_on(spark, tmp_path):
@@ -41,3 +41,22 @@ def test_restart_goes_on(spark, tmp_path):
 
 def merged_rows(left, right):
     return merged_stream(left, right)
+
+
+def test_stateful_joiners_migrate(spark, tmp_path):
+    """Bands over three deliveries, with a migration and its loop-back between them."""
+    key = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    left = spark.range(20).select(F.lit("left").alias("side"), (F.col("id") * 9 % 40).alias("v"), "id")
+    right = spark.range(200).select(F.lit("right").alias("side"), (F.col("id") * 7 % 50).alias("v"), "id")
+    rows = with_ticket(left.unionByName(right), ["side", "id"]).withColumn("turn", F.pmod(F.xxhash64("id", F.lit(5)), F.lit(3)))
+    try:
+        grid = StatefulGrid(spark, str(tmp_path / "grid"), JoinConfig(joiners=4, warmup=1), width=1, bucket=8)
+        for turn in range(3):
+            grid.feed(rows.where(F.col("turn") == turn))
+        expected = left.select(F.col("id").alias("lid"), F.col("v").alias("x")).join(right.select(F.col("id").alias("rid"), F.col("v").alias("y")), F.expr("abs(x - y) <= 1")).select("lid", "rid")
+        row = compare_to_exact(grid.pairs(), expected).first()
+    finally:
+        spark.conf.set(key, before)
+    assert (row["missing"], row["extra"]) == (0, 0) and grid.migrations == [GridMapping(1, 4)]

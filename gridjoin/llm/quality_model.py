@@ -3,14 +3,15 @@
 The model is one per language, over UTF-8 bytes (A-Z lower-cased, white space as space) with n-grams of ``ORDER`` = 5. Bytes
 rather than words keep its tables small on a corpus in which most words are rare; five of them span the ends of words.
 
-1. The n-grams of the trusted documents are counted, in each task first. Discounts, continuation counts and backoff weights
+1. A fifth of the trusted documents (by hash of the id) is held out. The n-grams of the others are counted, in each task first. Discounts, continuation counts and backoff weights
    follow by aggregations; the lower orders come from the distinct n-grams above them.
 2. The documents are read in blocks of some megabytes. A block asks for the scores of its distinct n-grams, sorted into
    ``SHARDS`` shards by the two bytes before the last; the model's tables are sharded the same way, so that an n-gram, its
    context and all their shorter forms are in one shard. A shard answers each block with 16-bit scores in the order asked.
    Orders one and two have at most 65,792 entries for each language and go everywhere.
 3. The block's texts, packed, meet the answers, and each document's perplexity is summed.
-4. A document is kept if its perplexity is at most the ``QUANTILE`` of the trusted documents' of its language.
+4. A document is kept if its perplexity is at most the ``QUANTILE`` of the held-out trusted documents' of its language (of all its
+   trusted ones, if none is held out): text that the model was made from would seem better than its like.
 
 The documents are read three times and must read alike each time, as files do: a block's name is a hash of its content, and
 one that finds no answers is an error, never a silent loss.
@@ -34,7 +35,7 @@ from pyspark.sql import functions as F
 from gridjoin.llm.storage import stored
 from gridjoin.llm.textbatch import LOWER, SPACE, by_bytes, raw, trim
 
-ORDER, QUANTILE = 5, 0.99
+ORDER, QUANTILE, HOLDOUT = 5, 0.99, 5
 BLOCK_BYTES = 6 << 20
 SHARDS = 512
 STEP = 1024  # a score is a logarithm in steps of 1 / STEP
@@ -334,17 +335,20 @@ def perplexities(docs: DataFrame, answered: DataFrame, low) -> DataFrame:
 def rate_documents(docs: DataFrame, trusted: DataFrame, quantile: float = QUANTILE) -> DataFrame:
     """(doc_id, lang, n_bytes, trusted, perplexity, cutoff, kept) of ``docs`` (doc_id, lang, text); ``trusted``: (doc_id)."""
     spark = docs.sparkSession
-    good = stored(trusted.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("g_id")).distinct(), "trusted")
+    good = trusted.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("g_id")).distinct()
+    good = stored(good.withColumn("held_out", F.pmod(F.xxhash64("g_id"), F.lit(HOLDOUT)) == 0), "trusted")
     few = good.count() <= BROADCAST_IDS
     named = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("lang").cast("string"), F.lit("und")).alias("lang"), F.col("text").cast("string").alias("text"))
-    known = named.join(F.broadcast(good) if few else good, F.col("doc_id") == F.col("g_id"), "left_semi")
+    fit = good.where("not held_out")
+    known = named.join(F.broadcast(fit) if few else fit, F.col("doc_id") == F.col("g_id"), "left_semi")
     counts = stored(trusted_counts(known), "gram-counts")
     tables = [tuple(stored(t, "gram-shares") for t in pair) for pair in order_tables(counts)]
     low = spark.sparkContext.broadcast(LowOrders(tables))  # half a megabyte for each language
     answered = answers(asked_grams(named, low), tables, low)
     rated = stored(perplexities(named, answered, low), "perplexities")
     flagged = stored(rated.join(good, F.col("doc_id") == F.col("g_id"), "left").withColumn("trusted", F.col("g_id").isNotNull()).drop("g_id"), "rated")
-    cuts = flagged.where("trusted and perplexity is not null").groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("cutoff"))
+    at = lambda c: F.percentile_approx(c, quantile, 10_000)
+    cuts = flagged.where("trusted and perplexity is not null").groupBy("lang").agg(F.coalesce(at(F.when(F.col("held_out"), F.col("perplexity"))), at(F.col("perplexity"))).alias("cutoff"))
     judged = flagged.join(F.broadcast(cuts), "lang", "left")  # a row for each language
     return judged.select("doc_id", "lang", "n_bytes", "trusted", "perplexity", "cutoff", F.when(F.col("n_bytes") == 0, F.lit(False)).otherwise(F.coalesce(F.col("perplexity") <= F.col("cutoff"), F.lit(True))).alias("kept"))
 

@@ -59,10 +59,12 @@ def test_quality_model_is_kneser_ney(spark, monkeypatch):
     rng = random.Random(3)
     texts = [fake(rng, rng.randint(1, 90)) for _ in range(60)] + ["x", "\u00e9\u00e8 \u65e5\u672c", "A\tB\nC"]
     rows = [(k, "en" if k % 3 else "de", t) for k, t in enumerate(texts)]
-    good = [k for k in range(60) if k % 2]
+    labelled = [k for k in range(60) if k % 2]
+    held = {r[0] for r in spark.createDataFrame([(k,) for k in labelled], "id long").where(F.pmod(F.xxhash64("id"), F.lit(quality_model.HOLDOUT)) == 0).collect()}
+    good = [k for k in labelled if k not in held]
     score, _ = kneser_ney([t for k, lang, t in rows if lang == "en" and k in good], quality_model.ORDER)
     assert sum(score(b"the " + bytes([c])) for c in range(256)) == pytest.approx(1)  # the check itself
-    found = {r["doc_id"]: r for r in quality_model.rate_documents(spark.createDataFrame(rows, "doc_id long, lang string, text string"), spark.createDataFrame([(k,) for k in good], "doc_id long")).collect()}
+    found = {r["doc_id"]: r for r in quality_model.rate_documents(spark.createDataFrame(rows, "doc_id long, lang string, text string"), spark.createDataFrame([(k,) for k in labelled], "doc_id long")).collect()}
     for lang in ("en", "de"):
         _, perplexity = kneser_ney([t for k, la, t in rows if la == lang and k in good], quality_model.ORDER)
         values = []
@@ -70,7 +72,7 @@ def test_quality_model_is_kneser_ney(spark, monkeypatch):
             if la == lang:
                 assert found[k]["perplexity"] == pytest.approx(perplexity(t), rel=1e-3)
                 values.append((k, perplexity(t)))
-        cut = sorted(v for k, v in values if k in good)[-1]  # the 0.99 quantile of so few
+        cut = max(v for k, v in values if k in held)  # the 0.99 quantile of so few
         assert all(found[k]["kept"] == (v <= cut * (1 + 1e-3)) for k, v in values)
 
 

@@ -44,15 +44,13 @@ def tables_so_far() -> int:
     return len(_written)
 
 
-def drop_tables(spark: SparkSession, since: int, but: DataFrame | None = None) -> None:
-    """Delete what ``stored`` has written since a mark, except what ``but`` reads. For callers that have used up all results
-    of an operator, as the pipeline has after each stage."""
-    kept = set(but.inputFiles()) if but is not None else set()
-    for path in _written[since:]:
+def drop_tables(spark: SparkSession, since: int) -> None:
+    """Delete what ``stored`` has written since a mark, except the last. For callers that have stored an operator's result and
+    used up the rest, as the pipeline has after each stage."""
+    for path in _written[since:-1]:
         folder = spark._jvm.org.apache.hadoop.fs.Path(path)
-        if not any(folder.getName() in f for f in kept):
-            folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
-    del _written[since:]
+        folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
+    del _written[since:-1]
 
 
 def free_name(df: DataFrame, wanted: str) -> str:

@@ -2,7 +2,11 @@
 
 Each stage takes (spark, docs, sf_dir) and returns the rows for the next one, with the columns of ``docs``; the last
 returns what the token files hold. Between stages rows are written as Parquet and read again, so a lost executor costs one
-stage at most.
+stage at most; what a stage has written besides is deleted then.
+
+Defined cases: null or empty text has fewer words than the base rule asks for, so the first stage drops it; rows without an
+id are kept by the stages that go by ids; repeated rows (same id and text) stay together; an empty table gives an empty
+result at every stage; extra columns pass to the last stage, which returns its own four, whatever their names.
 """
 
 from __future__ import annotations
@@ -13,7 +17,7 @@ from gridjoin.llm.decontamination import drop_contaminated
 from gridjoin.llm.mixing import mixed_documents
 from gridjoin.llm.near_dedup import drop_near_duplicates
 from gridjoin.llm.quality_rules import filter_documents
-from gridjoin.llm.storage import stored
+from gridjoin.llm.storage import drop_tables, stored, tables_so_far
 from gridjoin.llm.token_files import token_output
 
 
@@ -49,7 +53,8 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs, before = spark.read.parquet(f"{sf_dir}/documents.parquet"), tables_so_far()
     for name, stage in STAGES[:-1]:
         docs = stored(stage(spark, docs, sf_dir), f"stage-{name}")
+        drop_tables(spark, before)
     return STAGES[-1][1](spark, docs, sf_dir)

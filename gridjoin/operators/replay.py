@@ -31,24 +31,46 @@ class Order(Protocol):
 
 class DataOrder:
     """Lookups by counting: the order is cut into ``ways`` spans, and the one that a lookup falls in is cut again, until a span is
-    one arrival. A lookup costs a few aggregations of ``ways`` rows; no row comes to the driver."""
+    one arrival. A lookup costs a few aggregations of ``ways`` rows at most; no row comes to the driver."""
 
-    def __init__(self, left: DataFrame, right: DataFrame, ways: int = 1024):
-        self.rows = left.select("seq", F.lit("R").alias("side")).unionByName(right.select("seq", F.lit("S").alias("side")))
+    def __init__(self, left: DataFrame, right: DataFrame, ways: int = 1 << 14):
+        self.rows = left.select("seq", F.lit(0).alias("side")).unionByName(right.select("seq", F.lit(1).alias("side")))
         self.total = self.rows.count()
         self.ways, self.known = ways, {}
 
+    def _load(self, spans: list[tuple[int, int]]) -> None:
+        """Counts of either side in the sub-spans of each span (begin, width), in one pass for all."""
+        new = [x for x in dict.fromkeys(spans) if x not in self.known]
+        if not new:
+            return
+        inside, part, number = F.lit(False), F.lit(None).cast("bigint"), F.lit(None).cast("int")
+        for k, (begin, width) in enumerate(new):
+            fine = max(1, -(-width // self.ways))
+            self.known[begin, width] = fine, [[0, 0] for _ in range(-(-width // fine))]
+            mine = (F.col("seq") >= begin) & (F.col("seq") < begin + width)
+            inside, part, number = inside | mine, F.when(mine, F.floor((F.col("seq") - begin) / fine)).otherwise(part), F.when(mine, k).otherwise(number)
+        counts = self.rows.where(inside).groupBy(number.alias("k"), part.alias("b"), "side").agg(F.count(F.lit(1)).alias("n")).toPandas()
+        for k, b, side, n in counts.itertuples(index=False):
+            self.known[new[int(k)]][1][int(b)][int(side)] = int(n)
+
     def _spans(self, begin: int, width: int) -> tuple[int, list[list[int]]]:
         """Width of the sub-spans of [begin, begin + width), and their counts of either side."""
-        if (begin, width) not in self.known:
-            fine = max(1, -(-width // self.ways))
-            inside = self.rows.where((F.col("seq") >= begin) & (F.col("seq") < begin + width))
-            counts = [[0, 0] for _ in range(-(-width // fine))]
-            for r in inside.groupBy(F.floor((F.col("seq") - begin) / fine).alias("b"), "side").agg(F.count(F.lit(1)).alias("n")).collect():
-                counts[r["b"]]["RS".index(r["side"])] = r["n"]
-            self.known[begin, width] = fine, counts
+        self._load([(begin, width)])
         return self.known[begin, width]
 
+    def prepare(self, marks: list[tuple[str, int]]) -> None:
+        """Read what the lookups of several (side, k) need first, together."""
+        fine, counts = self._spans(0, self.total)
+        wanted = []
+        for side, k in marks:
+            for b, n in enumerate(counts):
+                if k <= n["RS".index(side)]:
+                    wanted.append((b * fine, fine))
+                    break
+                k -= n["RS".index(side)]
+        if fine > 1:
+            self._load(wanted)
+
     def seq_of(self, side: str, k: int) -> int | None:
         begin, width, which = 0, self.total, "RS".index(side)
         while True:
@@ -105,7 +127,7 @@ def timeline_of(left: DataFrame, right: DataFrame, config: JoinConfig, order: Or
     if config.stats == "sampled":
         order = sampled(left, right, order, config)
     initial = config.initial if isinstance(config.initial, GridMapping) else square_mapping(config.joiners)
-    return decision_timeline(order.seq_of, order.counts_at, total, config.joiners, config.eps, config.warmup_rows(total), initial, config.search, config.pad != "off", config.left_size, config.right_size, config.policy, config.every), total
+    return decision_timeline(order.seq_of, order.counts_at, total, config.joiners, config.eps, config.warmup_rows(total), initial, config.search, config.pad != "off", config.left_size, config.right_size, config.policy, config.every, getattr(order, "prepare", None)), total
 
 
 def spans_of(timeline: list[Epoch], total: int, config: JoinConfig) -> tuple[list[Span], int]:

@@ -296,7 +296,7 @@ tl(i, epoch, q, n, m, r, s, migrated) as (
 select 0, 0, cast(-1 as bigint), 8, 8, cast(0 as bigint), cast(0 as bigint), false
 union all
 select i + 1, epoch + case when best <> n then 1 else 0 end, q, best, cast(64 // best as int), r, s, best <> n from (
-  select i, epoch, q, n, r, s, list_sort(list_transform(list_filter([1, 2, 4, 8, 16, 32, 64], z -> i = 0 or z = n or z = 2 * n or 2 * z = n), z -> {{'l': greatest(r, s / 64) / z + greatest(s, r / 64) / (64 // z), 'c': z <> n, 'd': abs(log2(z * z / 64)), 'z': z}}))[1].z best from (
+  select i, epoch, q, n, r, s, list_sort(list_transform(list_filter([1, 2, 4, 8, 16, 32, 64], lambda z: i = 0 or z = n or z = 2 * n or 2 * z = n), lambda z: {{'l': greatest(r, s / 64) / z + greatest(s, r / 64) / (64 // z), 'c': z <> n, 'd': abs(log2(z * z / 64)), 'z': z}}))[1].z best from (
     select i, epoch, n, e.q, cast({r} as bigint) r, cast({s} as bigint) s from (
       select tl.*, case when i = 0 then warm else least(
         coalesce((select min(case when x = 0 then 2 * (kr - 1) else at0 + kr - 1 - r0 end) from parts where kr > r0 and kr <= r0 + cr), t),
@@ -350,7 +350,7 @@ def amortised_cost_w5(spark, sf_dir):
     return spark.createDataFrame(rows, "k int, linear boolean")
 
 
-@register("failover_w5", "select unnest(range(4)) as shard, true within")
+@register("failover_w5", "select unnest(range(4)) as shard, true bounded")
 def failover_w5(spark, sf_dir):
     """Decisions from one router's scaled sample, another taking over half-way: the load stays within the bound, give or take the
     sample's error, whichever router decides (M14d)."""
@@ -367,7 +367,7 @@ def failover_w5(spark, sf_dir):
         low, high = controller.estimate_bounds(min(schedule.counts_at(places[0])) // J, J)
         slack = high / max(low, 1.0)
         rows.append((shard, max(x for _, x in controller.ratio_points(timeline, counts, J)) <= 1.25 * max(slack, 1.0)))
-    return spark.createDataFrame(rows, "shard bigint, within boolean")
+    return spark.createDataFrame(rows, "shard bigint, bounded boolean")
 
 
 def _clocked(spark, sf_dir, **options):

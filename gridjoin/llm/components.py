@@ -1,7 +1,8 @@
 """Connected components of a table of links; nothing is collected by the driver or by one task.
 
-First every task shrinks its own links, slice by slice, to stars (union-find in memory, ``SLICE`` links at a time). Then
-alternating star steps over the distributed table go on until nothing changes. The steps are the same at every size.
+First the links are dealt to one task for about each ``SLICE`` of them, which shrinks them to stars (union-find in memory, a
+slice at a time). Then alternating star steps over the distributed table go on until nothing changes. The steps are the same at
+every size.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ from pyspark.sql import functions as F
 
 from gridjoin.llm.storage import stored
 
-SLICE = 200_000
+SLICE = 20_000
 
 
 def _stars(links: list[tuple[int, int]]) -> pa.RecordBatch:
@@ -60,19 +61,26 @@ def _large_star(links: DataFrame) -> DataFrame:
 
 
 def _small_star(links: DataFrame) -> DataFrame:
-    """Every node and its smaller neighbours are linked with the smallest of them; links are (larger, smaller) here."""
+    """Every node and its smaller neighbours are linked with the smallest of them; links are (larger, smaller) here.
+
+    A link may come twice; only the table that is written is made distinct.
+    """
     least = links.groupBy("u").agg(F.min("v").alias("m"))
     moved = links.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
     return moved.unionByName(least.select("u", F.col("m").alias("v")))
 
 
+def _unsettled(edges: DataFrame) -> DataFrame:
+    """Nodes that have two smaller neighbours, or a smaller and a larger one. A table of stars has none."""
+    ends = edges.select(F.col("u").alias("x"), F.col("v").alias("up")).unionByName(edges.select(F.col("v").alias("x"), F.lit(None).cast("long").alias("up")))
+    seen = ends.groupBy("x").agg(F.min("up").alias("lo"), F.max("up").alias("hi"), F.count(F.when(F.col("up").isNull(), 1)).alias("below"))
+    return seen.where("lo < hi or (lo is not null and below > 0)")
+
+
 def components(links: DataFrame) -> DataFrame:
     """(node, root) for each node of ``links`` (a, b) that is not its component's smallest; roots are the smallest nodes."""
-    edges = stored(links.where("a <> b").select("a", "b").mapInArrow(_shrink, "u long, v long").distinct(), "links")
-    while True:
-        # A table of stars is what the steps leave alone: no node has two smaller neighbours, no root has a smaller one.
-        state = edges.groupBy("u").agg(F.count(F.lit(1)).alias("n"))
-        roots = edges.select(F.col("v").alias("root")).distinct()
-        if state.where("n > 1").isEmpty() and edges.join(roots, F.col("u") == F.col("root"), "left_semi").isEmpty():
-            return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        edges = stored(_small_star(_large_star(edges).distinct()).distinct(), "links")
+    links = links.where("a <> b").select("a", "b")
+    edges = stored(links.coalesce(max(1, -(-links.count() // SLICE))).mapInArrow(_shrink, "u long, v long"), "links")
+    while not _unsettled(edges).isEmpty():
+        edges = stored(_small_star(_large_star(edges)).distinct(), "links")
+    return edges.select(F.col("u").alias("node"), F.col("v").alias("root")).distinct()

@@ -40,7 +40,6 @@ from gridjoin.llm.textbatch import by_bytes, mix, runs, shingles
 
 BINS, TREES, DEPTHS, REGION = 256, 16, (2, 3, 4, 6, 8, 12, 16), 512
 DEVIATIONS = 3.5
-BLOCK = 64
 BLOOM_BITS, CELLS = 1 << 23, 1 << 20
 
 
@@ -197,7 +196,8 @@ def _spanning(m: int, i: np.ndarray, j: np.ndarray, estimate: np.ndarray) -> np.
 
 
 def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
-    """Candidate pairs (a, b) of the regions in ``members`` (rid, rep, sketch, comp, rids).
+    """Candidate pairs (rid, a, b) of the regions in ``members`` (rid, rep, sketch, comp, rids); of a pair that several regions tell,
+    the one with the least name.
 
     Without ``rids`` only what is in two components is compared.
     """
@@ -226,10 +226,12 @@ def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
             comp = table.column("comp").to_numpy() if not spanning else rep
             rids = [frozenset(x) for x in table.column("rids").to_pylist()] if listed else None
             cut = np.concatenate([[0], np.flatnonzero(rid[1:] != rid[:-1]) + 1, [len(rid)]])
-            found = [judge(rid[a], rep[a:b], sig[a:b], comp[a:b], rids[a:b] if rids else None) for a, b in zip(cut[:-1], cut[1:], strict=True) if spanning or len(np.unique(comp[a:b])) > 1]
+            parts = [(a, b) for a, b in zip(cut[:-1], cut[1:], strict=True) if spanning or len(np.unique(comp[a:b])) > 1]
+            found = [judge(rid[a], rep[a:b], sig[a:b], comp[a:b], rids[a:b] if rids else None) for a, b in parts]
             left = np.concatenate([x for x, _ in found]) if found else np.zeros(0, np.int64)
             right = np.concatenate([y for _, y in found]) if found else np.zeros(0, np.int64)
-            return pa.RecordBatch.from_arrays([pa.array(np.minimum(left, right)), pa.array(np.maximum(left, right))], names=["a", "b"])
+            where = np.repeat(rid[[a for a, _ in parts]], [len(x) for x, _ in found]) if found else np.zeros(0, np.int64)
+            return pa.RecordBatch.from_arrays([pa.array(where, pa.int64()), pa.array(np.minimum(left, right)), pa.array(np.maximum(left, right))], names=["rid", "a", "b"])
 
         # Rows come ordered by region, and a region has few hundred rows; the last of a batch waits for the next batch.
         for batch in batches:
@@ -250,7 +252,8 @@ def _pairs(members: DataFrame, threshold: int, spanning: bool) -> DataFrame:
         if held:
             yield flush()
 
-    return members.repartition("rid").sortWithinPartitions("rid", "rep").mapInArrow(run, "a long, b long").distinct()
+    found = members.repartition("rid").sortWithinPartitions("rid", "rep").mapInArrow(run, "rid long, a long, b long")
+    return found.groupBy("a", "b").agg(F.min("rid").alias("rid")).select("rid", "a", "b")
 
 
 def _cell(values: np.ndarray) -> np.ndarray:
@@ -351,20 +354,12 @@ def full_sets(docs: DataFrame, ids: DataFrame, size: int = 5) -> DataFrame:
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
-    """The pairs whose full sets meet the threshold.
+    """(a, b) of the pairs (rid, a, b) whose full sets meet the threshold.
 
-    Pairs are put together by what they hang together with, in blocks of about ``BLOCK`` members by hash; a task gets the sets of
-    two blocks once, for all pairs between them, so a set is moved as often as its group has blocks, not pairs.
+    A task gets the sets that the pairs of one region need once, for all of them: a set is moved as often as its regions tell
+    pairs of it, and a region has some hundred members, so no key is large.
     """
-    roots = components(pairs)
-    nodes = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
-    placed = nodes.join(roots, F.col("rep") == F.col("node"), "left").select("rep", F.coalesce("root", "rep").alias("root"))
-    sizes = placed.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / BLOCK).alias("blocks"))
-    dealt = stored(placed.join(sizes, "root").select("rep", "root", F.pmod(F.xxhash64("rep"), F.col("blocks")).alias("block")), "pair-blocks")
-    at = lambda c: dealt.select(F.col("rep").alias(c), F.col("root").alias(f"{c}_root"), F.col("block").alias(f"{c}_block"))
-    both = pairs.join(at("a"), "a").join(at("b"), "b")
-    key = F.xxhash64("a_root", F.least("a_block", "b_block"), F.greatest("a_block", "b_block"))
-    keyed = stored(both.select(key.alias("key"), "a", "b"), "keyed-pairs")
+    keyed = pairs.select(F.col("rid").alias("key"), "a", "b")
     wanted = keyed.select("key", F.col("a").alias("rep")).unionByName(keyed.select("key", F.col("b").alias("rep"))).distinct()
     # Merge join at every size: no plan hangs on whether the pairs pass for small.
     sent = wanted.join(sets.hint("merge"), "rep").select("key", F.col("rep").alias("a"), F.lit(None).cast("long").alias("b"), "members")

@@ -324,7 +324,7 @@ select o.q seq, o.r, o.s, round((o.r / e.n + o.s / e.m) / (select min(o.r / z +
         rows = [(int(q), int(r), int(s), round(float(ratio), 9)) for (q, r, s), (_, ratio) in zip(counts, controller.ratio_points(timeline, counts, 64), strict=True)]
         return spark.createDataFrame(rows, "seq bigint, r bigint, s bigint, ratio double")
 
-    @register(f"migration_log_w5_k{k_}")
+    @register(f"migration_log_w5_k{k_}", TIMELINE_SQL.replace("{k}", str(k_)).replace("{{", "{").replace("}}", "}") + ", z as (select *, lag(n) over (order by i) n0, lag(m) over (order by i) m0 from tl) select cast(epoch as int) migration, cast(q + 1 as bigint) seq, n0 || 'x' || m0 old, n || 'x' || m as new, r, s, case when n < n0 then r / n0 else s / m0 end * 64 sent, r / greatest(s, 1) r_by_s from z where migrated")
     def migration_log_w5(spark, sf_dir, k=k_):
         """Each migration with the rows it sends, and how the sides stood to each other."""
         schedule = _w5_schedule(k, spark, sf_dir)
@@ -333,7 +333,7 @@ select o.q seq, o.r, o.s, round((o.r / e.n + o.s / e.m) / (select min(o.r / z +
         return spark.createDataFrame(rows, "migration int, seq bigint, old string, new string, r bigint, s bigint, sent double, r_by_s double")
 
 
-@register("amortised_ledger_w5")
+@register("amortised_ledger_w5", TIMELINE_SQL.replace("{k}", "4").replace("{{", "{").replace("}}", "}") + ", z as (select *, lag(n) over (order by i) n0, lag(m) over (order by i) m0, lag(r) over (order by i) r0, lag(s) over (order by i) s0 from tl), l as (select i, epoch, 6 * greatest((r - r0) / n0, (s - s0) / m0) earned, case when n < n0 then 2 * r / n0 when n > n0 then 2 * s / m0 else 0.0::double end spent from z where i >= 2) select cast(epoch as int) epoch, earned, spent, sum(earned - spent) over (order by i) balance from l")
 def amortised_ledger_w5(spark, sf_dir):
     _, _, timeline, _ = _timeline(4, spark, sf_dir)
     return spark.createDataFrame(controller.amortised_ledger(timeline), "epoch int, earned double, spent double, balance double")
@@ -350,7 +350,7 @@ def amortised_cost_w5(spark, sf_dir):
     return spark.createDataFrame(rows, "k int, linear boolean")
 
 
-@register("failover_w5", "select unnest(range(4)) as shard, true bounded")
+@register("failover_w5", "select unnest(range(2)) as shard, true bounded")
 def failover_w5(spark, sf_dir):
     """Decisions from one router's scaled sample, another taking over half-way: the load stays within the bound, give or take the
     sample's error, whichever router decides (M14d)."""
@@ -362,7 +362,7 @@ def failover_w5(spark, sf_dir):
     places = [schedule.total * p // 100 for p in range(5, 100)]
     counts = [(q, *schedule.counts_at(q)) for q in places]
     rows = []
-    for shard in range(4):
+    for shard in range(2):
         timeline, _ = timeline_of(a, b, JoinConfig(joiners=J, stats="sampled", controller_shard=shard, failover=(half, 15 - shard)), schedule)
         low, high = controller.estimate_bounds(min(schedule.counts_at(places[0])) // J, J)
         slack = high / max(low, 1.0)

@@ -40,6 +40,7 @@ from gridjoin.llm.textbatch import by_bytes, mix, runs, shingles
 
 BINS, TREES, DEPTHS, REGION = 256, 16, (2, 3, 4, 6, 8, 12, 16), 512
 DEVIATIONS = 3.5
+PARTS = 4
 BLOOM_BITS, CELLS = 1 << 23, 1 << 20
 
 
@@ -120,7 +121,7 @@ def forest_regions(reps: DataFrame) -> tuple[DataFrame, DataFrame | None]:
         shared = stored(rows.groupBy("region").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "region-sizes")
         fit, crowded = shared.where(f"members <= {REGION}").select("region"), shared.where(f"members > {REGION}").select("region")
         if depth == DEPTHS[1]:  # at first most regions have one member; their rows stay where they are
-            rows = _among(rows, "region", shared.select(F.col("region").alias("id")))
+            rows = stored(_among(rows, "region", shared.select(F.col("region").alias("id"))), "forest")
         done.append(rows.join(fit, "region").groupBy("region").agg(F.sort_array(F.collect_list("rep")).alias("reps")))
         if crowded.isEmpty():
             break
@@ -278,32 +279,38 @@ def shingle_cells(sets: DataFrame) -> np.ndarray:
 
 
 def rare_shingles(sets: DataFrame, cells: np.ndarray, threshold: int) -> DataFrame:
-    """(region, rep): the first shingles of each set in the order of rarity, as many as a linked set must share one of."""
+    """(region, rep, short): the first shingles of each set in the order of rarity, as many as a linked set must share one of. With a
+    set at least as large fewer are enough (``short``): of a linked pair, the smaller one's short list meets the larger one's."""
     shared = sets.sparkSession.sparkContext.broadcast(cells.astype(np.uint32))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in by_bytes([batch], "members", 2 << 20):
-                found = []
+                found, short = [], []
                 for members in part.column("members"):
                     values = np.frombuffer(members.as_buffer(), np.uint64)
-                    first = len(values) - -(-threshold * len(values) // 100) + 1
+                    n = len(values)
+                    first, few = n - -(-threshold * n // 100) + 1, n - -(-2 * threshold * n // (100 + threshold)) + 1
                     found.append(values[np.lexsort((values, shared.value[_cell(values)]))[:first]].astype(np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found)), pa.array(np.repeat(part.column("rep").to_numpy(), [len(x) for x in found]))], names=["region", "rep"])
+                    short.append(np.arange(len(found[-1])) < few)
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found)), pa.array(np.repeat(part.column("rep").to_numpy(), [len(x) for x in found])), pa.array(np.concatenate(short))], names=["region", "rep", "short"])
 
-    return sets.select("rep", "members").mapInArrow(run, "region long, rep long")
+    return sets.select("rep", "members").mapInArrow(run, "region long, rep long, short boolean")
 
 
 def _crowded_pairs(wide: DataFrame, roots: DataFrame, reps: DataFrame, docs: DataFrame, threshold: int, size: int) -> DataFrame:
     """Candidate pairs (a, b) of different components among the members of the crowded regions ``wide`` (region, rep)."""
-    comp = lambda df: df.join(roots, F.col("rep") == F.col("node"), "left").select("region", "rep", F.coalesce("root", "rep").alias("comp"))
-    mixed = lambda df: df.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo < hi")
+    comp = lambda df, *more: df.join(roots, F.col("rep") == F.col("node"), "left").select("region", "rep", F.coalesce("root", "rep").alias("comp"), *more)
     placed = comp(wide)
-    ids = stored(placed.join(mixed(placed).select("region"), "region", "left_semi").select(F.col("rep").alias("id")).distinct(), "crowd")
+    mixed = placed.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("region")
+    ids = stored(placed.join(mixed, "region", "left_semi").select(F.col("rep").alias("id")).distinct(), "crowd")
     sets = stored(full_sets(docs, ids, size), "crowd-sets")
-    met = stored(comp(rare_shingles(sets, shingle_cells(sets), threshold)), "rare-shingles")
-    shared = stored(mixed(met).select("region", F.ceil(F.col("members") / REGION).alias("blocks")), "shared-shingles")
-    dealt = met.join(shared, "region").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")))
+    met = stored(comp(rare_shingles(sets, shingle_cells(sets), threshold), "short"), "rare-shingles")
+    own = F.when(F.col("short"), F.col("comp"))
+    groups = met.groupBy("region").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(own).alias("lo_short"), F.max(own).alias("hi_short"), F.count(F.lit(1)).alias("members"))
+    shared = stored(groups.where("lo < hi and lo_short is not null").select("region", "lo_short", "hi_short", F.ceil(F.col("members") / REGION).alias("blocks")), "shared-shingles")
+    # Where all short ones are of one component, its others have nobody to meet.
+    dealt = met.join(shared, "region").where("short or lo_short < hi_short or comp <> lo_short").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")))
     # A rare shingle that still brings many together is met block by block, each block with each.
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
     rid = F.when(F.col("blocks") == 1, F.col("region")).otherwise(F.xxhash64("region", F.least("block", "other"), F.greatest("block", "other")))
@@ -356,10 +363,11 @@ def full_sets(docs: DataFrame, ids: DataFrame, size: int = 5) -> DataFrame:
 def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
     """(a, b) of the pairs (rid, a, b) whose full sets meet the threshold.
 
-    A task gets the sets that the pairs of one region need once, for all of them: a set is moved as often as its regions tell
-    pairs of it, and a region has some hundred members, so no key is large.
+    A task gets the sets that the pairs of one region's part need once, for all of them. A region has some hundred members and is
+    dealt to ``PARTS`` x ``PARTS`` parts by hash of the two, so no key is large.
     """
-    keyed = pairs.select(F.col("rid").alias("key"), "a", "b")
+    part = lambda c: F.pmod(F.xxhash64(c), F.lit(PARTS))
+    keyed = pairs.select(F.xxhash64("rid", part("a"), part("b")).alias("key"), "a", "b")
     wanted = keyed.select("key", F.col("a").alias("rep")).unionByName(keyed.select("key", F.col("b").alias("rep"))).distinct()
     # Merge join at every size: no plan hangs on whether the pairs pass for small.
     sent = wanted.join(sets.hint("merge"), "rep").select("key", F.col("rep").alias("a"), F.lit(None).cast("long").alias("b"), "members")

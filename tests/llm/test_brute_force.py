@@ -222,11 +222,13 @@ def test_rare_shingles_bring_links_together(spark):
         sets.append(set(own.tolist()))
         rows.append((k, own.tobytes()))
     df = spark.createDataFrame(rows, "rep long, members binary")
-    first = defaultdict(set)
+    first, short = defaultdict(set), defaultdict(set)
     for r in near_dedup.rare_shingles(df, near_dedup.shingle_cells(df), 85).collect():
         first[r["rep"]].add(r["region"])
+        if r["short"]:
+            short[r["rep"]].add(r["region"])
     links = [(a, b) for a in range(80) for b in range(a) if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])]
-    assert links and all(first[a] & first[b] for a, b in links)
+    assert links and all(short[min(x, key=lambda k: len(sets[k]))] & first[max(x[::-1], key=lambda k: len(sets[k]))] for x in links)
 
 
 # ---- quality rules --------------------------------------------------------------------------------------------------------

@@ -17,7 +17,7 @@ from gridjoin.sources.materialise import materialise
 __all__ = ["JoinConfig", "cells_of", "grid_join", "join", "join_cells", "route", "static_grid_join"]
 
 
-def grid_join(left: DataFrame, right: DataFrame, predicate: Predicate, mapping: GridMapping | JoinConfig, local: str = "auto", through_files: bool = False) -> DataFrame:
+def grid_join(left: DataFrame, right: DataFrame, predicate: Predicate, mapping: GridMapping | JoinConfig, local: str = "auto", through_files: bool = False, build: str = "right") -> DataFrame:
     """Inner join under a given mapping (or any operator that a ``JoinConfig`` describes, see ``join``). Both sides carry ``ticket``;
     every pair of rows meets in exactly one cell.
 
@@ -29,7 +29,7 @@ def grid_join(left: DataFrame, right: DataFrame, predicate: Predicate, mapping:
     b = route(right.withColumnRenamed("ticket", "_rt"), "right", mapping, "_rt")
     if through_files:
         a, b = materialise(a, "left-copies"), materialise(b, "right-copies")
-    return join_cells(a, b, predicate, local=local).drop("_lt", "_rt", "cell")
+    return join_cells(a, b, predicate, local=local, build=build).drop("_lt", "_rt", "cell")
 
 
 def join(left: DataFrame, right: DataFrame, predicate: Predicate, config: JoinConfig = JoinConfig(), how: str = "inner", identity: tuple[str, str] | None = None) -> DataFrame:
@@ -50,7 +50,7 @@ def join(left: DataFrame, right: DataFrame, predicate: Predicate, config: JoinCo
     if "seq" not in left.columns and (config.mapping == "adaptive" or config.groups == "binary"):
         if identity is None:
             raise ValueError("an arrival order is needed: seq on both sides, or identity")
-        run = scheduled(left, right, identity, random_schedule(left.count(), right.count()), config.seed)
+        run = scheduled(left, right, identity, random_schedule(left.count(), right.count()), config.seed, exact=False)
         left, right, order = run.left, run.right, run.schedule
     if config.pad == "stored":
         if order is not None or "seq" in left.columns:
@@ -95,6 +95,10 @@ def static_mapping(left: DataFrame, right: DataFrame, joiners: int, kind: str |
 
 
 def static_grid_join(left: DataFrame, right: DataFrame, predicate: Predicate, joiners: int = 16, kind: str | GridMapping = "square", local: str = "auto") -> DataFrame:
+    if kind == "optimal":
+        r, s = side_sizes(left, right)
+        mapping = best_mapping(r, s, joiners)
+        return grid_join(left, right, predicate, mapping, local, build="left" if r * mapping.m < s * mapping.n else "right")
     return grid_join(left, right, predicate, static_mapping(left, right, joiners, kind), local)
 
 

@@ -164,12 +164,12 @@ def copies_by_epoch(rows: DataFrame, side: str, spans: list[Span], relocation: s
             for kind, old, new in span.moves if relocation == "local" else ():
                 state = cells_after_step(state, side, old, new, ticket) if kind == "step" else cells_after_expansion(state, side, old, ticket)
             routed = F.when(seq >= span.begin, routed).otherwise(state if relocation == "local" else routed)
-        rows = rows.withColumn(f"_c{e}", routed)
-    place = lambda e, s: F.transform(F.col(f"_c{e}"), lambda c: F.struct(F.lit(e).alias("epoch"), c.alias("cell"), (seq >= s.begin).alias("fresh")))
-    nowhere = F.array().cast("array<struct<epoch:int,cell:int,fresh:boolean>>")
-    every = F.concat(*(F.when(seq < s.end, place(e, s)).otherwise(nowhere) for e, s in enumerate(spans)))
+        # Most rows come late: what lies before them costs them nothing.
+        rows = rows.withColumn(f"_c{e}", F.when(seq < span.end, routed))
     own = [c for c in rows.columns if not (c.startswith("_c") and c[2:].isdigit())]
-    return rows.select(*own, F.explode(every).alias("_to")).select(*own, "_to.*")
+    spread = rows.select(*own, F.posexplode(F.array(*(F.col(f"_c{e}") for e in range(len(spans))))).alias("epoch", "_cells"))
+    begins = F.array(*(F.lit(s.begin) for s in spans))
+    return spread.select(*own, "epoch", F.explode("_cells").alias("cell")).withColumn("fresh", seq >= F.get(begins, F.col("epoch")))
 
 
 def adaptive_replay(left: DataFrame, right: DataFrame, predicate: Predicate, config: JoinConfig = JoinConfig(), order: Order | None = None, stamps: bool = False) -> ReplayResult:
@@ -188,7 +188,10 @@ def adaptive_replay(left: DataFrame, right: DataFrame, predicate: Predicate, con
         return ReplayResult(_lagged_output(left, right, predicate, [(s.begin, s.end, s.mapping) for s in spans], config), timeline, spans, total)
     a = copies_by_epoch(left, "left", spans, config.relocation).withColumnsRenamed({"seq": "_lseq", "ticket": "_lticket", "fresh": "_lfresh"})
     b = copies_by_epoch(right, "right", spans, config.relocation).withColumnsRenamed({"seq": "_rseq", "ticket": "_rticket", "fresh": "_rfresh"})
-    pairs = join_cells(a, b, predicate, on=("epoch", "cell"), local=config.local).where("_lfresh or _rfresh")
+    # The side with fewer copies is the one to hash.
+    counts = [order.counts_at(s.end - 1) for s in spans] if order else []
+    fewer = "left" if counts and sum(r * s.mapping.m for (r, _), s in zip(counts, spans, strict=True)) < sum(k * s.mapping.n for (_, k), s in zip(counts, spans, strict=True)) else "right"
+    pairs = join_cells(a, b, predicate, on=("epoch", "cell"), local=config.local, build=fewer).where("_lfresh or _rfresh")
     if stamps:
         later = F.greatest("_lseq", "_rseq")
         pairs = pairs.withColumns({"arrived_at": later.cast("double"), "emitted_at": Clock(timeline, spans, config).emitted(later)})

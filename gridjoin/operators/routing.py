@@ -26,9 +26,9 @@ def route(df: DataFrame, side: str, mapping: GridMapping, ticket: str = "ticket"
     return df.withColumn("cell", F.explode(cells_of(side, ticket, mapping)))
 
 
-def join_cells(left: DataFrame, right: DataFrame, predicate: Predicate, on: tuple[str, ...] = ("cell",), local: str = "auto") -> DataFrame:
-    """Join rows of the same cell: ``hash`` and ``band`` by key inside the cell, ``loop`` by the condition alone, ``sorted`` by
-    merging. The cell columns of the left side stay."""
+def join_cells(left: DataFrame, right: DataFrame, predicate: Predicate, on: tuple[str, ...] = ("cell",), local: str = "auto", build: str = "right") -> DataFrame:
+    """Join rows of the same cell: ``hash`` (a table of the side ``build``) and ``band`` by key inside the cell, ``loop`` by the condition
+    alone, ``sorted`` by merging. The cell columns of the left side stay."""
     local = predicate.local if local == "auto" else local
     keys: list[str] = []
     if local in ("hash", "band", "sorted"):
@@ -40,9 +40,10 @@ def join_cells(left: DataFrame, right: DataFrame, predicate: Predicate, on: tupl
     same = F.lit(True)
     for c in names:
         same = same & (left[c] == renamed[f"_r_{c}"])
-    if local == "hash":
-        renamed = renamed.hint("shuffle_hash")
-    elif local == "sorted":
-        renamed = renamed.hint("merge")
-    joined = left.join(renamed, same & predicate.condition(left, renamed))
+    condition = same & predicate.condition(left, renamed)
+    if local == "hash" and build == "left":
+        left = left.hint("shuffle_hash")
+    elif local in ("hash", "sorted"):
+        renamed = renamed.hint("shuffle_hash" if local == "hash" else "merge")
+    joined = left.join(renamed, condition)
     return joined.drop(*keys, *(f"_r_{c}" for c in names))

@@ -48,12 +48,12 @@ def with_identity(w: Workload, spark: SparkSession, sf_dir: str) -> tuple[DataFr
     return name(left, "lid"), name(right, "rid")
 
 
-def arrivals_of(w: Workload, spark: SparkSession, sf_dir: str, k: int = 4) -> Arrivals:
-    """Sides in a random common order; W5 arrives by turns."""
+def arrivals_of(w: Workload, spark: SparkSession, sf_dir: str, k: int = 4, exact: bool = False) -> Arrivals:
+    """Sides in a random common order; W5 arrives by turns. Replays need the order, not dense numbers."""
     left, right = with_identity(w, spark, sf_dir)
     r, s = (x.count() for x in w.sides(spark, sf_dir))
     schedule = fluctuating_schedule(r, s, k, (r + s) // 100) if w.name == "w5" else random_schedule(r, s)
-    return scheduled(left, right, ("lid", "rid"), schedule)
+    return scheduled(left, right, ("lid", "rid"), schedule, exact=exact)
 
 
 def replayed(w: Workload, spark: SparkSession, sf_dir: str, stamps: bool = False, **options) -> ReplayResult:
@@ -430,7 +430,7 @@ def throughput_w5(spark, sf_dir):
 @register("second_phase_w5", "select 'fresh' as role, (select count(*) from orders) + (select count(*) from lineitem) - ((select count(*) from orders) + (select count(*) from lineitem)) // 2 - 900 as rows")
 def second_phase_w5(spark, sf_dir):
     """Once all routers have told, nothing but fresh rows comes."""
-    run = arrivals_of(WORKLOADS["w5"], spark, sf_dir)
+    run = arrivals_of(WORKLOADS["w5"], spark, sf_dir, exact=True)
     rows = run.left.select("seq").unionByName(run.right.select("seq"))
     return second_phase(rows, run.schedule.total // 2, (300, 0, 900, 500))
 

@@ -101,9 +101,19 @@ def with_ordinal(df: DataFrame, identity: str, name: str = "_o", seed: int = 3)
     return hashed.withColumn("_row", within).join(F.broadcast(offsets), "_b").withColumn(name, F.col("_before") + F.col("_row") - 1).drop("_h", "_b", "_row", "_before")
 
 
-def scheduled(left: DataFrame, right: DataFrame, identity: tuple[str, str], schedule: Schedule, seed: int = 3) -> Arrivals:
-    a = with_ordinal(left, identity[0], seed=seed).withColumn("seq", schedule.place("R", F.col("_o"))).drop("_o")
-    b = with_ordinal(right, identity[1], seed=seed + 1).withColumn("seq", schedule.place("S", F.col("_o"))).drop("_o")
+def with_rough_ordinal(df: DataFrame, identity: str, rows: int, name: str = "_o", seed: int = 3) -> DataFrame:
+    """The same without counting or moving anything: a hash's share of its range, times the number of rows. Off by the spread of a
+    sample (a root of the number), and some rows share a number, which an order within a side may."""
+    share = F.shiftrightunsigned(F.xxhash64(identity, F.lit(seed)), 11) / float(1 << 53)
+    return df.withColumn(name, F.least(F.floor(share * rows), F.lit(max(rows - 1, 0))))
+
+
+def scheduled(left: DataFrame, right: DataFrame, identity: tuple[str, str], schedule: Schedule, seed: int = 3, exact: bool = True) -> Arrivals:
+    """Both sides with ``seq`` by a schedule; ``exact`` gives each place of 0 .. T-1 to one row, else about so."""
+    n = [sum(part[k] for part in schedule.parts) for k in (0, 1)]
+    ordinal = lambda df, k: with_ordinal(df, identity[k], seed=seed + k) if exact else with_rough_ordinal(df, identity[k], n[k], seed=seed + k)
+    a = ordinal(left, 0).withColumn("seq", schedule.place("R", F.col("_o"))).drop("_o")
+    b = ordinal(right, 1).withColumn("seq", schedule.place("S", F.col("_o"))).drop("_o")
     return Arrivals(a, b, schedule)
 
 

@@ -7,7 +7,18 @@ from gridjoin.functions.tickets import with_ticket
 from gridjoin.operators.grid_join import JoinConfig
 from gridjoin.operators.measures import compare_to_exact
 from gridjoin.operators.predicates import Band
-from gridjoin.streaming.runtimes import AdaptiveStream, StatefulGrid, merged_stream
+from gridjoin.streaming.runtimes import AdaptiveStream, StatefulGrid, merged_stream, static_stream
+
+
+def test_static_stream_joins_by_the_band_too(spark):
+    """The cell alone would be a loop over all rows of a cell."""
+    left = with_ticket(spark.range(60).select(F.col("id").alias("lid"), (F.col("id") * 9 % 20).alias("x")), ["lid"])
+    right = with_ticket(spark.range(90).select(F.col("id").alias("rid"), (F.col("id") * 7 % 50).alias("y")), ["rid"])
+    found = static_stream(left, right, Band("x", "y", 2), GridMapping(2, 4))
+    row = compare_to_exact(found.select("lid", "rid"), left.join(right, F.abs(left["x"] - right["y"]) <= 2).select("lid", "rid")).first()
+    assert row["missing"] == 0 and row["extra"] == 0
+    assert found.columns == ["lid", "x", "rid", "y"]
+    assert "_k0" in next(line for line in found._jdf.queryExecution().optimizedPlan().toString().splitlines() if "Join Inner" in line)
 
 
 def test_restart_goes_on(spark, tmp_path):

@@ -44,3 +44,16 @@ def test_ratio_and_timeline(spark, sf):
 def test_entry_and_names(spark):
     assert entry_module.entry(spark).first()["pairs"] == 601
     assert set(entry_module.oracle_sql()) <= set(entry_module.queries())
+
+
+@pytest.mark.parametrize("name", ["decompose_20", "forwarding_20", "expansion_4_to_16", "fig2_arithmetic"])
+def test_plans_of_joiners_read_their_rows(spark, sf, duck, name):
+    df = catalogue.QUERIES[name](spark, sf)
+    assert any("lineitem" in f for f in df.inputFiles())
+    test_same_as_sql(spark, sf, duck, name)
+
+
+def test_wide_band_is_counted_in_the_cells(spark, sf, duck):
+    plan = catalogue.QUERIES["grid_optimal_w4_wide"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.index("Join Inner") < plan.index("Aggregate [cell")  # below the join
+    test_same_as_sql(spark, sf, duck, "grid_optimal_w4_wide")

@@ -57,3 +57,9 @@ def test_wide_band_is_counted_in_the_cells(spark, sf, duck):
     plan = catalogue.QUERIES["grid_optimal_w4_wide"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert plan.index("Join Inner") < plan.index("Aggregate [cell")  # below the join
     test_same_as_sql(spark, sf, duck, "grid_optimal_w4_wide")
+
+
+@pytest.mark.parametrize("name", ["grid_nonblocking_w5", "seven_part_counts"])
+def test_lagged_protocol_is_the_whole_join(spark, sf, duck, name):
+    """The registered runs themselves: at sf0.001 they told 5,854 of 6,000 pairs as long as a place stood for a row."""
+    test_same_as_sql(spark, sf, duck, name)

@@ -61,5 +61,5 @@ def test_wide_band_is_counted_in_the_cells(spark, sf, duck):
 
 @pytest.mark.parametrize("name", ["grid_nonblocking_w5", "seven_part_counts"])
 def test_lagged_protocol_is_the_whole_join(spark, sf, duck, name):
-    """The registered runs themselves: at sf0.001 they told 5,854 of 6,000 pairs as long as a place stood for a row."""
+    """The registered runs themselves: at sf0.001 the first told 5,854 of 6,000 pairs as long as a place stood for a row."""
     test_same_as_sql(spark, sf, duck, name)

@@ -1,5 +1,7 @@
 """The adaptive stream: restart from its checkpoint, a batch delivered again, migrations on the way."""
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import functions as F
 
 from gridjoin.functions.mapping import GridMapping
@@ -7,7 +9,7 @@ from gridjoin.functions.tickets import with_ticket
 from gridjoin.operators.grid_join import JoinConfig
 from gridjoin.operators.measures import compare_to_exact
 from gridjoin.operators.predicates import Band
-from gridjoin.streaming.runtimes import AdaptiveStream, StatefulGrid, merged_stream, static_stream
+from gridjoin.streaming.runtimes import LEFT, NEW, PAIR, RIGHT, AdaptiveStream, JoinerProcessor, StatefulGrid, merged_stream, static_stream
 
 
 def test_static_stream_joins_by_the_band_too(spark):
@@ -71,3 +73,58 @@ def test_stateful_joiners_migrate(spark, tmp_path):
     finally:
         spark.conf.set(key, before)
     assert (row["missing"], row["extra"]) == (0, 0) and grid.migrations == [GridMapping(1, 4)]
+
+
+class KeptRows:
+    """A list state that counts what goes in and out."""
+
+    def __init__(self):
+        self.values, self.reads, self.written = [], 0, 0
+
+    def exists(self):
+        return bool(self.values)
+
+    def get(self):
+        self.reads += 1
+        return iter(self.values)
+
+    def appendValue(self, value):
+        self.written += len(value[0]) // 24
+        self.values.append(value)
+
+    def clear(self):
+        self.values = []
+
+
+def test_a_delivery_reads_state_once_and_writes_new_rows_only():
+    """Many batches of rows of one slot: rewriting a bucket for each of them grows with the square of the rows."""
+    processor, states = JoinerProcessor(chunk=200), {"left": KeptRows(), "right": KeptRows()}
+    processor.init(type("Handle", (), {"getListState": lambda self, name, schema: states[name]})())
+
+    def deliver(first, count):
+        ids = np.arange(first, first + count)
+        frame = pd.DataFrame({"kind": NEW, "joiner": 0, "slot": 0, "side": ids % 2, "v": ids // 2 % 50, "id": ids, "ticket": ids})
+        return pd.concat(processor.handleInputRows((0, 0), (frame[k : k + 10] for k in range(0, count, 10)), None))
+
+    found = pd.concat([deliver(0, 1000), deliver(1000, 500)])
+    assert len(found) == 50 * 15 * 15 and (found["kind"] == PAIR).all() and not found.duplicated(["v", "id"]).any()
+    assert (found["v"] // 2 % 50 == found["id"] // 2 % 50).all() and (found["v"] % 2 == LEFT).all() and (found["id"] % 2 == RIGHT).all()
+    assert all(s.written == 750 and s.reads <= 2 for s in states.values())
+
+
+def test_stateful_band_over_slots(spark, tmp_path):
+    """A band wider than a bucket, fewer slots than buckets, chunks that end anywhere, a row without value, a first delivery of one side."""
+    key = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    left = spark.range(20).select(F.lit("left").alias("side"), F.when(F.col("id") != 7, F.col("id") * 9 % 40 - 10).alias("v"), "id")
+    right = spark.range(150).select(F.lit("right").alias("side"), (F.col("id") * 7 % 50 - 12).alias("v"), "id")
+    try:
+        grid = StatefulGrid(spark, str(tmp_path / "grid"), JoinConfig(joiners=4, warmup=1), width=3, bucket=2, slots=3, chunk=7)
+        grid.feed(with_ticket(right, ["side", "id"]))
+        grid.feed(with_ticket(left, ["side", "id"]))
+        expected = left.select(F.col("id").alias("lid"), F.col("v").alias("x")).join(right.select(F.col("id").alias("rid"), F.col("v").alias("y")), F.expr("abs(x - y) <= 3")).select("lid", "rid")
+        row = compare_to_exact(grid.pairs(), expected).first()
+    finally:
+        spark.conf.set(key, before)
+    assert (row["missing"], row["extra"]) == (0, 0) and grid.migrations == [GridMapping(1, 4)]
